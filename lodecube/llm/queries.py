@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -18,27 +19,59 @@ def op2_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_shingles", "component_id", "kept")
 
 
+def op4_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Candidate pairs of documents and benchmark items, with the evidence and the verdict."""
+    from .decontaminate import find_leaks
+
+    return find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .toxicity import fit_toxicity, held_out, score_toxicity
+
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    scored = score_toxicity(docs, fit_toxicity(docs, table(spark, sf_dir, "labels")))
+    return scored.select(
+        "doc_id",
+        held_out(F.col("doc_id")).alias("held_out"),
+        F.col("toxicity_score").alias("score"),
+        F.col("toxicity_predicted").alias("predicted"),
+        F.col("toxicity_evidence").alias("evidence"),
+    )
+
+
+def op6_pack_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .packing import pack_documents
+
+    return pack_documents(table(spark, sf_dir, "documents"), capacity=4096, end_id=1)
+
+
 OP2_SQL = """
 WITH RECURSIVE w AS (
   SELECT doc_id, list_filter(string_split_regex(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'),
-         '[\\x20\\x09-\\x0D]+'), x -> x <> '') AS words FROM documents),
+         '[\\x20\\x09-\\x0D]+'), lambda x: x <> '') AS words FROM documents),
 s AS (
   SELECT doc_id, CASE WHEN len(words) = 0 THEN [] WHEN len(words) = 1 THEN words
-         ELSE list_distinct(list_transform(range(1, len(words)), i -> words[i] || ' ' || words[i + 1])) END AS items FROM w),
+         ELSE list_distinct(list_transform(range(1, len(words)), lambda i: words[i] || ' ' || words[i + 1])) END AS items FROM w),
 item AS (SELECT doc_id, unnest(items) AS item FROM s),
 pair AS (
   SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS shared FROM item a JOIN item b ON a.item = b.item AND a.doc_id < b.doc_id GROUP BY 1, 2),
 link AS (
   SELECT a, b FROM pair JOIN s x ON x.doc_id = a JOIN s y ON y.doc_id = b WHERE 100 * shared >= 80 * (len(x.items) + len(y.items) - shared)),
 edge AS (SELECT a, b FROM link UNION SELECT b, a FROM link),
-reach AS (SELECT doc_id AS v, doc_id AS at FROM s UNION SELECT v, e.b FROM reach JOIN edge e ON e.a = reach.at)
-SELECT s.doc_id, CAST(len(items) AS BIGINT) AS n_shingles, min(at) AS component_id, s.doc_id = min(at) AS kept
+reach AS (SELECT doc_id AS v, doc_id AS seen FROM s UNION SELECT v, e.b FROM reach JOIN edge e ON e.a = reach.seen)
+SELECT s.doc_id, CAST(len(items) AS BIGINT) AS n_shingles, min(seen) AS component_id, s.doc_id = min(seen) AS kept
 FROM s JOIN reach ON reach.v = s.doc_id GROUP BY s.doc_id, len(items)
 """
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op2_near_duplicates": op2_near_duplicates}
+    return {
+        "op2_near_duplicates": op2_near_duplicates,
+        "op4_decontaminate": op4_decontaminate,
+        "op5_toxicity": op5_toxicity,
+        "op6_pack_documents": op6_pack_documents,
+    }
 
 
 def oracle_sql() -> dict[str, str]:

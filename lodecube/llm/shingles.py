@@ -13,6 +13,8 @@ BLOCK = 1 << 20  # bytes hashed at once; bounds memory whatever the text's lengt
 
 _IS_SPACE = np.zeros(256, bool)
 _IS_SPACE[list(SPACES)] = True
+#: Letters, digits and all bytes of other scripts make words; punctuation ends them.
+LETTERS_ONLY = np.array([not (chr(b).isalnum() or b >= 128) for b in range(256)])
 _BASE = 0x9E3779B97F4A7C15  # odd, so that it has an inverse modulo 2**64
 _tables: dict[str, np.ndarray] = {}
 
@@ -38,11 +40,11 @@ def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     return _tables["up"], _tables["down"]
 
 
-def _hash_block(block: bytes) -> tuple[np.ndarray, np.ndarray]:
+def _hash_block(block: bytes, breaks: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Hashes of the words in a block, and the byte at which each starts."""
     up, down = _powers(len(block) + 1)
     b = np.frombuffer(block, np.uint8)
-    space = np.concatenate(([True], _IS_SPACE[b], [True]))
+    space = np.concatenate(([True], breaks[b], [True]))
     edge = np.flatnonzero(space[1:] != space[:-1])
     start, end = edge[::2], edge[1::2]
     prefix = np.zeros(len(b) + 1, np.uint64)
@@ -50,8 +52,11 @@ def _hash_block(block: bytes) -> tuple[np.ndarray, np.ndarray]:
     return mix((prefix[end] - prefix[start]) * down[start]), start
 
 
-def word_hashes(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes of all words in order, and ``offsets``: text i has the words ``offsets[i]:offsets[i + 1]``."""
+def word_hashes(texts: list[bytes], breaks: np.ndarray = _IS_SPACE) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of all words in order, and ``offsets``: text i has the words ``offsets[i]:offsets[i + 1]``.
+
+    ``breaks`` marks the bytes that end words; white space is always among them.
+    """
     size = np.array([len(t) + 1 for t in texts], np.int64)
     begin = np.concatenate(([0], np.cumsum(size)))
     whole = b" ".join(texts).translate(LOWER)
@@ -60,7 +65,7 @@ def word_hashes(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         to = min(at + BLOCK, len(whole))
         while to < len(whole) and not _IS_SPACE[whole[to]]:  # a word never straddles two blocks
             to += 1
-        h, s = _hash_block(whole[at:to])
+        h, s = _hash_block(whole[at:to], breaks)
         hashes.append(h)
         starts.append(s + at)
         at = to
