@@ -19,6 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .shingles import LETTERS_ONLY, blocks, word_hashes
+from .workspace import text_batches
 
 SUMMERS = 16  # tasks that add up partial products
 
@@ -186,18 +187,22 @@ def find_leaks(
     window: int = 48,
     rank: int = 96,
     min_cosine: float = 0.5,
-    min_lcs: float = 0.5,
-    sure_lcs: float = 0.75,
+    min_lcs: float = 0.6,
+    sure_lcs: float = 0.8,
     max_share: float = 0.02,
     max_items: int = 20_000,
     answer: str | None = None,
 ) -> DataFrame:
-    """Pairs of ``docs(doc_id, text)`` and ``items(item_id, text)`` that are candidates and share half an item's words.
+    """Pairs of ``docs(doc_id, text)`` and ``items(item_id, text)`` that are candidates and share ``min_lcs`` of an item's words.
+
+    A candidate's cosine is at least ``min_cosine``, times the square root of the item's share of a window where items
+    are shorter: what stands around a short item lowers its cosine by about that much.
 
     Returns doc_id, item_id, cosine, lcs (share of the item's words in the longest common subsequence), answer_found,
     contaminated: lcs of at least ``sure_lcs``, or of ``min_lcs`` with the answer found. Null or empty texts match
     nothing; neither do items all of whose words are in over ``max_share`` of passages. Repeated rows give repeated pairs.
     """
+    text_batches(docs.sparkSession)
     schema = "doc_id long, item_id long, cosine double, lcs double, answer_found boolean, contaminated boolean"
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     bench = read_benchmark(items, max_items, answer)
@@ -215,14 +220,15 @@ def find_leaks(
             index[i] = w @ basis[term]
     norm = np.linalg.norm(index, axis=1, keepdims=True)
     index /= np.maximum(norm, 1e-9)
-    sent = docs.sparkSession.sparkContext.broadcast((bench, vocabulary, idf, basis.astype(np.float32), index))
-    run: Callable = _search(sent, window, min_cosine, min_lcs, sure_lcs)
+    floor = min_cosine * np.sqrt(np.minimum(1, np.array([len(w) for w in bench.words]) / window)).astype(np.float32)
+    sent = docs.sparkSession.sparkContext.broadcast((bench, vocabulary, idf, basis.astype(np.float32), index, floor))
+    run: Callable = _search(sent, window, min_lcs, sure_lcs)
     return docs.mapInArrow(run, schema)
 
 
-def _search(sent, window: int, min_cosine: float, min_lcs: float, sure_lcs: float) -> Callable:
+def _search(sent, window: int, min_lcs: float, sure_lcs: float) -> Callable:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bench, vocabulary, idf, basis, index = sent.value
+        bench, vocabulary, idf, basis, index, floor = sent.value
         masks = [_masks(w) for w in bench.words]
         answers = [_masks(w) for w in bench.answers]
         stride = window // 2
@@ -236,7 +242,7 @@ def _search(sent, window: int, min_cosine: float, min_lcs: float, sure_lcs: floa
                 best: dict[tuple[int, int], list[float]] = {}
                 for lo in range(0, len(latent), 4096):
                     cosine = latent[lo : lo + 4096] @ index.T
-                    for r, i in zip(*np.nonzero(cosine >= min_cosine), strict=True):
+                    for r, i in zip(*np.nonzero(cosine >= floor), strict=True):
                         where = int(passage[start[lo + r]])
                         text, first = where >> 32, (where & 0xFFFFFFFF) * stride
                         size = len(bench.words[i])
