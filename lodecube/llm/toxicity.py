@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .shingles import LETTERS_ONLY, LOWER, blocks, word_hashes
-from .workspace import materialize
+from .workspace import materialize, text_batches
 
 BLOCK_ENTRIES = 32
 _TO_SPACE = bytes(32 if LETTERS_ONLY[b] else LOWER[b] for b in range(256))
@@ -168,6 +168,7 @@ def fit_toxicity(
 
     Null ids, null labels and labels of absent documents teach nothing. Without examples every score is 0.5.
     """
+    text_batches(docs.sparkSession)
     known = labels.select("doc_id", F.col("toxic").cast("int").alias("toxic")).dropna().filter(~held_out(F.col("doc_id")))
     chosen = known.groupBy("doc_id").agg(F.max("toxic").alias("toxic")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_examples)
     sample = materialize(docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id"), "examples")
@@ -233,6 +234,7 @@ def score_toxicity(docs: DataFrame, model: ToxicityModel, *, threshold: float =
     Every column and row stays; null and empty texts get the score of examples without any marking word. Columns of
     those names are replaced.
     """
+    text_batches(docs.sparkSession)
     made = ("toxicity_score", "toxicity_predicted", "toxicity_evidence")
     docs = docs.drop(*made)
     names = docs.columns

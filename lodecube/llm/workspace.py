@@ -8,6 +8,7 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
 _made: list[tuple[SparkSession, str]] = []
 _local: list[str] = []
 
@@ -29,13 +30,30 @@ def new_path(spark: SparkSession, name: str) -> str:
     return path
 
 
-def materialize(df: DataFrame, name: str) -> DataFrame:
-    """Write once, read many times: survives lost executors, unlike cached blocks."""
+def materialize(df: DataFrame, name: str, batch_rows: int | None = None) -> DataFrame:
+    """Write once, read many times: survives lost executors, unlike cached blocks.
+
+    ``batch_rows``: Arrow batches of at most so many rows for this write, where single rows are large.
+    """
     path = new_path(df.sparkSession, name)
-    df.write.parquet(path)
+    conf = df.sparkSession.conf
+    before = conf.get(BATCH)
+    try:
+        if batch_rows:
+            conf.set(BATCH, str(batch_rows))
+        df.write.parquet(path)
+    finally:
+        if batch_rows:
+            conf.set(BATCH, before)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def text_batches(spark: SparkSession, rows: int = 1024) -> None:
+    """Arrow batches of whole texts: few rows each, so that long texts don't fill a worker. A run-time setting."""
+    if int(spark.conf.get(BATCH)) > rows:
+        spark.conf.set(BATCH, str(rows))
+
+
 @atexit.register
 def _clean() -> None:
     for spark, path in _made:
