@@ -3,7 +3,7 @@
 Documents are linked if the Jaccard similarity of their shingle sets reaches the threshold. Equal sets are one class,
 represented by its smallest doc_id; only representatives are banded and compared. Within a bucket nobody emits all
 pairs: members are first tested against one hub (the member with most company over all bands, which is the common
-ancestor in a family of copies), then only members of *different* components meet. Every reported link was confirmed
+ancestor in a family of copies), then only members of *different* components meet, in blocks. Every reported link was confirmed
 on full shingle sets; pairs inside one component need no test because they can't change the result.
 
 With 32 bands of 4 rows a pair at the threshold 0.8 shares no bucket with probability (1 - 0.8**4)**32 = 5e-8.
@@ -21,7 +21,7 @@ from pyspark.sql.window import Window
 
 from .components import connected_components
 from .shingles import band_keys, blocks, mix, shingle_sets, super_minhash
-from .workspace import materialize
+from .workspace import materialize, text_batches
 
 BITMAP = 1 << 26  # bits of the fixed-size prefilter: 8 MB; when it fills up, it only passes more rows on
 
@@ -99,6 +99,93 @@ def _confirm(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     )
 
 
+def _block_links(percent: int):
+    """For rows of two blocks, links between members with different labels; one for each pair of labels suffices."""
+
+    def unpack(column: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        members = column.flatten()
+        lists = members.field("shingles")
+        sizes = np.diff(lists.offsets.to_numpy())
+        return (
+            np.concatenate(([0], np.cumsum(column.value_lengths().to_numpy()))),
+            members.field("rep").to_numpy(),
+            members.field("label").to_numpy(),
+            np.concatenate(([0], np.cumsum(sizes))),
+            lists.flatten().to_numpy(),
+        )
+
+    def dense(owner: np.ndarray, place: np.ndarray, members: int, lo: int, hi: int) -> np.ndarray:
+        out = np.zeros((members, hi - lo), np.float32)
+        inside = (place >= lo) & (place < hi)
+        out[owner[inside], place[inside] - lo] = 1
+        return out
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            a, b = [], []
+            one, two = unpack(batch.column("m1")), unpack(batch.column("m2"))
+            for r in range(batch.num_rows):
+                sides = []
+                for at, rep, label, cut, items in (one, two):
+                    i, j = at[r], at[r + 1]
+                    sizes = np.diff(cut[i : j + 1])
+                    sides.append((rep[i:j], label[i:j], sizes, np.repeat(np.arange(j - i), sizes), items[cut[i] : cut[j]]))
+                (rep1, label1, n1, own1, items1), (rep2, label2, n2, own2, items2) = sides
+                common = np.intersect1d(items1, items2)
+                shared = np.zeros((len(rep1), len(rep2)), np.float32)
+                if len(common):
+                    parts = []
+                    for own, items in ((own1, items1), (own2, items2)):
+                        place = np.minimum(np.searchsorted(common, items), len(common) - 1)
+                        hit = common[place] == items
+                        parts.append((own[hit], place[hit]))
+                    for lo in range(0, len(common), 16384):  # bounds memory however long the texts
+                        hi = min(lo + 16384, len(common))
+                        shared += dense(*parts[0], len(rep1), lo, hi) @ dense(*parts[1], len(rep2), lo, hi).T
+                both = shared.astype(np.int64)
+                ok = (100 * both >= percent * (n1[:, None] + n2[None, :] - both)) & (label1[:, None] != label2[None, :])
+                x, y = np.nonzero(ok)
+                if len(x):
+                    _, some = np.unique(np.stack([label1[x], label2[y]]), axis=1, return_index=True)
+                    a.append(rep1[x[some]])
+                    b.append(rep2[y[some]])
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c) if c else [], pa.int64()) for c in (a, b)], names=["a", "b"])
+
+    return run
+
+
+def _confirm_blocks(open_: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links between members of one bucket whose labels differ, from ``open_(key, rep, n_shingles, label, family)``.
+
+    Members are put in blocks of about a hundred by family (their busiest hub); those with the family's main label
+    have blocks of their own. Blocks that meet in some bucket are compared as a whole, so the tables hold a row for a
+    pair of blocks, never for a pair of documents; blocks of one and the same label aren't compared.
+    """
+    members = open_.select("rep", "label", "family", "n_shingles").distinct()
+    counts = members.groupBy("family", "label").count()
+    main = counts.groupBy("family").agg(F.max_by("label", F.struct("count", -F.col("label"))).alias("main"))
+    members = members.join(main, "family").withColumn("is_main", F.col("label") == F.col("main"))
+    sized = members.groupBy("family", "is_main").agg(F.greatest(F.ceil(F.count("*") / 96), F.ceil(F.sum("n_shingles") / 200_000)).alias("k"))
+    placed = materialize(
+        members.join(sized, ["family", "is_main"]).select(
+            "rep", "label", F.when(F.col("is_main"), F.col("label")).alias("only"), F.xxhash64("family", "is_main", F.pmod(F.xxhash64("rep"), F.col("k"))).alias("block")
+        ),
+        "blocks",
+    )
+    where = open_.select("key", "rep").join(placed, "rep").select("key", "block", "only").distinct()
+    x, y = where.alias("x"), where.alias("y")
+    pairs = (
+        x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.block") <= F.col("y.block")) & F.coalesce(F.col("x.only") != F.col("y.only"), F.lit(True)))
+        .select(F.col("x.block").alias("b1"), F.col("y.block").alias("b2"))
+        .distinct()
+    )
+    packed = materialize(
+        placed.join(sets.withColumnRenamed("doc_id", "rep"), "rep").groupBy("block").agg(F.collect_list(F.struct("rep", "label", "shingles")).alias("members")), "packed"
+    )
+    met = pairs.join(packed.select(F.col("block").alias("b1"), F.col("members").alias("m1")), "b1").join(packed.select(F.col("block").alias("b2"), F.col("members").alias("m2")), "b2")
+    return met.select("m1", "m2").mapInArrow(_block_links(percent), "a long, b long").distinct()
+
+
 def near_duplicates(docs: DataFrame, *, width: int = 5, percent: int = 80, bands: int = 32, rows: int = 4) -> DataFrame:
     """One row per row of ``docs(doc_id, text)``: doc_id, n_shingles, class_id, component_id, kept.
 
@@ -107,6 +194,7 @@ def near_duplicates(docs: DataFrame, *, width: int = 5, percent: int = 80, bands
     nothing; texts of fewer than ``width`` words have one shingle. A null doc_id takes no part: its component is null
     and it is kept. Rows that repeat a doc_id are one document. Other columns are ignored; empty tables give no rows.
     """
+    text_batches(docs.sparkSession)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     features = materialize(
         docs.mapInArrow(_features(width, bands, rows), "doc_id long, n_shingles long, d1 long, d2 long, bands array<long>"), "features"
@@ -127,7 +215,7 @@ def near_duplicates(docs: DataFrame, *, width: int = 5, percent: int = 80, bands
     )
 
     ranked = buckets.join(company, "rep")
-    hubs = ranked.groupBy("key").agg(F.max_by("rep", F.struct("company", -F.col("rep"))).alias("hub"), F.max_by("n_shingles", F.struct("company", -F.col("rep"))).alias("hub_n"))
+    hubs = ranked.groupBy("key").agg(F.max_by("rep", F.struct("company", -F.col("rep"))).alias("hub"), F.max_by("n_shingles", F.struct("company", -F.col("rep"))).alias("hub_n"), F.max("company").alias("hub_company"))
     near_size = lambda x, y: F.lit(100) * F.least(x, y) >= F.lit(percent) * F.greatest(x, y)
     star = (
         buckets.join(hubs, "key")
@@ -141,14 +229,11 @@ def near_duplicates(docs: DataFrame, *, width: int = 5, percent: int = 80, bands
     # what can still join two components: members of one bucket with different labels
     labelled = buckets.join(first.withColumnRenamed("v", "rep"), "rep", "left").withColumn("label", F.coalesce("label", "rep"))
     mixed = labelled.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo < hi").select("key")
-    open_ = materialize(labelled.join(mixed, "key").select("key", "rep", "n_shingles", "label"), "open")
-    x, y = open_.alias("x"), open_.alias("y")
-    cross = (
-        x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.label") < F.col("y.label")) & near_size(F.col("x.n_shingles"), F.col("y.n_shingles")))
-        .select(F.col("x.rep").alias("a"), F.col("y.rep").alias("b"))
-        .distinct()
+    families = (
+        buckets.join(hubs.select("key", "hub", "hub_company"), "key").groupBy("rep").agg(F.max_by("hub", F.struct("hub_company", -F.col("hub"))).alias("family"))
     )
-    more = materialize(_confirm(cross, sets, percent), "links")
+    open_ = materialize(labelled.join(mixed, "key").join(families, "rep").select("key", "rep", "n_shingles", "label", "family"), "open")
+    more = materialize(_confirm_blocks(open_, sets, percent), "links", batch_rows=2)
     # components of components: contract the first labels, then join what the second round found
     to_label = first.select(F.col("v"), F.col("label"))
     contracted = (
