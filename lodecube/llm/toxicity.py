@@ -1,9 +1,10 @@
 """Toxicity by the nearest labelled examples: exact TF-IDF cosine over a block-max inverted index, calibrated votes.
 
 Fitting looks at a bounded sample of labelled rows (``max_examples``, by hash of the id). Its vocabulary is the words
-that mark the label: chi-squared of at least ``min_chi2``, in at least ``min_share`` of the positive examples. Examples
-with equal vectors are one entry that carries how many there are and how many are toxic. Scoring covers every row, whole
-texts, without limits.
+that mark the label: at least ``min_lift`` times as often toxic as all examples, with a chi-squared of at least
+``min_chi2``, in at least ``min_share`` of the positive examples. Examples with equal vectors are one entry that carries
+how many there are and how many are toxic. Calibration leaves examples of ``calibrate_on`` entries out one by one.
+Scoring covers every row, whole texts, without limits.
 
 The index keeps, for each term, postings in blocks of entries with the largest weight in each block. A query takes
 blocks by falling upper bound and stops when the next bound can't reach the k-th best cosine; entries that tie with the
@@ -15,6 +16,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from zlib import crc32
 
 import numpy as np
 import pyarrow as pa
@@ -61,7 +63,7 @@ class BlockMaxIndex:
     idf: np.ndarray
     size: np.ndarray  # examples that share a vector
     positive: np.ndarray  # toxic ones of those
-    postings: list[tuple[np.ndarray, np.ndarray]]  # by term: entries in order, weights
+    postings: np.ndarray  # by block and term, the weights of the block's entries
     block_max: np.ndarray  # terms x blocks
     _vectors: list[tuple[np.ndarray, np.ndarray]] = field(default_factory=list)
 
@@ -73,22 +75,19 @@ class BlockMaxIndex:
     def nearest(self, terms: np.ndarray, weights: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
         """Entries and cosines of the k nearest, by falling cosine; all that tie with the k-th."""
         bound = weights @ self.block_max[terms]
-        entries, cosines, floor = np.empty(0, np.int64), np.empty(0), 0.0
-        for block in np.argsort(-bound, kind="stable"):
-            if bound[block] <= 0 or bound[block] < floor - 1e-9:
-                break
-            score = np.zeros(BLOCK_ENTRIES)
-            lo = block * BLOCK_ENTRIES
-            for t, w in zip(terms, weights, strict=True):
-                at, values = self.postings[t]
-                i, j = np.searchsorted(at, (lo, lo + BLOCK_ENTRIES))
-                score[at[i:j] - lo] += w * values[i:j]
-            hit = np.flatnonzero(score > 0)
-            entries, cosines = np.concatenate((entries, hit + lo)), np.concatenate((cosines, score[hit]))
+        blocks_ = np.argsort(-bound, kind="stable")
+        blocks_ = blocks_[bound[blocks_] > 0]
+        entries, cosines, floor, at, many = np.empty(0, np.int64), np.empty(0), 0.0, 0, 4
+        while at < len(blocks_) and bound[blocks_[at]] >= floor - 1e-9:
+            some = blocks_[at : at + many]
+            score = np.einsum("t,bte->be", weights, self.postings[some[:, None], terms[None, :]])
+            b, e = np.nonzero(score > 0)
+            entries, cosines = np.concatenate((entries, some[b] * BLOCK_ENTRIES + e)), np.concatenate((cosines, score[b, e]))
             if len(cosines) > k:
                 floor = np.partition(cosines, -k)[-k]
                 keep = cosines >= floor - 1e-9
                 entries, cosines = entries[keep], cosines[keep]
+            at, many = at + many, many * 2
         order = np.lexsort((entries, -cosines))
         return entries[order], cosines[order]
 
@@ -96,17 +95,13 @@ class BlockMaxIndex:
 def build_index(vectors: dict[tuple[bytes, bytes], list[int]], idf: np.ndarray) -> BlockMaxIndex:
     """``vectors``: (terms, counts) to [examples, toxic examples]; the empty vector is no entry."""
     keys = sorted(k for k in vectors if k[0])
-    index = BlockMaxIndex(idf, np.array([vectors[k][0] for k in keys], float), np.array([vectors[k][1] for k in keys], float), [], np.zeros(0))
-    lists: list[list[tuple[int, float]]] = [[] for _ in idf]
+    index = BlockMaxIndex(idf, np.array([vectors[k][0] for k in keys], float), np.array([vectors[k][1] for k in keys], float), np.zeros((0, 0, 0)), np.zeros((0, 0)))
+    index.postings = np.zeros((-(-len(keys) // BLOCK_ENTRIES), len(idf), BLOCK_ENTRIES))
     for e, key in enumerate(keys):
         t, w = index.weigh(*key)
         index._vectors.append((t, w))
-        for x, y in zip(t, w, strict=True):
-            lists[x].append((e, y))
-    index.postings = [(np.array([e for e, _ in p], np.int64), np.array([w for _, w in p], float)) for p in lists]
-    index.block_max = np.zeros((len(idf), -(-len(keys) // BLOCK_ENTRIES)))
-    for t, (at, w) in enumerate(index.postings):
-        np.maximum.at(index.block_max[t], at // BLOCK_ENTRIES, w)
+        index.postings[e // BLOCK_ENTRIES, t, e % BLOCK_ENTRIES] = w
+    index.block_max = index.postings.max(axis=2, initial=0).T.copy()
     return index
 
 
@@ -162,7 +157,7 @@ def _isotonic(x: np.ndarray, y: np.ndarray, w: np.ndarray) -> tuple[np.ndarray,
 
 
 def fit_toxicity(
-    docs: DataFrame, labels: DataFrame, *, max_examples: int = 20_000, max_terms: int = 1024, min_chi2: float = 20.0, min_share: float = 0.02, k: int = 25
+    docs: DataFrame, labels: DataFrame, *, max_examples: int = 20_000, max_terms: int = 256, min_chi2: float = 20.0, min_share: float = 0.02, min_lift: float = 2.5, calibrate_on: int = 4_000, k: int = 25
 ) -> ToxicityModel:
     """Learn from ``labels(doc_id, toxic)`` outside the held-out rows; of several labels of a document the largest counts.
 
@@ -189,7 +184,7 @@ def fit_toxicity(
         sample.mapInArrow(spell, "word binary, toxic int")
         .groupBy("word")
         .agg(F.count("*").alias("n"), F.sum("toxic").alias("p"))
-        .filter((F.col("p") >= max(3, min_share * p)) & (a * d > b * c))
+        .filter((F.col("p") >= max(3, min_share * p)) & (F.col("p") >= min(min_lift * p / max(n, 1), (1 + p / max(n, 1)) / 2) * F.col("n")))
         .withColumn("chi2", chi2)
         .filter(F.col("chi2") >= min_chi2)
         .orderBy(F.desc("chi2"), "word")
@@ -217,7 +212,9 @@ def fit_toxicity(
         model.knots = np.array([0.0, 1.0]), np.array([0.5, 0.5])
         return model
     x, y, w = [], [], []
-    for e, key in enumerate([*sorted(g for g in groups if g[0]), *([(b"", b"")] if (b"", b"") in groups else [])]):
+    entries = list(enumerate([*sorted(g for g in groups if g[0]), *([(b"", b"")] if (b"", b"") in groups else [])]))
+    some = sorted(entries, key=lambda e: crc32(e[1][0] + e[1][1]))[:calibrate_on] if len(entries) > calibrate_on else entries
+    for e, key in some:
         size, toxic = groups[key]
         for label, many in ((0, size - toxic), (1, toxic)):
             if many:
