@@ -10,6 +10,7 @@ Shorter pieces then go, in falling length, to the tightest gap. Executors look t
 from __future__ import annotations
 
 import zlib
+from array import array
 from collections import defaultdict
 from collections.abc import Callable, Iterator
 
@@ -20,12 +21,12 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
-from .workspace import materialize
+from .workspace import materialize, text_batches
 
 SALTS = 32
-WORDS_KEPT = 400_000  # words whose ids a worker remembers
+WORDS_KEPT = 250_000  # words and stems of a generation whose ids a worker remembers
 
-_encoders: dict[str, Callable[[str], bytes]] = {}
+_encoders: dict[str, Callable[[list[str]], list[bytes]]] = {}
 
 
 def default_tokenizer() -> str:
@@ -34,11 +35,31 @@ def default_tokenizer() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
-def encoder(path: str) -> Callable[[str], bytes]:
-    """Text to its ids as little-endian 32-bit numbers.
+class _Recent(dict):
+    """A dict of what was used lately: two generations, of which the older one goes when the newer is full."""
+
+    def __init__(self, most: int):
+        super().__init__()
+        self.most, self.older = most, {}
+
+    def turn(self) -> None:
+        if len(self) > self.most:
+            self.older = dict(self)
+            self.clear()
+
+    def revive(self, key: str) -> bool:
+        value = self.older.pop(key, None)
+        if value is not None:
+            self[key] = value
+        return value is not None
+
+
+def encoder(path: str) -> Callable[[list[str]], list[bytes]]:
+    """Texts to their ids as little-endian 32-bit numbers.
 
     The vocabulary's pieces never cross white space and its normaliser works inside words, so a text's ids are its
-    words' ids in order; a worker keeps those of the words it has met.
+    words' ids in order. An ASCII word is its lower-case stem and at most one closing punctuation mark, which the
+    vocabulary's splitter always separates; a worker remembers words and stems that it has met lately.
     """
     if path not in _encoders:
         import os
@@ -46,21 +67,37 @@ def encoder(path: str) -> Callable[[str], bytes]:
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
-        tokenizer, known = Tokenizer.from_file(path), {}
-
-        def encode(text: str) -> bytes:
-            words = text.replace("\n", " ").split(" ")
-            new = {w for w in words if w not in known}
-            if new:
-                if len(known) + len(new) > WORDS_KEPT:
-                    known.clear()
-                    new = set(words)
-                new = list(new)
-                for i in range(0, len(new), 4096):
-                    part = new[i : i + 4096]
-                    for w, e in zip(part, tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                        known[w] = np.array(e.ids, "<u4").tobytes()
-            return b"".join([known[w] for w in words])
+        whole, stem_only = Tokenizer.from_file(path), Tokenizer.from_file(path)
+        stem_only.normalizer = None  # stems are lower-case ASCII letters: nothing to normalise or split
+        stem_only.pre_tokenizer = None
+        words, stems = _Recent(WORDS_KEPT), _Recent(WORDS_KEPT)
+
+        def ids(tokenizer: Tokenizer, texts: list[str]) -> Iterator[tuple[str, bytes]]:
+            for i in range(0, len(texts), 4096):
+                part = texts[i : i + 4096]
+                yield from zip(part, (array("I", e.ids).tobytes() for e in tokenizer.encode_batch_fast(part, add_special_tokens=False)), strict=True)
+
+        marks = dict(ids(whole, [",", ".", "!", "?", ";", ":"])) | {"": b""}
+
+        def encode(texts: list[str]) -> list[bytes]:
+            words.turn()
+            stems.turn()
+            split = [t.replace("\n", " ").split(" ") for t in texts]
+            new = {w for ws in split for w in ws if w not in words}
+            plain, other = [], []
+            for w in new:
+                if words.revive(w):
+                    continue
+                stem, mark = (w[:-1], w[-1]) if w and w[-1] in marks else (w, "")
+                if stem.isascii() and stem.isalpha():
+                    plain.append((w, stem.lower(), mark))
+                else:
+                    other.append(w)
+            stems.update(ids(stem_only, list({s for _, s, _ in plain if s not in stems and not stems.revive(s)})))
+            for w, stem, mark in plain:
+                words[w] = stems[stem] + marks[mark]
+            words.update(ids(whole, other))
+            return [b"".join([words[w] for w in ws]) for ws in split]
 
         _encoders[path] = encode
     return _encoders[path]
@@ -72,6 +109,7 @@ def token_pieces(docs: DataFrame, *, tokenizer: str, capacity: int = 4096, end_i
     A document is its ids and then ``end_id``; a null text is empty, so it has one piece of length 1. Only documents
     longer than ``capacity`` are cut.
     """
+    text_batches(docs.sparkSession)
     end = np.array([end_id], "<u4").tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -80,8 +118,9 @@ def token_pieces(docs: DataFrame, *, tokenizer: str, capacity: int = 4096, end_i
             ids = batch.column("doc_id").to_pylist()
             for begin in range(0, len(ids), 512):
                 out = defaultdict(list)
-                for doc_id, text in zip(ids[begin : begin + 512], batch.column("text").slice(begin, 512).to_pylist(), strict=True):
-                    whole = encode(text or "") + end
+                encoded = encode([t or "" for t in batch.column("text").slice(begin, 512).to_pylist()])
+                for doc_id, tokens in zip(ids[begin : begin + 512], encoded, strict=True):
+                    whole = tokens + end
                     for piece, at in enumerate(range(0, len(whole), 4 * capacity)):
                         part = whole[at : at + 4 * capacity]
                         row = (doc_id, piece, at // 4, len(part) // 4, zlib.crc32(part))
