@@ -18,14 +18,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shingles import LETTERS_ONLY, blocks, word_hashes
+from .shingles import LETTERS_ONLY, blocks, utf8, word_hashes
 from .workspace import text_batches
 
-SUMMERS = 16  # tasks that add up partial products
-
-
-def _bytes(values: list) -> list[bytes]:
-    return [(t or "").encode("utf-8", "surrogatepass") for t in values]
+SUMMERS = 6  # tasks that add up partial products
 
 
 def lcs_length(words: list, masks: dict, length: int) -> int:
@@ -63,10 +59,10 @@ def read_benchmark(items: DataFrame, max_items: int, answer: str | None = None)
     if len(rows) > max_items:
         raise ValueError(f"more than max_items = {max_items} benchmark items; pass them in parts")
     rows = sorted(rows, key=lambda r: (r["item_id"], r["text"]))
-    h, at = word_hashes(_bytes([r["text"] for r in rows]), LETTERS_ONLY)
+    h, at = word_hashes(*utf8(pa.array([r["text"] for r in rows], pa.string())), LETTERS_ONLY)
     words = [h[at[i] : at[i + 1]].tolist() for i in range(len(rows))]
     if answer:
-        g, to = word_hashes(_bytes([r["answer"] for r in rows]), LETTERS_ONLY)
+        g, to = word_hashes(*utf8(pa.array([r["answer"] for r in rows], pa.string())), LETTERS_ONLY)
         answers = [g[to[i] : to[i + 1]].tolist() for i in range(len(rows))]
     else:
         answers = [w[-max(3, len(w) // 5) :] for w in words]
@@ -103,11 +99,28 @@ def _rows(passage: np.ndarray, term: np.ndarray, n: np.ndarray, idf: np.ndarray)
     return start, row, w / norm[row]
 
 
+def _sparse_times(out: np.ndarray, n_out: int, at: np.ndarray, w: np.ndarray, thin: np.ndarray) -> np.ndarray:
+    """Row o of the result is the sum of ``w * thin[at]`` over entries with ``out`` = o, which rise.
+
+    Entries of 64 rows at a time become one small dense product, which is much faster than summing runs of long rows.
+    """
+    result = np.zeros((n_out, thin.shape[1]), np.float32)
+    cuts = np.searchsorted(out, np.arange(0, n_out + 64, 64))
+    for k in np.flatnonzero(cuts[1:] > cuts[:-1]):
+        rows = result[64 * k : 64 * k + 64]
+        for a in range(cuts[k], cuts[k + 1], 4096):
+            b = min(a + 4096, cuts[k + 1])
+            pick = np.zeros((len(rows), b - a), np.float32)
+            pick[out[a:b] - 64 * k, np.arange(b - a)] = w[a:b]
+            rows += pick @ thin[at[a:b]]
+    return result
+
+
 def _each_block(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.Array, np.ndarray, np.ndarray]]:
     for batch in batches:
-        texts = _bytes(batch.column("text").to_pylist())
-        for a, b in blocks(texts):
-            words, at = word_hashes(texts[a:b], LETTERS_ONLY)
+        data, to = utf8(batch.column("text"))
+        for a, b in blocks(to):
+            words, at = word_hashes(data, to[a : b + 1], LETTERS_ONLY)
             yield batch.column("doc_id").slice(a, b - a), words, at
 
 
@@ -138,27 +151,25 @@ def _gram_times(docs: DataFrame, vocabulary: np.ndarray, idf: np.ndarray, window
 
     def multiply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         vocabulary, idf, thin = sent.value
-        total = np.zeros(shape)
+        total = np.zeros(shape, np.float32)
         for _, words, at in _each_block(batches):
             passage, term, n = _passages(words, at, vocabulary, window, window)
             if len(term):
                 start, row, w = _rows(passage, term, n, idf)
-                image = np.add.reduceat(thin[term] * w[:, None], start)
+                image = _sparse_times(row, len(start), term, w, thin)
                 order = np.argsort(term, kind="stable")
-                t = term[order]
-                first = np.flatnonzero(np.concatenate(([True], t[1:] != t[:-1])))
-                total[t[first]] += np.add.reduceat(image[row[order]] * w[order, None], first)
+                total += _sparse_times(term[order], len(vocabulary), row[order], w[order], image)
         yield pa.RecordBatch.from_arrays([pa.array([total.tobytes()], pa.binary())], names=["part"])
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(shape)
         for batch in batches:
             for part in batch.column("part"):
-                total += np.frombuffer(part.as_buffer(), float).reshape(shape)
-        yield pa.RecordBatch.from_arrays([pa.array([total.tobytes()], pa.binary())], names=["part"])
+                total += np.frombuffer(part.as_buffer(), np.float32).reshape(shape)
+        yield pa.RecordBatch.from_arrays([pa.array([total.astype(np.float32).tobytes()], pa.binary())], names=["part"])
 
     parts = docs.mapInArrow(multiply, "part binary").repartition(SUMMERS).mapInArrow(add, "part binary").collect()
-    return sum((np.frombuffer(r["part"], float).reshape(shape) for r in parts), np.zeros(shape))
+    return sum((np.frombuffer(r["part"], np.float32).reshape(shape) for r in parts), np.zeros(shape))
 
 
 def randomised_svd(docs: DataFrame, vocabulary: np.ndarray, idf: np.ndarray, *, window: int, rank: int, rounds: int = 1, seed: int = 7) -> tuple[np.ndarray, np.ndarray]:
@@ -185,12 +196,12 @@ def find_leaks(
     items: DataFrame,
     *,
     window: int = 48,
-    rank: int = 96,
-    min_cosine: float = 0.5,
+    rank: int = 256,
+    min_cosine: float = 0.4,
     min_lcs: float = 0.6,
     sure_lcs: float = 0.8,
-    max_share: float = 0.02,
-    max_items: int = 20_000,
+    max_share: float = 0.01,
+    max_items: int = 5_000,
     answer: str | None = None,
 ) -> DataFrame:
     """Pairs of ``docs(doc_id, text)`` and ``items(item_id, text)`` that are candidates and share ``min_lcs`` of an item's words.
@@ -232,14 +243,17 @@ def _search(sent, window: int, min_lcs: float, sure_lcs: float) -> Callable:
         masks = [_masks(w) for w in bench.words]
         answers = [_masks(w) for w in bench.answers]
         stride = window // 2
+        sets, longest = [set(w) for w in bench.words], max(map(len, bench.words))
+        spare = np.array([len(w) - len(x) for w, x in zip(bench.words, sets, strict=True)])
         for ids, words, at in _each_block(batches):
             passage, term, n = _passages(words, at, vocabulary, window, stride)
             out = []
             if len(term):
                 start, row, w = _rows(passage, term, n, idf)
-                latent = np.add.reduceat(basis[term] * w[:, None], start)
+                latent = _sparse_times(row, len(start), term, w, basis)
                 latent /= np.maximum(np.linalg.norm(latent, axis=1, keepdims=True), 1e-9)
                 best: dict[tuple[int, int], list[float]] = {}
+                seen, around = -1, set()
                 for lo in range(0, len(latent), 4096):
                     cosine = latent[lo : lo + 4096] @ index.T
                     for r, i in zip(*np.nonzero(cosine >= floor), strict=True):
@@ -249,6 +263,10 @@ def _search(sent, window: int, min_lcs: float, sure_lcs: float) -> Callable:
                         old = best.get((text, i))
                         if old and old[1] >= 1:
                             continue
+                        if where != seen:
+                            seen, around = where, set(words[at[text] + max(0, first - longest) : min(at[text + 1], at[text] + first + window + longest)].tolist())
+                        if len(sets[i] & around) + spare[i] < min_lcs * size:  # no subsequence can be long enough
+                            continue
                         a = at[text] + max(0, first - size)
                         b = min(at[text + 1], at[text] + first + window + size)
                         near = words[a:b].tolist()

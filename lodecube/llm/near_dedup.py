@@ -20,22 +20,18 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from .components import connected_components
-from .shingles import band_keys, blocks, mix, shingle_sets, super_minhash
+from .shingles import band_keys, blocks, mix, shingle_sets, super_minhash, utf8
 from .workspace import materialize, text_batches
 
 BITMAP = 1 << 26  # bits of the fixed-size prefilter: 8 MB; when it fills up, it only passes more rows on
 
 
-def _texts(batch: pa.RecordBatch, column: str = "text") -> list[bytes]:
-    return [(t or "").encode("utf-8", "surrogatepass") for t in batch.column(column).to_pylist()]
-
-
 def _features(width: int, bands: int, rows: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts, ids = _texts(batch), batch.column("doc_id")
-            for a, b in blocks(texts):
-                sets, at = shingle_sets(texts[a:b], width)
+            ids, (data, to) = batch.column("doc_id"), utf8(batch.column("text"))
+            for a, b in blocks(to):
+                sets, at = shingle_sets(data, to[a : b + 1], width)
                 n = np.diff(at)
                 total = [np.concatenate(([np.uint64(0)], np.cumsum(mix(sets + np.uint64(k)), dtype=np.uint64))) for k in (1, 2)]
                 d1, d2 = ((t[at[1:]] - t[at[:-1]]).view(np.int64) for t in total)
@@ -57,9 +53,9 @@ def _features(width: int, bands: int, rows: int):
 def _sets(width: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts, ids = _texts(batch), batch.column("doc_id")
-            for a, b in blocks(texts):
-                sets, at = shingle_sets(texts[a:b], width)
+            ids, (data, to) = batch.column("doc_id"), utf8(batch.column("text"))
+            for a, b in blocks(to):
+                sets, at = shingle_sets(data, to[a : b + 1], width)
                 yield pa.RecordBatch.from_arrays(
                     [ids.slice(a, b - a), pa.ListArray.from_arrays(pa.array(at.astype(np.int32)), pa.array(sets.view(np.int64)))],
                     names=["doc_id", "shingles"],

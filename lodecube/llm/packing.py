@@ -9,6 +9,7 @@ Shorter pieces then go, in falling length, to the tightest gap. Executors look t
 
 from __future__ import annotations
 
+import re
 import zlib
 from array import array
 from collections import defaultdict
@@ -24,7 +25,9 @@ from pyspark.sql.window import Window
 from .workspace import materialize, text_batches
 
 SALTS = 32
-WORDS_KEPT = 250_000  # words and stems of a generation whose ids a worker remembers
+WORDS_KEPT = 600_000  # words of a generation whose ids a worker remembers
+LATIN = "\u0100"  # letters below are single, composed code points whose lower case is alike everywhere
+JOINED_MARKS = re.compile(r"[^\w\s][.,](?:\s|$)|_[.,]")
 
 _encoders: dict[str, Callable[[list[str]], list[bytes]]] = {}
 
@@ -58,46 +61,60 @@ def encoder(path: str) -> Callable[[list[str]], list[bytes]]:
     """Texts to their ids as little-endian 32-bit numbers.
 
     The vocabulary's pieces never cross white space and its normaliser works inside words, so a text's ids are its
-    words' ids in order. An ASCII word is its lower-case stem and at most one closing punctuation mark, which the
-    vocabulary's splitter always separates; a worker remembers words and stems that it has met lately.
+    words' ids in order. Full stops and commas that close a word are words of their own, unless another mark stands
+    before one (the splitter keeps marks in a row together). A worker remembers the words that it has met lately.
     """
     if path not in _encoders:
         import os
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, pre_tokenizers
 
         whole, stem_only = Tokenizer.from_file(path), Tokenizer.from_file(path)
-        stem_only.normalizer = None  # stems are lower-case ASCII letters: nothing to normalise or split
-        stem_only.pre_tokenizer = None
-        words, stems = _Recent(WORDS_KEPT), _Recent(WORDS_KEPT)
-
-        def ids(tokenizer: Tokenizer, texts: list[str]) -> Iterator[tuple[str, bytes]]:
+        stem_only.normalizer = None  # stems are lower-case letters below U+0100: nothing to normalise or split
+        stem_only.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
+        vocabulary = whole.get_vocab()
+        ends = np.zeros(max(vocabulary.values()) + 1, bool)  # ids that close a word: a stem's last, and only that
+        ends[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
+        words = _Recent(WORDS_KEPT)
+
+        def stem_ids(texts: list[str]) -> Iterator[tuple[str, bytes]]:
+            for i in range(0, len(texts), 1024):
+                part = texts[i : i + 1024]
+                found = np.array(stem_only.encode_batch_fast([" ".join(part).lower()], add_special_tokens=False)[0].ids, "<u4")
+                cut = [0, *((np.flatnonzero(ends[found]) + 1) * 4).tolist()]
+                raw = found.tobytes()
+                yield from zip(part, (raw[a:b] for a, b in zip(cut, cut[1:], strict=False)), strict=True)
+
+        def other_ids(texts: list[str]) -> Iterator[tuple[str, bytes]]:
             for i in range(0, len(texts), 4096):
                 part = texts[i : i + 4096]
-                yield from zip(part, (array("I", e.ids).tobytes() for e in tokenizer.encode_batch_fast(part, add_special_tokens=False)), strict=True)
+                yield from zip(part, (array("I", e.ids).tobytes() for e in whole.encode_batch_fast(part, add_special_tokens=False)), strict=True)
 
-        marks = dict(ids(whole, [",", ".", "!", "?", ";", ":"])) | {"": b""}
+        def resolve(new: set[str]) -> dict[str, bytes]:
+            known = {w: words[w] for w in new if words.revive(w)}
+            stems, other = [], []
+            for w in new:
+                if w not in known:
+                    (stems if w.isalpha() and (w.isascii() or max(w) < LATIN) else other).append(w)
+            known.update(stem_ids(stems))
+            known.update(other_ids(other))
+            return known
+
+        def prepare(text: str) -> list[str]:
+            if "<|" not in text and (text.isascii() or max(text) < LATIN) and not JOINED_MARKS.search(text):
+                text = (text.lower() + " ").replace("\n", " ").replace(". ", " . ").replace(", ", " , ")
+            else:
+                text = text.replace("\n", " ")
+            return text.split(" ")
 
         def encode(texts: list[str]) -> list[bytes]:
             words.turn()
-            stems.turn()
-            split = [t.replace("\n", " ").split(" ") for t in texts]
-            new = {w for ws in split for w in ws if w not in words}
-            plain, other = [], []
-            for w in new:
-                if words.revive(w):
-                    continue
-                stem, mark = (w[:-1], w[-1]) if w and w[-1] in marks else (w, "")
-                if stem.isascii() and stem.isalpha():
-                    plain.append((w, stem.lower(), mark))
-                else:
-                    other.append(w)
-            stems.update(ids(stem_only, list({s for _, s, _ in plain if s not in stems and not stems.revive(s)})))
-            for w, stem, mark in plain:
-                words[w] = stems[stem] + marks[mark]
-            words.update(ids(whole, other))
-            return [b"".join([words[w] for w in ws]) for ws in split]
+            split = list(map(prepare, texts))
+            found = [list(map(words.get, ws)) for ws in split]
+            new = resolve({w for ws, f in zip(split, found, strict=True) for w, b in zip(ws, f, strict=True) if b is None})
+            words.update(new)
+            return [b"".join(f if None not in f else [new[w] if b is None else b for w, b in zip(ws, f, strict=True)]) for ws, f in zip(split, found, strict=True)]
 
         _encoders[path] = encode
     return _encoders[path]

@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
+import pyarrow as pa
 
 #: Words end at the six ASCII white-space bytes; only A-Z are lower-cased.
 SPACES = b" \t\n\x0b\x0c\r"
@@ -36,50 +37,68 @@ def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
             t = np.full(n, base, np.uint64)
             t[0] = 1
             _tables[name] = np.cumprod(t, dtype=np.uint64)
-        _tables["byte"] = mix(np.arange(1, 257, dtype=np.uint64) * np.uint64(0xD1342543DE82EF95))
+        _tables["byte"] = mix(np.frombuffer(LOWER, np.uint8).astype(np.uint64) * np.uint64(0xD1342543DE82EF95) + np.uint64(1))
     return _tables["up"], _tables["down"]
 
 
-def _hash_block(block: bytes, breaks: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes of the words in a block, and the byte at which each starts."""
-    up, down = _powers(len(block) + 1)
-    b = np.frombuffer(block, np.uint8)
-    space = np.concatenate(([True], breaks[b], [True]))
-    edge = np.flatnonzero(space[1:] != space[:-1])
-    start, end = edge[::2], edge[1::2]
-    prefix = np.zeros(len(b) + 1, np.uint64)
-    np.cumsum(_tables["byte"][b] * up[: len(b)], out=prefix[1:])
-    return mix((prefix[end] - prefix[start]) * down[start]), start
+def utf8(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """The bytes of a string column, and where each text begins, with the end; nulls are empty. Nothing is copied."""
+    column = column.fill_null("") if column.null_count else column
+    _, offsets, data = column.buffers()
+    wide = np.int64 if pa.types.is_large_string(column.type) or pa.types.is_large_binary(column.type) else np.int32
+    at = np.frombuffer(offsets, wide)[column.offset : column.offset + len(column) + 1].astype(np.int64) if len(column) else np.zeros(1, np.int64)
+    return (np.frombuffer(data, np.uint8) if data is not None and data.size else np.empty(0, np.uint8)), at
 
 
-def word_hashes(texts: list[bytes], breaks: np.ndarray = _IS_SPACE) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes of all words in order, and ``offsets``: text i has the words ``offsets[i]:offsets[i + 1]``.
+def blocks(at: np.ndarray, limit: int = BLOCK) -> Iterator[tuple[int, int]]:
+    """Ranges of texts of about ``limit`` bytes together; a longer text stands alone."""
+    begin, n = 0, len(at) - 1
+    while begin < n:
+        end = max(begin + 1, int(np.searchsorted(at, at[begin] + limit, side="right")) - 1)
+        yield begin, min(end, n)
+        begin = end
+
+
+def word_hashes(data: np.ndarray, at: np.ndarray, breaks: np.ndarray = _IS_SPACE) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of all words in order, and offsets: text i has the words ``offsets[i]:offsets[i + 1]``.
 
-    ``breaks`` marks the bytes that end words; white space is always among them.
+    ``data`` and ``at`` are those of ``utf8``, or a range of texts of it. ``breaks`` marks the bytes that end words;
+    white space is always among them. Long texts are hashed in blocks that end between words.
     """
-    size = np.array([len(t) + 1 for t in texts], np.int64)
-    begin = np.concatenate(([0], np.cumsum(size)))
-    whole = b" ".join(texts).translate(LOWER)
-    hashes, starts, at = [], [], 0
-    while at < len(whole):
-        to = min(at + BLOCK, len(whole))
-        while to < len(whole) and not _IS_SPACE[whole[to]]:  # a word never straddles two blocks
-            to += 1
-        h, s = _hash_block(whole[at:to], breaks)
-        hashes.append(h)
-        starts.append(s + at)
-        at = to
+    first, last = int(at[0]), int(at[-1])
+    inside = at[(at > first) & (at < last)]
+    hashes, starts, lo = [], [], first
+    while lo < last:
+        hi = min(lo + BLOCK + (last - first <= 2 * BLOCK) * BLOCK, last)
+        while hi < last and not breaks[data[hi]] and not breaks[data[hi - 1]]:  # a word never straddles two blocks
+            hi += 1
+        b = data[lo:hi]
+        up, down = _powers(len(b) + 1)
+        edge = np.ones(len(b) + 1, bool)  # whether a text or a break stands before each byte
+        gap = breaks[b]
+        edge[1:-1] = gap[:-1]
+        cut = inside[(inside > lo) & (inside < hi)] - lo
+        edge[cut] = True
+        start = np.flatnonzero(edge[:-1] & ~gap)
+        edge[1:-1] = gap[1:]
+        edge[cut] = True
+        end = np.flatnonzero(edge[1:] & ~gap) + 1
+        prefix = np.zeros(len(b) + 1, np.uint64)
+        np.cumsum(_tables["byte"][b] * up[: len(b)], out=prefix[1:])
+        hashes.append(mix((prefix[end] - prefix[start]) * down[start]))
+        starts.append(start + lo)
+        lo = hi
     h = np.concatenate(hashes) if hashes else np.empty(0, np.uint64)
     s = np.concatenate(starts) if starts else np.empty(0, np.int64)
-    return h, np.searchsorted(s, begin)
+    return h, np.searchsorted(s, at)
 
 
-def shingle_sets(texts: list[bytes], width: int) -> tuple[np.ndarray, np.ndarray]:
+def shingle_sets(data: np.ndarray, at: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
     """Sorted distinct ``width``-word shingles of each text; fewer words: the whole sequence as one; none: empty."""
-    words, at = word_hashes(texts)
+    words, to = word_hashes(data, at)
     sets = []
-    for i in range(len(texts)):
-        w = words[at[i] : at[i + 1]]
+    for i in range(len(at) - 1):
+        w = words[to[i] : to[i + 1]]
         if not len(w):
             sets.append(w)
             continue
@@ -146,15 +165,3 @@ def band_keys(signatures: np.ndarray, rows: int) -> np.ndarray:
     for k in range(rows):
         key = mix(key * np.uint64(_BASE) + parts[:, :, k])
     return key.view(np.int64)
-
-
-def blocks(texts: list[bytes], limit: int = BLOCK) -> Iterator[tuple[int, int]]:
-    """Ranges of texts of about ``limit`` bytes together; a longer text stands alone."""
-    begin, size = 0, 0
-    for i, t in enumerate(texts):
-        if i > begin and size + len(t) > limit:
-            yield begin, i
-            begin, size = i, 0
-        size += len(t)
-    if begin < len(texts):
-        yield begin, len(texts)

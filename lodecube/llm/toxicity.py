@@ -24,7 +24,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .shingles import LETTERS_ONLY, LOWER, blocks, word_hashes
+from .shingles import LETTERS_ONLY, LOWER, blocks, utf8, word_hashes
 from .workspace import materialize, text_batches
 
 BLOCK_ENTRIES = 32
@@ -40,11 +40,11 @@ def _bytes(column: pa.Array) -> list[bytes]:
     return [(t or "").encode("utf-8", "surrogatepass") for t in column.to_pylist()]
 
 
-def _counts(texts: list[bytes], vocabulary: np.ndarray) -> list[tuple[bytes, bytes]]:
+def _counts(column: pa.Array, vocabulary: np.ndarray) -> list[tuple[bytes, bytes]]:
     """For each text its terms (places in the sorted vocabulary) and their counts, as bytes of 16-bit numbers."""
-    out = []
-    for a, b in blocks(texts):
-        words, at = word_hashes(texts[a:b], LETTERS_ONLY)
+    out, (data, to) = [], utf8(column)
+    for a, b in blocks(to):
+        words, at = word_hashes(data, to[a : b + 1], LETTERS_ONLY)
         place = np.searchsorted(vocabulary, words)
         place[place == len(vocabulary)] = 0
         hit = np.flatnonzero(vocabulary[place] == words) if len(vocabulary) else np.empty(0, np.int64)
@@ -192,14 +192,14 @@ def fit_toxicity(
         .collect()
     )
     words = [bytes(r["word"]) for r in marks]
-    hashes = word_hashes(words, LETTERS_ONLY)[0] if words else np.empty(0, np.uint64)
+    hashes = word_hashes(*utf8(pa.array(words)), LETTERS_ONLY)[0] if words else np.empty(0, np.uint64)
     order = np.argsort(hashes)
     vocabulary = hashes[order]
     idf = np.array([np.log((1 + n) / (1 + marks[i]["n"])) + 1 for i in order])
 
     def vectors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            found = _counts(_bytes(batch.column("text")), vocabulary)
+            found = _counts(batch.column("text"), vocabulary)
             yield pa.RecordBatch.from_arrays([pa.array([f[i] for f in found], pa.binary()) for i in (0, 1)] + [batch.column("toxic")], names=["terms", "counts", "toxic"])
 
     groups: dict[tuple[bytes, bytes], list[int]] = {}
@@ -240,7 +240,7 @@ def score_toxicity(docs: DataFrame, model: ToxicityModel, *, threshold: float =
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m: ToxicityModel = sent.value
         for batch in batches:
-            found = [m.score(key) + (key,) for key in _counts(_bytes(batch.column("text")), m.vocabulary)]
+            found = [m.score(key) + (key,) for key in _counts(batch.column("text"), m.vocabulary)]
             evidence = [
                 [f"{c:.3f} {int(m.index.positive[e])}/{int(m.index.size[e])} " + " ".join(m.words[t] for t in m.index._vectors[e][0]) for e, c in near] for _, near, _ in found
             ]
