@@ -2,11 +2,15 @@
 
 Units are whole texts, paragraphs and lines. Two bigram sets of sizes a and b can't reach a Dice coefficient of t unless
 b is between a*t/(2-t) and a*(2-t)/t, so templates are spread over the sizes they can match and joined on size: units of
-other sizes are never compared. The coefficient is exact, on full sets.
+other sizes are never compared. Before that, texts and units without any of the words that a match can't lack are left
+out. The coefficient is exact, on full sets.
 """
 
 from __future__ import annotations
 
+import math
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -41,6 +45,26 @@ def bigrams(w: Column) -> Column:
     return F.when(F.size(w) == 1, w).otherwise(F.array_distinct(pairs))
 
 
+def anchors(templates: dict[str, str], min_dice: float) -> list[str]:
+    """Words of which every matching unit holds at least one.
+
+    A unit that reaches the coefficient t shares at least t/(2-t) of a template's bigrams. Once fewer bigrams than that
+    are free of the chosen words, no unit can do without them. Long words are chosen first, since they are rare.
+    """
+    chosen: set[str] = set()
+    for text in templates.values():
+        w = "".join(c if c.isalnum() else " " for c in text.lower()).split()
+        grams = set(zip(w, w[1:], strict=False)) or {(x,) for x in w}
+        need = math.ceil(len(grams) * min_dice / (2 - min_dice) - 1e-9)
+        free = [g for g in grams if not chosen & set(g)]
+        for word in sorted(set(w), key=lambda x: (-len(x), x)):
+            if len(free) < need:
+                break
+            chosen.add(word)
+            free = [g for g in free if word not in g]
+    return sorted(chosen)
+
+
 def scan_licenses(docs: DataFrame, *, templates: dict[str, str] = TEMPLATES, min_dice: float = 0.8) -> DataFrame:
     """Matches (doc_id, license, dice, unit, n_units): per document and template the best coefficient and where.
 
@@ -53,10 +77,13 @@ def scan_licenses(docs: DataFrame, *, templates: dict[str, str] = TEMPLATES, min
     # each template at every size it can match: about tn * (2/t - t/2) rows
     sizes = known.withColumn("n", F.explode(F.sequence(F.ceil(F.col("tn") * (min_dice / (2 - min_dice)) - 1e-9).cast("int"), F.floor(F.col("tn") * ((2 - min_dice) / min_dice) + 1e-9).cast("int"))))
     most = max((len(t.split()) for t in templates.values()), default=0) * 4 + 4
+    some = anchors(templates, min_dice)
+    holds = lambda c: reduce(lambda a, b: a | b, [F.contains(F.lower(c), F.lit(w)) for w in some], F.lit(False))
+    docs = docs.select("doc_id", "text").filter(holds(F.col("text")))
     text = F.coalesce("text", F.lit(""))
     # a whole text or paragraph of several lines is a unit besides its lines
     units = docs.select("doc_id", F.explode(F.array_distinct(F.concat(F.split(text, r"\n"), F.split(text, r"\n\s*\n"), F.array(text)))).alias("unit"))
-    short = units.filter(F.size(F.split("unit", r"\s+", most * 2)) < most * 2)  # longer ones exceed every size bound
+    short = units.filter(holds(F.col("unit"))).filter(F.size(F.split("unit", r"\s+", most * 2)) < most * 2)  # longer ones exceed every size bound
     unit_words = short.withColumn("w", words(F.col("unit"))).withColumn("u", bigrams(F.col("w"))).withColumn("n", F.size("u")).filter("n > 0")
     dice = 2 * F.size(F.array_intersect("u", "t")) / (F.col("n") + F.col("tn"))
     return (
