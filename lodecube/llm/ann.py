@@ -121,7 +121,7 @@ def usable(embeddings: DataFrame) -> DataFrame:
     return embeddings.select(F.col("vec_id").cast("long").alias("vec_id"), v.alias("v")).filter(F.col("vec_id").isNotNull() & F.col("v").isNotNull() & finite & F.exists("v", lambda x: x != 0))
 
 
-def nearest(embeddings: DataFrame, *, every: int = 20, k: int = 20, relax: float = 1.35, shard_rows: int = SHARD_ROWS) -> DataFrame:
+def nearest(embeddings: DataFrame, *, every: int = 20, k: int = 20, relax: float = 1.2, shard_rows: int = SHARD_ROWS) -> DataFrame:
     """query_id, rank, vec_id, score: for each usable vector whose id is divisible by ``every`` its k nearest others.
 
     ``embeddings(vec_id, embedding)``; nearness is the inner product, among vectors of the query's own length. With

@@ -101,7 +101,7 @@ def op8_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op9_nearest_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .ann import nearest
 
-    return nearest(table(spark, sf_dir, "embeddings"), every=20, k=20)
+    return nearest(table(spark, sf_dir, "embeddings"), every=20, k=20, relax=1.0)
 
 
 #: The rules that the URL query applies.
@@ -133,6 +133,39 @@ FROM s JOIN reach ON reach.v = s.doc_id GROUP BY s.doc_id, len(items)
 """
 
 
+def license_sql() -> str:
+    """All lines, paragraphs and whole texts against all templates, without any pruning."""
+    from .licenses import TEMPLATES
+
+    quoted = ", ".join(f"('{k}', '{v.replace(chr(39), chr(39) * 2)}')" for k, v in TEMPLATES.items())
+    normal = "list_filter(string_split(regexp_replace(lower({}), '[^\\p{{L}}\\p{{N}}]+', ' ', 'g'), ' '), lambda w: w <> '')"
+    grams = "CASE WHEN len(w) = 1 THEN w ELSE list_distinct(list_transform(range(1, len(w)), lambda i: w[i] || ' ' || w[i + 1])) END"
+    return f"""WITH t AS (SELECT license, {grams} AS g FROM (SELECT license, {normal.format('template')} AS w FROM (VALUES {quoted}) v(license, template))),
+unit AS (SELECT DISTINCT doc_id, unnest(list_concat(string_split(text, chr(10)), regexp_split_to_array(text, '\\n\\s*\\n'), [text])) AS unit FROM documents),
+u AS (SELECT doc_id, unit, {grams} AS g FROM (SELECT doc_id, unit, {normal.format('unit')} AS w FROM unit WHERE length(unit) < 2000)),
+m AS (SELECT doc_id, license, unit, 2 * len(list_intersect(u.g, t.g)) / (len(u.g) + len(t.g)) AS dice FROM u CROSS JOIN t WHERE len(u.g) > 0)
+SELECT doc_id, license, max(dice) AS dice, trim(arg_max(unit, (dice, -length(unit), unit))) AS unit, count(*) AS n_units FROM m WHERE dice >= 0.8 GROUP BY doc_id, license"""
+
+
+OP10_SQL = """
+WITH u AS (SELECT page_id, translate(regexp_extract(coalesce(url, ''), '(?s)^.*?://([^/?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host,
+  regexp_extract(coalesce(url, ''), '(?s)^.*?://[^/?#]*([^?#]*)', 1) AS path FROM pages),
+rules(said, h, p) AS (VALUES ('allow', 'org', '/'), ('block', 'example.org', '/es/'), ('block', 'example.org', '/en/1'), ('allow', 'com', '/fr/'), ('block', 'com', '/de/')),
+hit AS (SELECT u.*, h || p AS rule, said, row_number() OVER (PARTITION BY page_id, host, path ORDER BY length(h || p) DESC NULLS LAST, h || p DESC) AS k
+  FROM u LEFT JOIN rules ON (host = h OR ends_with(host, '.' || h)) AND starts_with(path, p)),
+r AS (SELECT page_id, host, path, rule, said, CASE said WHEN 'block' THEN 1 WHEN 'allow' THEN 0 END AS label,
+  regexp_replace(regexp_replace(regexp_replace(path, '/+$', ''), '/[0-9a-fA-F]{12,}($|[/.])', '/*\\1', 'g'), '/[^/.]*[0-9][^/.]*', '/*', 'g') AS template FROM hit WHERE k = 1),
+c AS (SELECT host, template, regexp_extract(template, '(?s)^(.*)/[^/]*$', 1) AS parent, count(*) AS n, count(label) AS labelled, coalesce(sum(label), 0) AS blocked FROM r GROUP BY host, template),
+a AS (SELECT coalesce(sum(blocked) / nullif(sum(labelled), 0), 0) AS all_share FROM c),
+hs AS (SELECT host, sum(labelled) AS hl, sum(blocked) AS hb FROM c GROUP BY host),
+ps AS (SELECT host, parent, sum(labelled) AS pl, sum(blocked) AS pb, count(*) AS branches FROM c GROUP BY host, parent),
+j AS (SELECT c.*, pl, pb, branches, (hb + all_share * 4.0) / (hl + 4.0) AS prior, pb / greatest(pl, 1) AS pooled, blocked / greatest(labelled, 1) AS own FROM c JOIN hs USING (host) JOIN ps USING (host, parent), a),
+node AS (SELECT host, template, CASE WHEN branches > 32 OR labelled = 0 OR abs(own - pooled) <= 1.96 * sqrt(greatest(pooled * (1 - pooled), 0.01) / greatest(labelled, 1))
+  THEN (pb + prior * 4.0) / (pl + 4.0) ELSE (blocked + prior * 4.0) / (labelled + 4.0) END AS purity FROM j)
+SELECT page_id, host, path, rule, coalesce(said, CASE WHEN purity >= 0.5 THEN 'block' ELSE 'allow' END) AS verdict FROM r LEFT JOIN node USING (host, template)
+"""
+
+
 def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
     import corpus_pipeline
 
@@ -156,4 +189,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_chat_format": OP1_SQL, "op2_near_duplicates": OP2_SQL}
+    return {"op1_chat_format": OP1_SQL, "op2_near_duplicates": OP2_SQL, "op7_license_scan": license_sql(), "op10_url_filter": OP10_SQL}

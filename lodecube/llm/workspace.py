@@ -1,65 +1,15 @@
-"""Shared working tables: lineage is cut by writing Parquet where every executor can read it."""
+"""Working tables of the corpus operators: the library's, and Arrow batches fit for whole texts."""
 
 from __future__ import annotations
 
-import atexit
-import tempfile
-import uuid
+from pyspark.sql import SparkSession
 
-from pyspark.sql import DataFrame, SparkSession
+from ..plans.workspace import BATCH, materialize, new_path, shared_dir
 
-BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
-_made: list[tuple[SparkSession, str]] = []
-_local: list[str] = []
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder in ``spark.checkpoint.dir``; a temporary one only where that is unset (tests)."""
-    configured = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if configured:
-        return configured.rstrip("/")
-    if not _local:
-        _local.append("file://" + tempfile.mkdtemp(prefix="lodecube-"))
-    return _local[0]
-
-
-def new_path(spark: SparkSession, name: str) -> str:
-    """A fresh path for one working table; it is removed when the driver ends."""
-    path = f"{shared_dir(spark)}/lodecube-{name}-{uuid.uuid4().hex[:12]}"
-    _made.append((spark, path))
-    return path
-
-
-def materialize(df: DataFrame, name: str, batch_rows: int | None = None) -> DataFrame:
-    """Write once, read many times: survives lost executors, unlike cached blocks.
-
-    ``batch_rows``: Arrow batches of at most so many rows for this write, where single rows are large.
-    """
-    path = new_path(df.sparkSession, name)
-    conf = df.sparkSession.conf
-    before = conf.get(BATCH)
-    try:
-        if batch_rows:
-            conf.set(BATCH, str(batch_rows))
-        df.write.parquet(path)
-    finally:
-        if batch_rows:
-            conf.set(BATCH, before)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+__all__ = ["materialize", "new_path", "shared_dir", "text_batches"]
 
 
 def text_batches(spark: SparkSession, rows: int = 1024) -> None:
     """Arrow batches of whole texts: few rows each, so that long texts don't fill a worker. A run-time setting."""
     if int(spark.conf.get(BATCH)) > rows:
         spark.conf.set(BATCH, str(rows))
-
-
-@atexit.register
-def _clean() -> None:
-    for spark, path in _made:
-        try:
-            jvm = spark.sparkContext._jvm
-            at = jvm.org.apache.hadoop.fs.Path(path)
-            at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
-        except Exception:  # the JVM may be gone already
-            return
