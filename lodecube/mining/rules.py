@@ -22,7 +22,7 @@ def generate_rules(itemsets: DataFrame, min_confidence: str, *, consequent: str
     """
     share = Fraction(min_confidence[:-1]) / 100 if min_confidence.endswith("%") else Fraction(min_confidence)
     items = F.col("items")
-    full = F.shiftleft(F.lit(1), F.size(items)) - 1
+    full = F.call_function("shiftleft", F.lit(1), F.size(items)) - 1
     if consequent == "single":
         masks = F.transform(F.sequence(F.lit(0), F.size(items) - 1), lambda i: full - F.call_function("shiftleft", F.lit(1), i))
     elif consequent == "any":

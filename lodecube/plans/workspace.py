@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import re
 import tempfile
 import uuid
 
@@ -21,7 +22,8 @@ def shared_dir(spark: SparkSession) -> str:
             _own.append("file://" + tempfile.mkdtemp(prefix="lodecube-"))
         return _own[0]
     at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(configured)
-    return at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).makeQualified(at).toString().rstrip("/")
+    full = at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).makeQualified(at).toString().rstrip("/")
+    return re.sub(r"^file:/+", "file:///", full)
 
 
 def new_path(spark: SparkSession, name: str) -> str:
