@@ -55,7 +55,7 @@ def learn_templates(urls: DataFrame, *, max_branches: int = 32, merge_z: float =
         F.count("*").alias("n"), F.count(label).alias("labelled"), F.coalesce(F.sum(label), F.lit(0)).alias("blocked")
     )
     count = count.withColumn("parent", F.regexp_extract("template", r"(?s)^(.*)/[^/]*$", 1))
-    total = count.agg(F.coalesce(F.sum("blocked") / F.sum("labelled"), F.lit(0.0)).alias("all_share"))
+    total = count.agg(F.coalesce(F.try_divide(F.sum("blocked"), F.sum("labelled")), F.lit(0.0)).alias("all_share"))
     by_host = count.groupBy("host").agg(F.sum("labelled").alias("host_labelled"), F.sum("blocked").alias("host_blocked"))
     parents = count.groupBy("host", "parent").agg(F.sum("labelled").alias("p_labelled"), F.sum("blocked").alias("p_blocked"), F.count("*").alias("branches"))
     joined = count.join(parents, ["host", "parent"]).join(by_host, "host").crossJoin(F.broadcast(total))  # total is one row
