@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ..plans.workspace import materialize
 from .encode import decode_itemsets, small
-from .items import value_text
+from .items import escape, value_text
 from .miner import prepare
 from .spec import MiningSpec, threshold
 
@@ -18,8 +18,8 @@ from .spec import MiningSpec, threshold
 def mine_apriori(df: DataFrame, attrs: list[str], min_support: str | int, max_size: int | None = None, report: dict | None = None) -> DataFrame:
     """Breadth-first: join itemsets that share all but their last item, drop those with an infrequent subset, count."""
     p = prepare(df, MiningSpec(tuple(attrs), min_support, max_size))
-    at_least = F.col("support") >= p.minimum
-    level = materialize(p.rows.select(F.explode("items").alias("i"), "w").groupBy(F.array("i").alias("prefix")).agg(F.sum("w").alias("support")).filter(at_least), "level")
+    at_least, rows = F.col("support") >= p.minimum, p.item_rows()
+    level = materialize(rows.select(F.explode("items").alias("i"), "w").groupBy(F.array("i").alias("prefix")).agg(F.sum("w").alias("support")).filter(at_least), "level")
     found = level
     for k in range(2, p.spec.deepest + 1):
         a, b = level.select("prefix", F.slice("prefix", 1, k - 2).alias("head"), F.element_at("prefix", -1).alias("x")), level.select(F.slice("prefix", 1, k - 2).alias("head"), F.element_at("prefix", -1).alias("y"))
@@ -35,7 +35,7 @@ def mine_apriori(df: DataFrame, attrs: list[str], min_support: str | int, max_si
             break
         # every candidate is looked up by its first item and tested against the row
         keyed = candidates.select(F.element_at("prefix", 1).alias("first"), "prefix")
-        opened = p.rows.filter(F.size("items") >= k).select(F.explode("items").alias("first"), "items", "w")
+        opened = rows.filter(F.size("items") >= k).select(F.explode("items").alias("first"), "items", "w")
         hits = opened.join(small(keyed, n), "first").filter(F.size(F.array_intersect("items", "prefix")) == k)
         level = materialize(hits.groupBy("prefix").agg(F.sum("w").alias("support")).filter(at_least), "level")
         found = found.unionByName(level)
@@ -44,7 +44,7 @@ def mine_apriori(df: DataFrame, attrs: list[str], min_support: str | int, max_si
 
 def mine_fpgrowth(df: DataFrame, attrs: list[str], min_support: str | int, max_size: int | None = None) -> DataFrame:
     """Spark's own pattern growth on items as text; the share is set half a row low, so that its float can't round up."""
-    items = [F.concat(F.lit(f"{a}="), value_text(a)) for a in attrs]
+    items = [F.concat(F.lit(f"{a}="), escape(value_text(a))) for a in attrs]
     baskets = materialize(df.select(F.array_compact(F.array(*items)).alias("items")), "baskets")
     n = baskets.count()
     if not n:
@@ -64,13 +64,13 @@ def mine_cube(df: DataFrame, attrs: list[str], min_support: str | int) -> DataFr
     used = [(F.col("gid").bitwiseAND(F.lit(1 << (len(attrs) - 1 - i))) == 0, a) for i, a in enumerate(attrs)]
     for inside, a in used:
         cube = cube.filter(~inside | F.col(a).isNotNull())
-    key = F.concat_ws("|", *[F.when(inside, F.concat(F.lit(f"{a}="), value_text(a))) for inside, a in used])
+    key = F.concat_ws("|", *[F.when(inside, F.concat(F.lit(f"{a}="), escape(value_text(a)))) for inside, a in used])
     return cube.select(key.alias("itemset"), (len(attrs) - F.bit_count("gid")).cast("int").alias("size"), F.col("support").cast("bigint").alias("support"))
 
 
 def mine_enumerate(df: DataFrame, attrs: list[str], min_support: str | int, max_size: int) -> DataFrame:
     """Every subset of up to ``max_size`` items of every row, counted."""
     g = threshold(min_support, df.count())
-    text = {a: F.concat(F.lit(f"{a}="), value_text(a)) for a in attrs}
+    text = {a: F.concat(F.lit(f"{a}="), escape(value_text(a))) for a in attrs}
     sets = [F.when(F.array_contains(F.array(*[F.isnull(a) for a in c]), False) & ~F.array_contains(F.array(*[F.isnull(a) for a in c]), True), F.struct(F.concat_ws("|", *[text[a] for a in c]).alias("itemset"), F.lit(k).alias("size"))) for k in range(1, max_size + 1) for c in combinations(attrs, k)]
     return df.select(F.explode(F.array_compact(F.array(*sets))).alias("s")).groupBy("s.itemset", "s.size").agg(F.count("*").alias("support")).filter(F.col("support") >= g)

@@ -8,15 +8,20 @@ from pyspark.sql.window import Window
 
 from .spec import MiningSpec
 
-NULL_ITEM = "\\N"
+NULL_ITEM = "\0null"  # what stands for a null that is an item, until it is written as \\N
 
 
 def value_text(attr: str, null_as_item: bool = False) -> Column:
-    """An attribute's value as text, with ``\\``, ``|`` and ``=`` escaped; null stays null unless it is an item itself."""
-    text = F.regexp_replace(F.col(attr).cast("string"), r"([\\|=])", r"\\$1")
+    """An attribute's value as plain text; null stays null unless it is an item itself."""
+    text = F.col(attr).cast("string")
     return F.coalesce(text, F.lit(NULL_ITEM)) if null_as_item else text
 
 
+def escape(text: Column) -> Column:
+    """Text for itemset keys, with ``\\``, ``|`` and ``=`` escaped; done for distinct values, never for rows."""
+    return F.when(text == NULL_ITEM, F.lit("\\N")).otherwise(F.regexp_replace(text, r"([\\|=])", r"\\$1"))
+
+
 def item_counts(df: DataFrame, spec: MiningSpec, part_col: str | None = None) -> DataFrame:
     """(part_id,) attr, value, support of every item of every attribute, and one row with attr -1 for all rows.
 

@@ -10,9 +10,9 @@ from pyspark.sql import functions as F
 
 from ..plans.workspace import materialize
 from .buc_frame import mine_frame
-from .buc_local import TASK_ROWS, mine_by_first_item, mine_parts
-from .encode import decode_itemsets, encode_items, number_items
-from .items import item_counts, order_attributes, order_statistics
+from .buc_local import TASK_ROWS, mine_by_first_item, mine_packed, mine_parts
+from .encode import decode_itemsets, encode_items, number_items, pack_widths, unpack
+from .items import escape, item_counts, order_attributes, order_statistics
 from .spec import MiningSpec, threshold
 
 ENGINES = ("auto", "frame", "local", "by_first_item")
@@ -30,8 +30,13 @@ class Prepared:
     dictionary_rows: int
     rows: DataFrame
     row_count: int
+    widths: list[int] | None = None  # of packed rows
     counters: dict = field(default_factory=dict)
 
+    def item_rows(self) -> DataFrame:
+        """The rows as arrays of items, however they are kept."""
+        return unpack(self.rows, self.widths) if self.widths else self.rows
+
 
 def prepare(df: DataFrame, spec: MiningSpec, require: list[str] = (), forbid: list[str] = ()) -> Prepared:
     """First scan, threshold, order, dictionary of frequent items, coded and combined rows."""
@@ -41,13 +46,14 @@ def prepare(df: DataFrame, spec: MiningSpec, require: list[str] = (), forbid: li
     minimum = threshold(spec.min_support, n_rows)
     frequent = counts.filter((F.col("attr") >= 0) & (F.col("support") >= minimum))
     if forbid:
-        frequent = frequent.filter(~F.concat(_attr_name(spec), F.lit("="), F.col("value")).isin(list(forbid)))
+        frequent = frequent.filter(~F.concat(_attr_name(spec), F.lit("="), escape(F.col("value"))).isin(list(forbid)))
     weights = frequent.groupBy("attr").agg(F.sum("support").alias("support")).collect() if spec.order == "auto" else None
     order = order_attributes(spec, order_statistics(counts).collect(), weights)
     dictionary = materialize(number_items(frequent.select("attr", "value"), order), "dictionary")
     n_items = dictionary.count()
-    rows = materialize(encode_items(df, spec, order, dictionary, n_items), "rows")
-    return Prepared(spec, n_rows, minimum, order, dictionary, n_items, rows, rows.count())
+    widths = pack_widths(dictionary, order)
+    rows = materialize(encode_items(df, spec, order, dictionary, n_items, widths=widths), "rows")
+    return Prepared(spec, n_rows, minimum, order, dictionary, n_items, rows, rows.count(), widths)
 
 
 def _attr_name(spec: MiningSpec) -> Column:
@@ -61,12 +67,15 @@ def search(p: Prepared, engine: str = "auto") -> DataFrame:
     if engine == "auto":  # inside tasks while a group of rows surely fits one
         engine = "by_first_item" if p.row_count <= TASK_ROWS else "frame"
     columns, deepest = len(p.spec.attrs), p.spec.deepest
-    if engine == "local":
-        return mine_parts(p.rows, {0: p.minimum}, columns, deepest)
+    if engine == "by_first_item" and p.widths:
+        return mine_packed(p.rows, {0: p.minimum}, p.widths, deepest)
     if engine == "by_first_item":
         return mine_by_first_item(p.rows, {0: p.minimum}, columns, deepest)
-    minima = p.rows.sparkSession.createDataFrame([(0, p.minimum)], "part_id int, local_min bigint")
-    return mine_frame(p.rows, minima, deepest, p.counters)
+    rows = p.item_rows()
+    if engine == "local":
+        return mine_parts(rows, {0: p.minimum}, columns, deepest)
+    minima = rows.sparkSession.createDataFrame([(0, p.minimum)], "part_id int, local_min bigint")
+    return mine_frame(rows, minima, deepest, p.counters)
 
 
 def mine_itemsets(
