@@ -47,7 +47,7 @@ def rows_of(df) -> list:
     def plain(v):
         if hasattr(v, "tolist"):
             v = v.tolist()
-        if v is None or v != v:
+        if v is None or str(v) in ("nan", "NaT", "<NA>"):
             return "null"
         if isinstance(v, bool):
             return str(v)
