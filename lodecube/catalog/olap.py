@@ -11,8 +11,11 @@ from pyspark.sql.window import Window
 from ..olap import colindex, delta, integrity, query, views
 from ..olap.model import sales_star
 from ..olap.query import CubeQuery
+from ..mining.distributed import split_round_robin
+from ..mining.measures import part_bytes
 from ..plans.workspace import new_path
-from ..sources.tables import STAR_FROM, load
+from ..sources import formats
+from ..sources.tables import ROW_ORDER, STAR_FROM, load
 
 Query = Callable[[SparkSession, str], DataFrame]
 REGION_YEAR = CubeQuery(("cr", "oy"))
@@ -155,6 +158,20 @@ def cached(s, d):
     return cache.get(orders, "orders", "o_orderstatus", 1 << 20).groupBy("o_orderstatus").agg(F.count("*").alias("orders")) if first else None
 
 
+def row_store_bytes(s, d):
+    """What a row store reads for two columns (all of them), against a column store (just those)."""
+    orders = load(s, d, "orders")
+    rows, columns = formats.written_bytes(orders, "json"), formats.written_bytes(orders.select("o_orderstatus", "o_orderpriority"), "parquet")
+    return s.createDataFrame([(rows > 10 * columns,)], "ten_times_less boolean")
+
+
+def part_sizes_in_bytes(s, d):
+    """Every part of a table in 11 parts has files of nearly the same size."""
+    path = new_path(s, "parts")
+    split_round_robin(load(s, d, "lineitem"), 11, order_by=ROW_ORDER).write.partitionBy("part_id").parquet(path)
+    return part_bytes(path, s).agg(F.count("*").alias("parts"), (F.max("bytes") < 1.5 * F.min("bytes")).alias("even"))
+
+
 def queries() -> dict[str, Query]:
     run, q = query.run, CubeQuery
     return {
@@ -194,6 +211,8 @@ def queries() -> dict[str, Query]:
         "olap_orphans": star(integrity.orphans),
         "olap_integrity": integrity_check,
         "olap_column_cache": cached,
+        "olap_row_store_bytes": row_store_bytes,
+        "part_bytes": part_sizes_in_bytes,
     }
 
 
@@ -203,6 +222,8 @@ def oracle_sql() -> dict[str, str]:
     region_year = f"SELECT {cr}, {oy}, {CENTS}, {ROWS} FROM {f} GROUP BY 1, 2"
     region = f"SELECT {cr}, {CENTS}, {ROWS} FROM {f} GROUP BY 1"
     o = {
+        "olap_row_store_bytes": "SELECT true AS ten_times_less",
+        "part_bytes": "SELECT CAST(11 AS BIGINT) AS parts, true AS even",
         "olap_region_year": region_year,
         "olap_parts_merge": region_year,
         "olap_views_answer": region_year,

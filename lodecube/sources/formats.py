@@ -41,3 +41,11 @@ def bucketed(df: DataFrame, key: str, buckets: int, table: str) -> DataFrame:
     spark.sql(f"DROP TABLE IF EXISTS {table}")
     df.write.bucketBy(buckets, key).sortBy(key).option("path", new_path(spark, table)).saveAsTable(table)
     return spark.table(table)
+
+
+def written_bytes(df: DataFrame, fmt: str) -> int:
+    """Bytes of the files that hold ``df`` in a format: what a full scan of it reads."""
+    path = new_path(df.sparkSession, f"bytes-{fmt}")
+    df.write.format(fmt).save(path)
+    files = df.sparkSession.read.format(fmt).schema(df.schema).load(path).select("_metadata.file_path", "_metadata.file_size").distinct()
+    return files.agg({"file_size": "sum"}).first()[0] or 0

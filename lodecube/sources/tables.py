@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.buckets import bucketize
+
 SCHEMAS = {
     "region": "r_regionkey int, r_name string",
     "nation": "n_nationkey int, n_name string, n_regionkey int",
@@ -80,7 +82,7 @@ def doc_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
         "doc_id",
         "source",
         "lang",
-        F.when(F.col("n_chars") < 200, "xs").when(F.col("n_chars") < 1000, "s").when(F.col("n_chars") < 4000, "m").otherwise("l").alias("len"),
+        bucketize(F.col("n_chars"), [200, 1000, 4000], ["xs", "s", "m", "l"]).alias("len"),
         F.coalesce(F.col("quality").cast("string"), F.lit("none")).alias("q"),
         F.coalesce(F.col("toxic").cast("string"), F.lit("none")).alias("tx"),
         yes(F.col("text").contains("\n")).alias("nl"),
