@@ -1,11 +1,12 @@
 """Benchmark decontamination: latent semantic retrieval, then longest-common-subsequence and answer checks.
 
 Passages are windows of ``window`` words over whole texts. Their TF-IDF vectors use the benchmark's own words, with
-document frequencies counted over all passages of the corpus; words in more than ``max_share`` of them carry no
-evidence and are left out. A randomised SVD finds the leading right singular subspace: tasks multiply their passages
+document frequencies counted over all passages of the corpus; words in more than ``max_share`` of them are left out of
+the vectors. A randomised SVD finds the leading right singular subspace: tasks multiply their passages
 with a thin random matrix and back, and stream-summed partial products (terms x rank numbers) are all that reaches the
-driver. Items and overlapping passages are compared by cosine in that subspace; candidates are then decided on whole
-words: the longest common subsequence of item and passage surroundings, and whether the item's answer is there too.
+driver. Items and overlapping passages are compared by cosine in that subspace. Items that keep too few words there, as
+those do that are copied all over the corpus, have a second, exact way to candidates: all passages in whose surroundings
+enough of an item's words stand, common or not. Candidates are then decided on whole words: the longest common subsequence of item and passage surroundings, and whether the item's answer is there too.
 """
 
 from __future__ import annotations
@@ -43,6 +44,57 @@ def _masks(words: list) -> dict:
     return out
 
 
+class WordCover:
+    """Passages whose surroundings hold at least ``min_lcs`` of an item's words: no longer subsequence is possible elsewhere.
+
+    An item is a run of 64-bit numbers with a bit for each of its words. The bits of the words in a stride of text are
+    put together, then those of the strides that a passage and an item's length on both sides touch.
+    """
+
+    def __init__(self, items: list[list[int]], numbers: list[int], vocabulary: np.ndarray, min_lcs: float):
+        self.vocabulary, self.items = vocabulary, []
+        for i in numbers:
+            place, k = np.searchsorted(vocabulary, np.array(items[i], np.uint64)), np.arange(len(items[i]))
+            limbs = np.zeros((-(-len(k) // 64), len(vocabulary)), np.uint64)
+            np.bitwise_or.at(limbs, (k // 64, place), np.uint64(1) << (k % 64).astype(np.uint64))
+            self.items.append((i, len(k), min_lcs * len(k), limbs))
+
+    def passages(self, words: np.ndarray, at: np.ndarray, window: int, stride: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+        """(item, texts, numbers of the passages in them)."""
+        if not self.items or not len(words):
+            return
+        place = np.searchsorted(self.vocabulary, words)
+        place[place == len(self.vocabulary)] = 0
+        hit = np.flatnonzero(self.vocabulary[place] == words)
+        if not len(hit):
+            return
+        term, pad = place[hit], -(-max(n for _, n, _, _ in self.items) // stride)
+        cells = -(-np.diff(at) // stride)
+        first = np.concatenate(([0], np.cumsum(cells + pad)))[:-1] + pad  # empty strides part the texts
+        text = np.searchsorted(at, hit, side="right") - 1
+        cell = first[text] + (hit - at[text]) // stride
+        start = np.flatnonzero(np.concatenate(([True], cell[1:] != cell[:-1])))
+        filled, total = cell[start], int((cells + pad).sum()) + 2 * pad + window // stride
+        for i, size, need, limbs in self.items:
+            reach = -(-size // stride)
+            span, covered = 2 * reach + window // stride, np.zeros(total, np.int64)
+            for limb in limbs:
+                bits = np.zeros(total, np.uint64)
+                bits[filled] = np.bitwise_or.reduceat(limb[term], start)
+                done = 1
+                while done < span:
+                    step = min(done, span - done)
+                    bits[:-step] |= bits[step:]
+                    done += step
+                covered += np.bitwise_count(bits)
+            found = np.flatnonzero(covered >= need) + reach
+            where = np.searchsorted(first, found, side="right") - 1
+            number = found - first[where]
+            inside = (where >= 0) & (number < cells[where])
+            if inside.any():
+                yield i, where[inside], number[inside]
+
+
 @dataclass
 class Benchmark:
     """The items, small enough for every task: ``max_items`` bounds them."""
@@ -207,11 +259,14 @@ def find_leaks(
     """Pairs of ``docs(doc_id, text)`` and ``items(item_id, text)`` that are candidates and share ``min_lcs`` of an item's words.
 
     A candidate's cosine is at least ``min_cosine``, times the square root of the item's share of a window where items
-    are shorter: what stands around a short item lowers its cosine by about that much.
+    are shorter: what stands around a short item lowers its cosine by about that much. Words in over ``max_share`` of
+    passages are not in the vectors. An item is left to the cosine only if it keeps so many other words that a text which
+    lacks as many of them as ``min_lcs`` allows still reaches ``min_cosine``; for all others every passage with enough of
+    the item's words around it is a candidate, and its cosine, 0 without vectors, decides nothing.
 
     Returns doc_id, item_id, cosine, lcs (share of the item's words in the longest common subsequence), answer_found,
     contaminated: lcs of at least ``sure_lcs``, or of ``min_lcs`` with the answer found. Null or empty texts match
-    nothing; neither do items all of whose words are in over ``max_share`` of passages. Repeated rows give repeated pairs.
+    nothing. Repeated rows give repeated pairs.
     """
     text_batches(docs.sparkSession)
     schema = "doc_id long, item_id long, cosine double, lcs double, answer_found boolean, contaminated boolean"
@@ -220,9 +275,12 @@ def find_leaks(
     df, total = passage_frequencies(docs, bench.vocabulary, window) if len(bench.vocabulary) else (np.zeros(0), 0)
     telling = (df > 0) & (df <= max(max_share * total, 20))
     vocabulary, idf = bench.vocabulary[telling], np.log((1 + total) / (1 + df[telling])) + 1
-    if not len(vocabulary):
+    if not (df > 0).any():
         return docs.sparkSession.createDataFrame([], schema)
-    basis, _ = randomised_svd(docs, vocabulary, idf, window=window, rank=rank)
+    basis = randomised_svd(docs, vocabulary, idf, window=window, rank=rank)[0] if len(vocabulary) else np.zeros((0, 1))
+    kept = [int(np.isin(np.array(w, np.uint64), vocabulary).sum()) for w in bench.words]
+    weak = [i for i, w in enumerate(bench.words) if kept[i] * (1 - min_cosine**2) < (1 - min_lcs) * len(w)]
+    cover = WordCover(bench.words, weak, bench.vocabulary, min_lcs)
     index = np.zeros((len(bench.ids), basis.shape[1]), np.float32)
     for i, words in enumerate(bench.words):
         passage, term, n = _passages(np.array(words, np.uint64), np.array([0, len(words)]), vocabulary, len(words), len(words))
@@ -232,14 +290,14 @@ def find_leaks(
     norm = np.linalg.norm(index, axis=1, keepdims=True)
     index /= np.maximum(norm, 1e-9)
     floor = min_cosine * np.sqrt(np.minimum(1, np.array([len(w) for w in bench.words]) / window)).astype(np.float32)
-    sent = docs.sparkSession.sparkContext.broadcast((bench, vocabulary, idf, basis.astype(np.float32), index, floor))
+    sent = docs.sparkSession.sparkContext.broadcast((bench, vocabulary, idf, basis.astype(np.float32), index, floor, cover))
     run: Callable = _search(sent, window, min_lcs, sure_lcs)
     return docs.mapInArrow(run, schema)
 
 
 def _search(sent, window: int, min_lcs: float, sure_lcs: float) -> Callable:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bench, vocabulary, idf, basis, index, floor = sent.value
+        bench, vocabulary, idf, basis, index, floor, cover = sent.value
         masks = [_masks(w) for w in bench.words]
         answers = [_masks(w) for w in bench.answers]
         stride = window // 2
@@ -247,34 +305,44 @@ def _search(sent, window: int, min_lcs: float, sure_lcs: float) -> Callable:
         spare = np.array([len(w) - len(x) for w, x in zip(bench.words, sets, strict=True)])
         for ids, words, at in _each_block(batches):
             passage, term, n = _passages(words, at, vocabulary, window, stride)
-            out = []
+            best: dict[tuple[int, int], list[float]] = {}
+            seen, around = (-1, -1), set()
+
+            def decide(text: int, number: int, i: int, cosine: float) -> None:
+                nonlocal seen, around
+                first, size = number * stride, len(bench.words[i])
+                old = best.get((text, i))
+                if old and old[1] >= 1:
+                    return
+                if (text, number) != seen:
+                    seen, around = (text, number), set(words[at[text] + max(0, first - longest) : min(at[text + 1], at[text] + first + window + longest)].tolist())
+                if len(sets[i] & around) + spare[i] < min_lcs * size:  # no subsequence can be long enough
+                    return
+                a = at[text] + max(0, first - size)
+                b = min(at[text + 1], at[text] + first + window + size)
+                near = words[a:b].tolist()
+                lcs = lcs_length(near, masks[i], size) / size
+                if lcs >= min_lcs and (old is None or lcs > old[1]):
+                    answered = lcs_length(near, answers[i], len(bench.answers[i])) >= 0.6 * len(bench.answers[i])
+                    best[text, i] = [cosine, lcs, answered]
+
+            latent, heads = np.zeros((0, index.shape[1]), np.float32), np.zeros(0, np.int64)
             if len(term):
                 start, row, w = _rows(passage, term, n, idf)
+                heads = passage[start]
                 latent = _sparse_times(row, len(start), term, w, basis)
                 latent /= np.maximum(np.linalg.norm(latent, axis=1, keepdims=True), 1e-9)
-                best: dict[tuple[int, int], list[float]] = {}
-                seen, around = -1, set()
                 for lo in range(0, len(latent), 4096):
                     cosine = latent[lo : lo + 4096] @ index.T
                     for r, i in zip(*np.nonzero(cosine >= floor), strict=True):
-                        where = int(passage[start[lo + r]])
-                        text, first = where >> 32, (where & 0xFFFFFFFF) * stride
-                        size = len(bench.words[i])
-                        old = best.get((text, i))
-                        if old and old[1] >= 1:
-                            continue
-                        if where != seen:
-                            seen, around = where, set(words[at[text] + max(0, first - longest) : min(at[text + 1], at[text] + first + window + longest)].tolist())
-                        if len(sets[i] & around) + spare[i] < min_lcs * size:  # no subsequence can be long enough
-                            continue
-                        a = at[text] + max(0, first - size)
-                        b = min(at[text + 1], at[text] + first + window + size)
-                        near = words[a:b].tolist()
-                        lcs = lcs_length(near, masks[i], size) / size
-                        if lcs >= min_lcs and (old is None or lcs > old[1]):
-                            answered = lcs_length(near, answers[i], len(bench.answers[i])) >= 0.6 * len(bench.answers[i])
-                            best[text, i] = [float(cosine[r, i]), lcs, answered]
-                out = [(text, bench.ids[i], c, lcs, ok, lcs >= sure_lcs or ok) for (text, i), (c, lcs, ok) in best.items()]
+                        where = int(heads[lo + r])
+                        decide(where >> 32, where & 0xFFFFFFFF, int(i), float(cosine[r, i]))
+            for i, texts, numbers in cover.passages(words, at, window, stride):
+                keys = (texts << 32) | numbers
+                rows = np.searchsorted(heads, keys)
+                for text, number, key, r in zip(texts.tolist(), numbers.tolist(), keys.tolist(), rows.tolist(), strict=True):
+                    decide(text, number, i, float(latent[r] @ index[i]) if r < len(heads) and heads[r] == key else 0.0)
+            out = [(text, bench.ids[i], c, lcs, ok, lcs >= sure_lcs or ok) for (text, i), (c, lcs, ok) in best.items()]
             cols = list(zip(*out, strict=True)) if out else [()] * 6
             kinds = (pa.int64(), pa.float64(), pa.float64(), pa.bool_(), pa.bool_())
             yield pa.RecordBatch.from_arrays(

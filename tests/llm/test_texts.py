@@ -192,6 +192,23 @@ def test_paraphrased_leak(spark):
     assert find_leaks(spark.createDataFrame(docs, SCHEMA).limit(0), items).count() == 0
 
 
+def test_hot_and_common_items_are_found(spark):
+    rnd = random.Random(11)
+    words, common = [f"t{i}" for i in range(3000)], [f"c{i}" for i in range(60)]
+    texts = {1: rnd.sample(words, 40), 2: rnd.choices(common, k=70), 3: rnd.choices(words, k=40)}
+    texts[4] = texts[1][:20] + rnd.sample(words, 20)  # shares half of its words with the hot item
+    docs = [(i, " ".join(rnd.choices(words, k=5) + texts[1])) for i in range(100)]
+    docs += [(100 + i, " ".join(rnd.choices(common, k=60) + rnd.choices(words, k=60))) for i in range(200)]
+    docs += [(400 + k, " ".join(w if n % 4 else f"x{n}" for n, w in enumerate(texts[k]))) for k in texts]
+    docs += [(500, " ".join(common * 30 + texts[2] + common * 30)), (501, None), (502, "")]
+    got = find_leaks(spark.createDataFrame(docs, SCHEMA), spark.createDataFrame([(k, " ".join(w)) for k, w in texts.items()], "item_id long, text string"))
+    got = {(r.doc_id, r.item_id): r.lcs for r in got.collect()}
+    want = {(i, k): lcs_length(t.split(), _masks(w), len(w)) / len(w) for i, t in docs if t and i != 500 for k, w in texts.items()}
+    want = {k: v for k, v in want.items() if v >= 0.6}
+    assert got.pop((500, 2)) == 1
+    assert len(want) >= 104 and got == want
+
+
 def test_tokens_equal_the_tokenizer():
     from tokenizers import Tokenizer
 
