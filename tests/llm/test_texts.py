@@ -257,6 +257,27 @@ def test_licences_of_odd_rows(spark, odd):
     assert sorted((r.doc_id, r.license, r.dice) for r in scan_licenses(docs).collect()) == [(1, "MIT", 1.0), (2, "MIT", 1.0)]
 
 
+def test_licence_lines_of_the_tables_are_found(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    lines = docs.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).filter("line rlike '(?i)licen[cs]ed? under|rights reserved|the MIT License'")
+    assert {r.doc_id for r in lines.collect()} == {r.doc_id for r in scan_licenses(docs).collect()}
+    got = scan_licenses(lines.filter("length(line) < 100").select(F.monotonically_increasing_id().alias("doc_id"), F.col("line").alias("text")))
+    assert got.select("doc_id").distinct().count() == lines.filter("length(line) < 100").count() > 20
+    best = {r.unit: r.license for r in got.orderBy("dice").collect()}
+    assert best["This work is licensed under the GNU General Public License, version 3."] == "GPL-3.0" and best["Licensed under CC BY-NC 4.0."] == "CC-BY-NC-4.0-short"
+
+
+def test_licences_within_lines_and_over_them(spark):
+    fill = " ".join(f"w{i}" for i in range(150))
+    docs = [
+        (1, f"{fill} Released under the MIT License. {fill}"), (2, f"{fill}\nReleased under\nthe MIT\nLicense {fill}"), (3, f"{fill} {fill[:400]} All rights reserved; {fill} all RIGHTS reserved {fill}"),
+        (4, f"{fill} This work is licensed under the GNU General Public License, version 3. {fill}"), (5, fill), (6, "Released under the MIT License\n" + f"{fill} released under the MIT license {fill}"),
+    ]
+    got = {(r.doc_id, r.license): (r.dice, r.n_units) for r in scan_licenses(spark.createDataFrame(docs, SCHEMA)).collect()}
+    assert {k: got[k] for k in ((1, "MIT"), (2, "MIT"), (3, "All-rights-reserved"), (4, "GPL-3.0"), (6, "MIT"))} == {(1, "MIT"): (1, 1), (2, "MIT"): (1, 1), (3, "All-rights-reserved"): (1, 2), (4, "GPL-3.0"): (1, 1), (6, "MIT"): (1, 1)}
+    assert (4, "GPL") not in got and {i for i, _ in got} == {1, 2, 3, 4, 6}
+
+
 def test_pipeline_stages(spark):
     import corpus_pipeline
 
