@@ -139,7 +139,6 @@ def scan_licenses(docs: DataFrame, *, templates: dict[str, str] = TEMPLATES, min
     known = rows.select("license", bigrams(words(F.col("template"))).alias("t"), F.size(words(F.col("template"))).alias("m")).withColumn("tn", F.size("t")).filter("tn > 0")
     # each template at every size it can match: about tn * (2/t - t/2) rows
     sizes = known.withColumn("n", F.explode(F.sequence(F.ceil(F.col("tn") * (min_dice / (2 - min_dice)) - 1e-9).cast("int"), F.floor(F.col("tn") * ((2 - min_dice) / min_dice) + 1e-9).cast("int"))))
-    most = max((len(t.split()) for t in templates.values()), default=0) * 4 + 4
     some = anchors(templates, min_dice)
     long, short = [w for w in some if len(w) > 3], [w for w in some if len(w) <= 3]
     # short words stand within many others
@@ -149,8 +148,8 @@ def scan_licenses(docs: DataFrame, *, templates: dict[str, str] = TEMPLATES, min
     text = F.coalesce("text", F.lit(""))
     # a whole text or paragraph of several lines is a unit besides its lines
     units = docs.select("doc_id", F.explode(F.array_distinct(F.concat(F.split(text, r"\n"), F.split(text, r"\n\s*\n"), F.array(text)))).alias("unit"))
-    short = units.filter(holds(F.col("unit"))).filter(F.size(F.split("unit", r"\s+", most * 2)) < most * 2)  # longer ones exceed every size bound
-    unit_words = short.withColumn("w", words(F.col("unit"))).withColumn("u", bigrams(F.col("w"))).withColumn("n", F.size("u")).filter("n > 0")
+    # no bound by length: only the number of distinct bigrams tells whether a unit is too large, and long units can repeat few
+    unit_words = units.filter(holds(F.col("unit"))).withColumn("w", words(F.col("unit"))).withColumn("u", bigrams(F.col("w"))).withColumn("n", F.size("u")).filter("n > 0")
     dice = 2 * F.size(F.array_intersect("u", "t")) / (F.col("n") + F.col("tn"))
     found = (
         unit_words.join(F.broadcast(sizes), "n")

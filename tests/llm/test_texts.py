@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from lodecube.llm import shingles
 from lodecube.llm.components import connected_components
 from lodecube.llm.decontaminate import drop_contaminated, find_leaks, lcs_length, _masks
-from lodecube.llm.licenses import scan_licenses
+from lodecube.llm.licenses import TEMPLATES, scan_licenses
 from lodecube.llm.near_dedup import drop_near_duplicates, near_duplicates
 from lodecube.llm.packing import default_tokenizer, encoder, pack_documents, pack_pieces, packing_plan, sequences, token_pieces
 from lodecube.llm.toxicity import build_index, fit_toxicity, held_out, score_toxicity
@@ -267,6 +267,21 @@ def test_licence_lines_of_the_tables_are_found(spark):
     assert best["This work is licensed under the GNU General Public License, version 3."] == "GPL-3.0" and best["Licensed under CC BY-NC 4.0."] == "CC-BY-NC-4.0-short"
 
 
+def test_long_units_of_few_bigrams_against_all_pairs(spark):
+    mit = "Released under the MIT License"
+    docs = [(1, "All rights reserved. " * 200), (2, f"{'* ' * 700}{mit}{' *' * 700}"), (3, f"{mit}\n" * 300), (4, "no notice " * 600)]
+    # each text is one unit here, or lines that say the same as the whole
+    grams = lambda t: {tuple(w[i : i + 2]) for w in ["".join(c if c.isalnum() else " " for c in t.lower()).split()] for i in range(max(len(w) - 1, 1))}
+    want = {}
+    for i, t in docs:
+        for k, v in TEMPLATES.items():
+            d = max(2 * len(grams(u) & grams(v)) / (len(grams(u)) + len(grams(v))) for u in {t, *t.split("\n")} if grams(u) != {()})
+            if d >= 0.8:
+                want[i, k] = d
+    got = {(r.doc_id, r.license): r.dice for r in scan_licenses(spark.createDataFrame(docs, SCHEMA)).collect()}
+    assert want[1, "All-rights-reserved"] == pytest.approx(0.8) and {k[0] for k in want} == {1, 2, 3} and got == pytest.approx(want)
+
+
 def test_licences_within_lines_and_over_them(spark):
     fill = " ".join(f"w{i}" for i in range(150))
     docs = [
