@@ -124,7 +124,8 @@ def doc_items(share: str) -> Query:
     return lambda spark, d: mine_itemsets(doc_profile(spark, d), DOC10, share)
 
 
-def star_items(share: str, size: int = 3) -> Query:
+def star_items(share: str, size: int | None = 3) -> Query:
+    """Itemsets of the 15 attributes: those of at most ``size`` items, which SQL can check, or with None all."""
     return lambda spark, d: mine_itemsets(star15(spark, d), STAR15, share, max_size=size)
 
 
@@ -218,6 +219,12 @@ def queries() -> dict[str, Query]:
     }
     q |= {f"fi_docprofile_{share_name(s)}": doc_items(s) for s in DOC_SHARES}
     q |= {f"fi_star15_k3_{share_name(s)}": star_items(s) for s in STAR_SHARES}
+    # the 15 attributes without a bound on size: no SQL, as 32 767 grouping sets are too many
+    q |= {f"fi_star15_{share_name(s)}": star_items(s, None) for s in STAR_SHARES}
+    q |= {f"rules_star15_strict_{share_name(s)}": rules_of(star_items(s, None), strict=True) for s in ("6%", "4%")}
+    q |= {f"rule_counts_star15_{share_name(s)}": lambda spark, d, s=s: rules.rule_counts(star_items(s, None)(spark, d), "80%") for s in ("6%", "4%")}
+    q["rules_star15_no_hierarchy"] = lambda s, d: rules.drop_hierarchical(rules_of(star_items("4%", None))(s, d), HIERARCHIES)
+    q |= {f"dist_star15_P11_{share_name(s)}": lambda spark, d, s=s: distributed.mine_distributed(parted(spark, d, 11, STAR15), STAR15, s) for s in STAR_SHARES}
     q |= {f"fi_star10_{share_name(s)}": lambda spark, d, s=s: mine_itemsets(star10(spark, d), STAR10, s) for s in ("10%", "6%", "4%", "1%", "0.5%")}
     q |= {f"dist_final_P{p}": lambda spark, d, p=p: distributed.mine_distributed(parted(spark, d, p), STAR10, "4%") for p in (1, 2, 4, 6, 8, 10, 11, 16)}
     return q

@@ -6,6 +6,7 @@ import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
+from lodecube.catalog import mining as catalog
 from lodecube.catalog.mining import STAR10, parted, star10
 from lodecube.mining import baselines, distributed, measures, rules
 from lodecube.mining.buc_local import search
@@ -84,6 +85,21 @@ def test_parts_give_the_whole(spark, small):
             assert p.report["trie_nodes"] <= p.report["items_in_missing"]
 
 
+def test_fifteen_attributes_have_no_bound_on_size(spark, small, monkeypatch):
+    q = catalog.queries()
+    assert as_dict(q["dist_star15_P11_6pct"](spark, small)) == as_dict(q["fi_star15_6pct"](spark, small))
+    whole = as_dict(q["fi_star15_1pct"](spark, small))
+    assert max(k.count("|") for k in whole) >= 3
+    assert {k: v for k, v in whole.items() if k.count("|") < 3} == as_dict(q["fi_star15_k3_1pct"](spark, small))
+    few = [tuple(r) for r in catalog.star15(spark, small).select(*catalog.STAR15).limit(25).collect()]
+    schema = catalog.star15(spark, small).select(*catalog.STAR15).schema
+    monkeypatch.setattr(catalog, "star15", lambda spark, d: spark.createDataFrame(few, schema))
+    want = brute(few, catalog.STAR15, 3, 15)  # 12 % of 25 rows
+    assert as_dict(catalog.star_items("12%", None)(spark, small)) == want and max(k.count("|") for k in want) >= 3
+    deep = {r.antecedent for r in catalog.rules_of(catalog.star_items("12%", None), strict=True)(spark, small).collect()}
+    assert max(k.count("|") for k in deep) >= 2
+
+
 def test_phase_counters_of_the_fixture(spark):
     r = distributed.run_phases(parted(spark, "/root/testdata/sf0.01", 8), STAR10, "4%").report
     want = {"candidates": 563, "local_sets": 4126, "complete": 459, "frequent_inexact": 1, "reachable": 97, "unreachable": 6, "missing_pairs": 336, "final": 516}
