@@ -39,19 +39,25 @@ def dependencies(df: DataFrame, attrs: list[str]) -> list[tuple[str, str]]:
     return found
 
 
-def suggest_parameters(df: DataFrame, attrs: list[str], *, shares: tuple[str, ...] = ("20%", "10%", "5%", "2%"), sample_rows: int = 20_000, aim: tuple[int, int] = (50, 5_000)) -> DataFrame:
-    """Advice (attributes, support, predicted_itemsets, confidence, note), from a sample; results never depend on it.
+def suggest_parameters(df: DataFrame, attrs: list[str], *, shares: tuple[str, ...] = ("20%", "10%", "5%", "2%"), aim: tuple[int, int] = (50, 5_000)) -> DataFrame:
+    """Advice (attributes, support, predicted_itemsets, confidence, note), counted on all rows; results never depend on it.
 
     Attributes that are coarser levels of another, or have one value, say nothing new and are left out. A share is
-    advised if the sample's number of itemsets lies within ``aim``.
+    advised if the number of itemsets, of any size, lies within ``aim``. The lowest share is mined, the others are
+    counted from its itemsets.
     """
+    df = df.select(*attrs)
     n = df.count()
-    sample = df.select(*attrs).sample(min(1.0, sample_rows / max(n, 1)), seed=7)
-    coarse = {b for _, b in dependencies(sample, attrs)}
-    kept = [a for a in attrs if a not in coarse and sample.select(a).distinct().limit(2).count() > 1]
+    coarse = {b for _, b in dependencies(df, attrs)}
+    kept = [a for a in attrs if a not in coarse and df.select(a).distinct().limit(2).count() > 1]
+    least = {s: threshold(s, n) for s in shares}
+    if kept and n:
+        found = mine_itemsets(df, kept, min(shares, key=least.get))
+        counts = found.agg(*[F.count_if(F.col("support") >= g) for g in least.values()]).first()
+    else:
+        counts = [0] * len(shares)
     rows = []
-    for share in shares:
-        k = mine_itemsets(sample, kept, share, max_size=4).count()
+    for share, k in zip(shares, counts, strict=True):
         note = "too few" if k < aim[0] else "too many" if k > aim[1] else "advised"
         rows.append((", ".join(kept), share, k, "80%", note))
     return df.sparkSession.createDataFrame(rows, "attributes string, support string, predicted_itemsets bigint, confidence string, note string")

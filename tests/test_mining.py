@@ -8,7 +8,7 @@ from hypothesis import strategies as st
 
 from lodecube.catalog import mining as catalog
 from lodecube.catalog.mining import STAR10, parted, star10
-from lodecube.mining import baselines, distributed, measures, rules
+from lodecube.mining import baselines, distributed, measures, rules, star
 from lodecube.mining.buc_local import search
 from lodecube.mining.miner import mine_itemsets
 from lodecube.mining.spec import local_threshold, threshold
@@ -149,6 +149,16 @@ def test_ordering_measure(spark):
     assert min(cells.values()) > 0 and cells["skew"] != cells["cardinality"]  # the counter tells orders apart
 
 
+def test_advice_counts_all_rows_and_sizes(spark):
+    # each b goes with a but for one row, which a sample can miss
+    odd = [f"CASE WHEN id = {7919 * k + 1} THEN 7 ELSE id % 50 % 2 END AS b{k}" for k in range(1, 7)]
+    df, attrs = spark.range(60_000).selectExpr("id % 50 AS a", *odd), ["a", *(f"b{k}" for k in range(1, 7))]
+    got = star.suggest_parameters(df, attrs, shares=("20%", "2%")).collect()
+    assert [r.attributes for r in got] == [", ".join(attrs)] * 2
+    assert [r.predicted_itemsets for r in got] == [2 * (2**6 - 1), 2 * (2**6 - 1) + 50 * 2**6 - 6 * 2**5]  # an odd row takes its a and b below 1 200 rows
+    assert star.suggest_parameters(df.limit(0), attrs).count() == 4
+
+
 def test_scaling_measures():
     assert measures.speedup({1: 10.0, 2: 5.0}) == {1: 1.0, 2: 2.0}
     assert measures.ratio_to_ideal({1: 10.0, 4: 5.0}) == {1: 1.0, 4: 2.0}
