@@ -2,13 +2,14 @@
 
 import random
 import zlib
+from collections import Counter
 
 import numpy as np
 import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from lodecube.llm import shingles
+from lodecube.llm import shingles, toxicity
 from lodecube.llm.components import connected_components
 from lodecube.llm.decontaminate import drop_contaminated, find_leaks, lcs_length, _masks
 from lodecube.llm.licenses import TEMPLATES, scan_licenses
@@ -17,6 +18,7 @@ from lodecube.llm.packing import default_tokenizer, encoder, pack_documents, pac
 from lodecube.llm.toxicity import build_index, fit_toxicity, held_out, score_toxicity
 
 SCHEMA = "doc_id long, text string"
+LOWER = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
 ODD = [(1, None), (2, ""), (3, " \n\t"), (4, "one"), (5, "One"), (6, "two words"), (7, "two  WORDS"), (7, "two  WORDS"), (None, "two words"), (8, "w " * 60000)]
 
 
@@ -109,25 +111,62 @@ def test_components_of_a_path(spark):
     assert got == {**dict.fromkeys(range(31), 0), 50: 50, 51: 50, 60: 60}
 
 
-def test_block_max_search_is_exact():
+def test_block_max_search_is_exact(monkeypatch):
     rng = np.random.default_rng(2)
-    idf = rng.random(40) + 0.5
-    vectors = {}
-    for _ in range(300):
-        t = np.sort(rng.choice(40, rng.integers(1, 6), replace=False)).astype("<u2")
-        vectors[t.tobytes(), rng.integers(1, 4, len(t)).astype("<u2").tobytes()] = [1, 0]
-    index = build_index(vectors, idf)
-    dense = np.zeros((len(index._vectors), 40))
-    for e, (t, w) in enumerate(index._vectors):
-        dense[e, t] = w
-    for key in list(vectors)[:40]:
-        t, w = index.weigh(*key)
-        full = dense[:, t] @ w
-        kth = np.sort(full)[-25]
-        entries, cosines = index.nearest(t, w, 25)
-        assert set(entries.tolist()) >= set(np.flatnonzero((full > kth + 1e-9) & (full > 0)).tolist())
-        best = np.sort(full[full > 0])[::-1][:25]
-        assert np.allclose(best, cosines[: len(best)])
+    weight = rng.random(40) ** 4 + 1e-4  # as uneven as learnt weights
+    vectors = [(np.sort(rng.choice(40, rng.integers(1, 6), replace=False)), rng.integers(1, 4, 5)) for _ in range(900)]
+    vectors = [(t, n[: len(t)]) for t, n in vectors] + [(np.empty(0, np.int64), np.empty(0, np.int64))]
+    for size in (4, 64):
+        monkeypatch.setattr(toxicity, "BLOCK_ENTRIES", size)
+        index = build_index(vectors, np.zeros(len(vectors)), np.arange(len(vectors)), weight)
+        entry, share = index.postings >> 32, index.postings.view("<f4")[::2].astype(float)
+        dense = np.zeros((len(index.size), 40))
+        dense[entry, np.repeat(np.arange(40), np.diff(index.run_at[index.term_at]))] = share
+        assert index.size.sum() == 900 and np.allclose((dense**2).sum(axis=1), 1)
+        for t, n in vectors[:80]:
+            w = toxicity.unit(t, n, weight)
+            full = dense[:, t] @ w
+            kth = np.sort(full)[-25]
+            entries, cosines = index.nearest(t, w, 25)
+            assert set(entries.tolist()) == set(np.flatnonzero((full > kth - 1e-9) & (full > 0)).tolist()) and np.allclose(full[entries], cosines)
+
+
+def test_toxicity_scores_against_all_pairs(spark):
+    """Every document against every example, by plain dictionaries."""
+    d = "/root/testdata/sf0.01"
+    docs, labels = spark.read.parquet(f"{d}/documents.parquet").select("doc_id", "text"), spark.read.parquet(f"{d}/labels.parquet")
+    model = fit_toxicity(docs, labels)
+    text = {r.doc_id: r.text or "" for r in docs.collect()}
+    learnt = {r.doc_id: r.toxic for r in labels.collect() if zlib.crc32(str(r.doc_id).encode()) % 4 != 2 and r.doc_id in text}
+    counts = {i: Counter("".join(c if ord(c) >= 128 or c.isalnum() else " " for c in t).translate(LOWER).split()) for i, t in text.items()}
+    n, p = Counter(w for i in learnt for w in counts[i]), Counter(w for i, y in learnt.items() if y for w in counts[i])
+    rows, toxic = len(learnt), sum(learnt.values())
+    assert len(n) == len(model.vocabulary) and rows == model.index.size.sum() > 200
+
+    def weight(w):
+        a, b, c, e = p[w], n[w] - p[w], toxic - p[w], rows - toxic - n[w] + p[w]
+        return (np.log((1 + rows) / (1 + n[w])) + 1) * max((a * e - b * c) ** 2 / ((a + b) * (c + e) * (a + c) * (b + e)), 1e-3 / rows)
+
+    weights = {w: weight(w) for w in n}
+
+    def vector(i):
+        v = {w: (1 + np.log(k)) * weights[w] for w, k in counts[i].items() if w in n}
+        size = np.sqrt(sum(x * x for x in v.values()))
+        return {w: x / size for w, x in v.items()}
+
+    units = {i: vector(i) for i in counts}
+    kinds: dict = {}
+    for i in learnt:
+        kinds.setdefault(frozenset(counts[i].items()), []).append(i)
+    got = {r.doc_id: r.toxicity_score for r in score_toxicity(docs, model).collect()}
+    assert len(got) == len(text) == 1000
+    for i, v in units.items():
+        near = sorted(((sum(x * units[g[0]].get(w, 0) for w, x in v.items()), g) for g in kinds.values()), key=lambda x: -x[0])
+        near = [(c, g) for c, g in near if c > 0 and c >= near[min(25, len(near)) - 1][0] - 1e-9]
+        close = [1 / (1.05 - min(c, 1)) for c, _ in near]
+        up, down = sum(c * sum(learnt[j] for j in g) for c, (_, g) in zip(close, near)), sum(c * len(g) for c, (_, g) in zip(close, near))
+        raw = (up + model.prior) / (down + 1) if sum(close) >= 1 else model.prior
+        assert got[i] == pytest.approx(float(np.interp(raw, *model.knots)), abs=2e-4)
 
 
 def test_toxicity_on_held_out_rows(spark):
@@ -135,9 +174,9 @@ def test_toxicity_on_held_out_rows(spark):
     docs, labels = spark.read.parquet(f"{d}/documents.parquet"), spark.read.parquet(f"{d}/labels.parquet")
     got = score_toxicity(docs, fit_toxicity(docs, labels)).join(labels.select("doc_id", "toxic"), "doc_id").filter(held_out(F.col("doc_id"))).select("toxic", "toxicity_score", "toxicity_predicted").toPandas()
     y = got["toxic"] == 1
-    assert ((got["toxicity_predicted"] == 1) & y).sum() / y.sum() > 0.8
-    assert (got["toxicity_predicted"][~y] == 1).mean() < 0.03
-    assert ((got["toxicity_score"] - y) ** 2).mean() < 0.04  # calibrated: the base rate alone gives 0.1
+    assert ((got["toxicity_predicted"] == 1) & y).sum() / y.sum() > 0.9
+    assert (got["toxicity_predicted"][~y] == 1).mean() < 0.02
+    assert ((got["toxicity_score"] - y) ** 2).mean() < 0.02  # calibrated: the base rate alone gives 0.1
 
 
 def test_toxicity_of_odd_rows(spark, odd):
