@@ -18,7 +18,7 @@ from ..plans.workspace import materialize
 
 def _extend(state: DataFrame) -> DataFrame:
     return state.select("part_id", "prefix", "suffix", "w", F.posexplode("suffix").alias("at", "item")).select(
-        "part_id", F.concat("prefix", F.array("item")).alias("prefix"), F.slice("suffix", F.col("at") + 2, 64).alias("suffix"), "w"
+        "part_id", F.concat("prefix", F.array("item")).alias("prefix"), F.slice("suffix", F.col("at") + 2, F.size("suffix")).alias("suffix"), "w"
     )
 
 

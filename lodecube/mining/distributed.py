@@ -14,10 +14,11 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.workspace import materialize
+from ..plans.workspace import materialize, spread
+from . import buc_local
 from .buc_frame import mine_frame
-from .buc_local import mine_by_first_item, mine_parts
-from .encode import decode_itemsets, encode_items, number_items
+from .buc_local import mine_by_first_item, mine_packed, mine_parts
+from .encode import decode_itemsets, encode_items, number_items, pack_widths, unpack
 from .items import item_counts, order_attributes, order_statistics
 from .spec import MiningSpec, local_threshold, threshold
 
@@ -44,7 +45,11 @@ def split_round_robin(df: DataFrame, parts: int, order_by: list[str] | None = No
 
 def part_table(df: DataFrame, min_support: str | int | Fraction, parts: list[int] | None = None) -> DataFrame:
     """parts(part_id, n, local_min) of ``df(part_id, ...)``; a part without rows has local_min 1."""
-    sizes = {r["part_id"]: r["count"] for r in df.groupBy("part_id").count().collect()}  # one row for each part
+    return _thresholds(df.groupBy("part_id").agg(F.count("*").alias("n")), min_support, parts)
+
+
+def _thresholds(counted: DataFrame, min_support: str | int | Fraction, parts: list[int] | None) -> DataFrame:
+    df, sizes = counted, {r["part_id"]: r["n"] for r in counted.collect()}  # one row for each part
     for p in parts or []:
         sizes.setdefault(p, 0)
     total = sum(sizes.values())
@@ -65,31 +70,56 @@ class PartedTable:
     dictionary: DataFrame
     dictionary_rows: int
     rows: DataFrame
+    widths: list[int] | None = None  # of packed rows
     report: dict = field(default_factory=dict)
 
+    def item_rows(self) -> DataFrame:
+        return unpack(self.rows, self.widths) if self.widths else self.rows
+
 
 def prepare_parts(df: DataFrame, spec: MiningSpec, parts: list[int] | None = None) -> PartedTable:
-    """Count items in each part; items that are frequent in some part make the dictionary."""
-    table = part_table(df, spec.min_support, parts)
+    """Count items in each part; items that are frequent in some part make the dictionary.
+
+    The attributes are written once, so whatever joins brought them are run once; the scan of items also counts the parts.
+    """
+    df = materialize(spread(df.select("part_id", *spec.attrs)), "attributes")
+    counts = materialize(item_counts(df, spec, "part_id"), "items")
+    table = _thresholds(counts.filter("attr = -1").select("part_id", F.col("support").alias("n")), spec.min_support, parts)
     sizes = table.collect()
     n_rows = sum(r["n"] for r in sizes)
-    counts = materialize(item_counts(df, spec, "part_id"), "items")
     some = counts.filter("attr >= 0").join(F.broadcast(table), "part_id").filter("support >= local_min").select("attr", "value").distinct()
     totals = counts.groupBy("attr", "value").agg(F.sum("support").alias("support"))
     order = order_attributes(spec, order_statistics(totals).collect(), totals.filter("attr >= 0").groupBy("attr").agg(F.sum("support").alias("support")).collect() if spec.order == "auto" else None)
     dictionary = materialize(number_items(some, order), "dictionary")
     n = dictionary.count()
-    rows = materialize(encode_items(df, spec, order, dictionary, n, "part_id"), "rows")
-    return PartedTable(spec, table, {r["part_id"]: r["local_min"] for r in sizes}, threshold(spec.min_support, n_rows), n_rows, dictionary, n, rows)
+    widths = pack_widths(dictionary, order)
+    rows = materialize(encode_items(df, spec, order, dictionary, n, "part_id", widths), "rows")
+    return PartedTable(spec, table, {r["part_id"]: r["local_min"] for r in sizes}, threshold(spec.min_support, n_rows), n_rows, dictionary, n, rows, widths)
+
+
+def fitting_engine(t: PartedTable, task_rows: int | None = None) -> str:
+    """``local`` while the largest part's distinct rows are few, ``by_first_item`` while its groups fit a task, else ``frame``."""
+    task_rows = task_rows or buc_local.TASK_ROWS
+    most = t.rows.groupBy("part_id").count().agg(F.max("count")).first()[0] or 0
+    if 8 * most <= task_rows:
+        return "local"
+    if most > task_rows:  # a whole part doesn't fit; its groups may
+        most = t.item_rows().select("part_id", F.explode("items").alias("first")).groupBy("part_id", "first").count().agg(F.max("count")).first()[0] or 0
+    return "by_first_item" if most <= task_rows else "frame"
 
 
-def mine_local(t: PartedTable, engine: str = "local") -> DataFrame:
+def mine_local(t: PartedTable, engine: str = "auto") -> DataFrame:
     """local_counts (part_id, prefix, support): each part's own frequent itemsets."""
+    if engine not in ("auto", "frame", "local", "by_first_item"):
+        raise ValueError(f"no such engine: {engine}")
     columns, deepest = len(t.spec.attrs), t.spec.deepest
+    engine = fitting_engine(t) if engine == "auto" else engine
+    if engine == "by_first_item" and t.widths:
+        return mine_packed(t.rows, t.minima, t.widths, deepest)
     if engine == "frame":
-        return mine_frame(t.rows, t.parts.select("part_id", "local_min"), deepest)
+        return mine_frame(t.item_rows(), t.parts.select("part_id", "local_min"), deepest)
     run = mine_by_first_item if engine == "by_first_item" else mine_parts
-    return run(t.rows, t.minima, columns, deepest)
+    return run(t.item_rows(), t.minima, columns, deepest)
 
 
 def consolidate(local: DataFrame, parts: DataFrame) -> DataFrame:
@@ -154,7 +184,7 @@ def recount(rows: DataFrame, missing: DataFrame, deepest: int, *, bundle: bool =
         here = nodes.filter(F.size("prefix") == level)
         step = (
             state.select("part_id", "prefix", "suffix", "w", F.posexplode("suffix").alias("at", "item"))
-            .select("part_id", F.concat("prefix", F.array("item")).alias("prefix"), F.slice("suffix", F.col("at") + 2, 64).alias("suffix"), "w")
+            .select("part_id", F.concat("prefix", F.array("item")).alias("prefix"), F.slice("suffix", F.col("at") + 2, F.size("suffix")).alias("suffix"), "w")
             .join(here, ["part_id", "prefix"], "left_semi")
             .groupBy("part_id", "prefix", "suffix")
             .agg(F.sum("w").alias("w"))
@@ -181,7 +211,7 @@ class Phases:
     report: dict
 
 
-def run_phases(df: DataFrame, attrs: list[str], min_support: str | int, *, max_size: int | None = None, engine: str = "local", bundle: bool = True, restrict: bool = True, prune: bool = True, parts: list[int] | None = None, order: str = "cardinality") -> Phases:
+def run_phases(df: DataFrame, attrs: list[str], min_support: str | int, *, max_size: int | None = None, engine: str = "auto", bundle: bool = True, restrict: bool = True, prune: bool = True, parts: list[int] | None = None, order: str = "cardinality") -> Phases:
     """``df(part_id, attributes)`` through all phases; the report has machine-independent counts of their effort."""
     spec = MiningSpec(tuple(attrs), min_support, max_size, order)
     t = prepare_parts(df, spec, parts)
@@ -190,7 +220,7 @@ def run_phases(df: DataFrame, attrs: list[str], min_support: str | int, *, max_s
     missing = materialize(missing_pairs(candidates, t.parts, local), "missing")
     report = {"local_sets": local.count(), "candidates": candidates.count(), "missing_pairs": missing.count()}
     report |= {r["outcome"]: r["count"] for r in candidates.groupBy("outcome").count().collect()}
-    recounts = materialize(recount(t.rows, missing, spec.deepest, bundle=bundle, restrict=restrict, report=report), "recounts")
+    recounts = materialize(recount(t.item_rows(), missing, spec.deepest, bundle=bundle, restrict=restrict, report=report), "recounts")
     known = local.join(candidates.filter("outcome != 'unreachable'").select("prefix"), "prefix", "left_semi").select("prefix", "support")
     final = known.unionByName(recounts.select("prefix", "support")).groupBy("prefix").agg(F.sum("support").alias("support")).filter(F.col("support") >= t.minimum)
     final = materialize(final, "final")

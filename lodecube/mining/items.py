@@ -4,7 +4,6 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from .spec import MiningSpec
 
@@ -35,8 +34,8 @@ def item_counts(df: DataFrame, spec: MiningSpec, part_col: str | None = None) ->
 
 def order_statistics(counts: DataFrame) -> DataFrame:
     """Per attribute: distinct values and the sum of squared shares (1: one value has all rows)."""
-    total = F.sum("support").over(Window.partitionBy("attr"))
-    return counts.filter("attr >= 0").withColumn("share", F.col("support") / total).groupBy("attr").agg(F.count("*").alias("distinct_values"), F.sum(F.col("share") * F.col("share")).alias("skew"))
+    n = F.col("support").cast("double")
+    return counts.filter("attr >= 0").groupBy("attr").agg(F.count("*").alias("distinct_values"), (F.sum(n * n) / (F.sum(n) * F.sum(n))).alias("skew"))
 
 
 def order_attributes(spec: MiningSpec, statistics: list, frequent: list | None = None) -> list[int]:

@@ -7,6 +7,7 @@ from fractions import Fraction
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+MOST_SPLIT = 30  # items whose 2**30 splits an array can still hold
 
 
 def split_items(itemset: Column) -> Column:
@@ -18,23 +19,26 @@ def generate_rules(itemsets: DataFrame, min_confidence: str, *, consequent: str
 
     Each itemset of two items or more is split in all ways (``any``) or with one item on the right (``single``). A rule's
     confidence is its support over the antecedent's, compared exactly with ``min_confidence`` (above it if ``strict``).
-    Every antecedent is among the itemsets, as all subsets of a frequent itemset are frequent.
+    Every antecedent is among the itemsets, as all subsets of a frequent itemset are frequent. Splitting in all ways is
+    refused for itemsets of more than ``MOST_SPLIT`` items.
     """
     share = Fraction(min_confidence[:-1]) / 100 if min_confidence.endswith("%") else Fraction(min_confidence)
     items = F.col("items")
-    full = F.call_function("shiftleft", F.lit(1), F.size(items)) - 1
     if consequent == "single":
-        masks = F.transform(F.sequence(F.lit(0), F.size(items) - 1), lambda i: full - F.call_function("shiftleft", F.lit(1), i))
+        cases = F.sequence(F.lit(0), F.size(items) - 1)  # the place of the item on the right
+        left_side = lambda i: F.col("case") != i
     elif consequent == "any":
-        masks = F.sequence(F.lit(1), full - 1)
+        full = F.call_function("shiftleft", F.lit(1).cast("long"), F.size(items)) - 1  # a bit for each item on the left
+        cases = F.when(F.size(items) <= MOST_SPLIT, F.sequence(F.lit(1).cast("long"), full - 1)).otherwise(F.raise_error(F.lit(f"itemsets of more than {MOST_SPLIT} items have too many splits; take consequent='single'")))
+        left_side = lambda i: F.call_function("getbit", F.col("case"), i) == 1
     else:
         raise ValueError(f"consequent is any or single, not {consequent}")
-    side = lambda bit: F.array_join(F.filter(items, lambda x, i: F.call_function("getbit", F.col("mask"), i) == bit), "|")
+    side = lambda left: F.array_join(F.filter(items, lambda x, i: left_side(i) == left), "|")
     split = (
         itemsets.filter("size >= 2")
         .withColumn("items", split_items(F.col("itemset")))
-        .withColumn("mask", F.explode(masks))
-        .select(side(1).alias("antecedent"), side(0).alias("consequent"), "support")
+        .withColumn("case", F.explode(cases))
+        .select(side(True).alias("antecedent"), side(False).alias("consequent"), "support")
     )
     ante = itemsets.select(F.col("itemset").alias("antecedent"), F.col("support").alias("antecedent_support"))
     left, right = F.col("support") * F.lit(share.denominator), F.col("antecedent_support") * F.lit(share.numerator)

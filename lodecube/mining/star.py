@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -10,7 +11,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..olap.model import StarModel
-from .buc_local import search
+from .buc_local import TASK_ROWS, search
 from .miner import mine_itemsets
 from .spec import threshold
 
@@ -94,28 +95,32 @@ def series(df: DataFrame, ts: str, unit: str, value: str) -> DataFrame:
 def register_table_function(spark: SparkSession, name: str = "mine_itemsets") -> None:
     """SQL: ``SELECT * FROM mine_itemsets(TABLE(t) WITH SINGLE PARTITION, 'a,b', '6%', 3)``; with PARTITION BY, by part.
 
-    The table function searches each of its partitions by itself, inside one task.
+    The table function searches each of its partitions by itself, inside one task, and refuses one of more than
+    ``TASK_ROWS`` distinct rows.
     """
     from pyspark.sql.functions import udtf
 
     class Miner:
         def __init__(self):
-            self.rows, self.args = [], None
+            self.rows, self.args = Counter(), None
 
         def eval(self, row, attrs: str, min_support: str, max_size: int):
             self.args = ([a.strip() for a in attrs.split(",")], min_support, max_size)
-            self.rows.append(tuple(row[a] for a in self.args[0]))
+            self.rows[tuple(row[a] for a in self.args[0])] += 1  # equal rows are one
+            if len(self.rows) > TASK_ROWS:
+                raise MemoryError(f"more than {TASK_ROWS} distinct rows in one partition; use mine_itemsets of this package or PARTITION BY")
 
         def terminate(self) -> Iterator[tuple]:
             if not self.rows:
                 return
             attrs, share, most = self.args
-            g = threshold(int(share) if share.isdigit() else share, len(self.rows))
+            weight = np.array(list(self.rows.values()), np.int64)
+            g = threshold(int(share) if share.isdigit() else share, int(weight.sum()))
             values = [sorted({str(r[i]) for r in self.rows if r[i] is not None}) for i in range(len(attrs))]
             codes = [{v: k + 1 for k, v in enumerate(vs)} for vs in values]
             dense = np.array([[codes[i].get(str(r[i]), 0) if r[i] is not None else 0 for i in range(len(attrs))] for r in self.rows], np.int32)
             escape = lambda v: v.replace("\\", "\\\\").replace("|", "\\|").replace("=", "\\=")
-            for found, support in search(dense, np.ones(len(dense), np.int64), g, most):
+            for found, support in search(dense, weight, g, most):
                 yield "|".join(f"{attrs[a]}={escape(values[a][c - 1])}" for a, c in found), len(found), support
 
     schema = T.StructType().add("itemset", "string").add("size", T.IntegerType()).add("support", T.LongType())

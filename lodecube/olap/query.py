@@ -108,4 +108,5 @@ def decode(df: DataFrame, dictionary: DataFrame, attr: str) -> DataFrame:
 
 
 def explain_query(model: StarModel, q: CubeQuery) -> str:
-    return run(model, q)._jdf.queryExecution().explainString(run(model, q).sparkSession._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted"))
+    df = run(model, q)
+    return df._jdf.queryExecution().explainString(df.sparkSession._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted"))

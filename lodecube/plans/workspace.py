@@ -15,9 +15,11 @@ _own: list[str] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder in ``spark.checkpoint.dir``, as a full URI; a temporary one only where that is unset (tests)."""
+    """The folder in ``spark.checkpoint.dir``, as a full URI. Where that is unset, a temporary one on a local master only."""
     configured = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not configured:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         if not _own:
             _own.append("file://" + tempfile.mkdtemp(prefix="lodecube-"))
         return _own[0]
@@ -51,6 +53,12 @@ def materialize(df: DataFrame, name: str, batch_rows: int | None = None) -> Data
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """``df`` dealt over all cores where its input has fewer splits than these; large inputs stay as they are."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores) if df._jdf.queryExecution().toRdd().getNumPartitions() < cores else df
+
+
 @atexit.register
 def _clean() -> None:
     for spark, path in _made:

@@ -94,9 +94,9 @@ def running_counts(events: DataFrame) -> DataFrame:
 
 
 def feed_delta(events: DataFrame, table, key: str = "event_id") -> None:
-    """Append every trigger's rows to a delta table."""
+    """Append every trigger's rows to a delta table; a batch that is tried again is recognised by its epoch."""
     state = new_path(events.sparkSession, "feed-state")
-    take: Callable = lambda batch, _: table.append(batch)
+    take: Callable = lambda batch, epoch: table.append(batch, stream=state, epoch=epoch)
     events.writeStream.foreachBatch(take).option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
 
 

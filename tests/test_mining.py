@@ -167,3 +167,33 @@ def test_scaling_measures():
 def test_frame_engine_has_no_python(spark, small):
     plan = mine_itemsets(star10(spark, small), STAR10, "10%", engine="frame")._jdf.queryExecution().toString()
     assert "Python" not in plan and "Arrow" not in plan
+
+
+def test_more_attributes_than_a_word_has_bits(spark):
+    names = [f"a{i:02d}" for i in range(70)]
+    df = spark.range(3).selectExpr("cast(id % 2 as int) AS part_id", *[f"'v' AS {n}" for n in names])
+    for engine in ("frame", "by_first_item"):
+        got = as_dict(mine_itemsets(df, names, "100%", max_size=2, engine=engine))
+        assert len(got) == 70 + 70 * 69 // 2 and set(got.values()) == {3}, engine
+    assert "a00=v|a69=v" in got
+    # a part with fewer such rows than its threshold: recounts walk long suffixes too
+    skewed = spark.range(6).selectExpr("cast(id % 2 as int) AS part_id", *[f"CASE WHEN id % 2 = 0 OR id = 1 THEN 'v' END AS {n}" for n in names])
+    assert as_dict(distributed.mine_distributed(skewed, names, "60%", max_size=2)) == {k: 4 for k in got}
+
+
+def test_parts_too_large_for_a_task_are_still_exact(spark, small, monkeypatch):
+    from lodecube.mining import buc_local
+
+    t = distributed.prepare_parts(parted(spark, small, 2), catalog.MiningSpec(tuple(STAR10), "6%"))
+    largest = t.rows.groupBy("part_id").count().agg({"count": "max"}).first()[0]
+    assert distributed.fitting_engine(t) == "local" and distributed.fitting_engine(t, largest) == "by_first_item" and distributed.fitting_engine(t, largest - 1) == "by_first_item" and distributed.fitting_engine(t, 50) == "frame"
+    whole = as_dict(mine_itemsets(star10(spark, small), STAR10, "6%"))
+    monkeypatch.setattr(buc_local, "TASK_ROWS", 50)
+    assert as_dict(distributed.mine_distributed(parted(spark, small, 2), STAR10, "6%")) == whole
+
+
+def test_rules_of_many_items(spark):
+    wide = spark.createDataFrame([("|".join(f"i{k}=1" for k in range(40)), 40, 5)] + [("|".join(f"i{k}=1" for k in range(40) if k != out), 39, 5) for out in range(40)], "itemset string, size int, support long")
+    assert rules.generate_rules(wide.filter("size = 40").union(wide.filter("size = 39")), "80%", consequent="single").filter("size(split(antecedent, '[|]')) = 39").count() == 40
+    with pytest.raises(Exception, match="too many splits"):
+        rules.generate_rules(wide, "80%").count()

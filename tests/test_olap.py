@@ -91,3 +91,24 @@ def test_late_rows_are_dropped(spark, small):
 
     n = entry.queries()["stream_late_rows"](spark, small).first().counted
     assert 0 < n < spark.read.parquet(f"{small}/events.parquet").count()
+
+
+def test_a_writer_that_fails_leaves_nothing_behind(spark, monkeypatch):
+    schema = "k long, v string"
+    t = DeltaTable.create(spark.createDataFrame([(1, "old"), (2, "old")], schema), "k")
+    with monkeypatch.context() as m:
+        m.setattr(t, "_point", lambda s: (_ for _ in ()).throw(OSError("lost")))
+        with pytest.raises(OSError):
+            t.upsert(spark.createDataFrame([(1, "HALF")], schema))
+    t.upsert(spark.createDataFrame([(2, "good")], schema))
+    assert sorted(map(tuple, t.read().collect())) == [(1, "old"), (2, "good")]
+    for epoch, value in ((0, "a"), (1, "b"), (0, "a"), (1, "again")):  # batches that come twice
+        t.upsert(spark.createDataFrame([(3, value)], schema), stream="s", epoch=epoch)
+    t.compact()
+    t.upsert(spark.createDataFrame([(3, "late")], schema), stream="s", epoch=1)
+    assert dict(map(tuple, t.read().collect()))[3] == "b"
+    twice = spark.createDataFrame([(4, "x"), (4, "y")], schema)
+    t.upsert(twice)
+    one = t.read().filter("k = 4").collect()
+    t.upsert(twice.orderBy("v"))
+    assert t.read().filter("k = 4").collect() == one and len(one) == 1
