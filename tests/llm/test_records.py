@@ -144,6 +144,35 @@ def test_exact_search_equals_brute_force(spark):
     assert hits >= 0.9 * sum(map(len, want.values()))
 
 
+def test_repeated_ids_take_one_place(spark):
+    rows = [(1, [1.0, 0.1 * i]) for i in range(40)] + [(20, [1.0, 1.0])] + [(i, [0.5, 0.01 * i]) for i in range(2, 15)] + [(20, [0.9, 0.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    best = {}
+    for q in (r[1] for r in rows if r[0] == 20):
+        for i, v in rows:
+            if i != 20:
+                best[i] = max(best.get(i, -9), q[0] * v[0] + q[1] * v[1])
+    want = sorted(best.items(), key=lambda x: (-x[1], x[0]))[:10]
+    for shard_rows in (10**6, 8):
+        got = ann.nearest(df, k=10, relax=1.0, shard_rows=shard_rows).orderBy("rank").collect()
+        assert [(r.vec_id, pytest.approx(r.score)) for r in got] == want and len(got) == 10
+
+
+def test_shards_far_away_are_not_searched(spark):
+    rng = np.random.default_rng(8)
+    centres = rng.standard_normal((12, 16)) * 4
+    x = np.concatenate([c + rng.standard_normal((150, 16)) * 0.2 for c in centres])
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    ids = rng.permutation(len(x))
+    df = spark.createDataFrame([(int(i), r.tolist()) for i, r in zip(ids, x)], "vec_id long, embedding array<double>")
+    want, effort = brute_nearest(ids, x, 20, 20), {}
+    got = {}
+    for r in ann.nearest(df, relax=1.0, shard_rows=100, report=effort).orderBy("query_id", "rank").collect():
+        got.setdefault(r.query_id, []).append(r.vec_id)
+    assert got == {q: [i for i, _ in v] for q, v in want.items()}
+    assert effort["pairs"] == 90 * 1800 and effort["looked"] < 0.4 * effort["pairs"]
+
+
 def test_vectors_that_take_no_part(spark):
     rows = [(0, [1.0, 2.0]), (1, [2.0, 1.0]), (2, None), (3, [0.0, 0.0]), (4, [1.0, None]), (5, [float("nan"), 1.0]), (6, [float("inf"), 1.0]), (7, [1.0]), (None, [1.0, 1.0]), (20, []), (1, [2.0, 1.0])]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
