@@ -147,22 +147,31 @@ m AS (SELECT doc_id, license, unit, 2 * len(list_intersect(u.g, t.g)) / (len(u.g
 SELECT doc_id, license, max(dice) AS dice, trim(arg_max(unit, (dice, -length(unit), unit))) AS unit, count(*) AS n_units FROM m WHERE dice >= 0.8 GROUP BY doc_id, license"""
 
 
-OP10_SQL = """
+def url_sql(depth: int = 4) -> str:
+    """Rules, then the tree by levels; for paths of at most ``depth`` segments."""
+    levels = ""
+    for d in range(depth):
+        levels += f"""
+kid{d} AS (SELECT host, node, seg[{d + 1}] AS s, sum(lab) AS l, sum(bad) AS b, any_value(p) AS p FROM t{d} WHERE len(seg) > {d} GROUP BY ALL),
+pair{d} AS (SELECT *, sum(l) OVER w - l AS ol, sum(b) OVER w - b AS ob, count(*) OVER w AS many FROM kid{d} WINDOW w AS (PARTITION BY host, node)),
+told{d} AS (SELECT *, CASE WHEN many = 1 OR (l > 0 AND ol > 0 AND abs(b / greatest(l, 1) - ob / greatest(ol, 1)) >
+  1.96 * sqrt(greatest((b + ob) * (l + ol - b - ob) / greatest(l + ol, 1) ** 2, 0.01) * (1 / greatest(l, 1) + 1 / greatest(ol, 1)))) THEN s ELSE '*' END AS name FROM pair{d}),
+at{d} AS (SELECT host, node, s, name, (sum(b) OVER w + 4 * p) / (sum(l) OVER w + 4) AS q FROM told{d} WINDOW w AS (PARTITION BY host, node, name)),
+t{d + 1} AS (SELECT t.host, seg, lab, bad, t.node || '/' || name AS node, q AS p FROM t{d} t JOIN at{d} a ON a.host = t.host AND a.node = t.node AND a.s = seg[{d + 1}] WHERE len(seg) > {d}
+  UNION ALL SELECT host, seg, lab, bad, node, p FROM t{d} WHERE len(seg) <= {d}),"""
+    return f"""
 WITH u AS (SELECT page_id, translate(regexp_extract(coalesce(url, ''), '(?s)^.*?://([^/?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host,
   regexp_extract(coalesce(url, ''), '(?s)^.*?://[^/?#]*([^?#]*)', 1) AS path FROM pages),
 rules(said, h, p) AS (VALUES ('allow', 'org', '/'), ('block', 'example.org', '/es/'), ('block', 'example.org', '/en/1'), ('allow', 'com', '/fr/'), ('block', 'com', '/de/')),
 hit AS (SELECT u.*, h || p AS rule, said, row_number() OVER (PARTITION BY page_id, host, path ORDER BY length(h || p) DESC NULLS LAST, h || p DESC) AS k
   FROM u LEFT JOIN rules ON (host = h OR ends_with(host, '.' || h)) AND starts_with(path, p)),
 r AS (SELECT page_id, host, path, rule, said, CASE said WHEN 'block' THEN 1 WHEN 'allow' THEN 0 END AS label,
-  regexp_replace(regexp_replace(regexp_replace(path, '/+$', ''), '/[0-9a-fA-F]{12,}($|[/.])', '/*\\1', 'g'), '/[^/.]*[0-9][^/.]*', '/*', 'g') AS template FROM hit WHERE k = 1),
-c AS (SELECT host, template, regexp_extract(template, '(?s)^(.*)/[^/]*$', 1) AS parent, count(*) AS n, count(label) AS labelled, coalesce(sum(label), 0) AS blocked FROM r GROUP BY host, template),
-a AS (SELECT coalesce(sum(blocked) / nullif(sum(labelled), 0), 0) AS all_share FROM c),
-hs AS (SELECT host, sum(labelled) AS hl, sum(blocked) AS hb FROM c GROUP BY host),
-ps AS (SELECT host, parent, sum(labelled) AS pl, sum(blocked) AS pb, count(*) AS branches FROM c GROUP BY host, parent),
-j AS (SELECT c.*, pl, pb, branches, (hb + all_share * 4.0) / (hl + 4.0) AS prior, pb / greatest(pl, 1) AS pooled, blocked / greatest(labelled, 1) AS own FROM c JOIN hs USING (host) JOIN ps USING (host, parent), a),
-node AS (SELECT host, template, CASE WHEN branches > 32 OR labelled = 0 OR abs(own - pooled) <= 1.96 * sqrt(greatest(pooled * (1 - pooled), 0.01) / greatest(labelled, 1))
-  THEN (pb + prior * 4.0) / (pl + 4.0) ELSE (blocked + prior * 4.0) / (labelled + 4.0) END AS purity FROM j)
-SELECT page_id, host, path, rule, coalesce(said, CASE WHEN purity >= 0.5 THEN 'block' ELSE 'allow' END) AS verdict FROM r LEFT JOIN node USING (host, template)
+  list_filter([string_split(regexp_replace(regexp_replace(regexp_replace(path, '/+$', ''), '/[0-9a-fA-F]{{12,}}($|[/.])', '/*\\1', 'g'), '/[^/.]*[0-9][^/.]*', '/*', 'g'), '/')[2:]], lambda x: true)[1] AS seg FROM hit WHERE k = 1),
+c AS (SELECT host, seg, count(label) AS lab, coalesce(sum(label), 0) AS bad FROM r GROUP BY host, seg),
+g AS (SELECT coalesce(sum(bad) / nullif(sum(lab), 0), 0) AS share FROM c),
+t0 AS (SELECT host, seg, lab, bad, '' AS node, (sum(bad) OVER w + 4 * share) / (sum(lab) OVER w + 4) AS p FROM c, g WINDOW w AS (PARTITION BY host)),{levels}
+node AS (SELECT host, seg, p FROM t{depth})
+SELECT page_id, host, path, rule, coalesce(said, CASE WHEN p >= 0.5 THEN 'block' ELSE 'allow' END) AS verdict FROM r LEFT JOIN node USING (host, seg)
 """
 
 
@@ -189,4 +198,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_chat_format": OP1_SQL, "op2_near_duplicates": OP2_SQL, "op7_license_scan": license_sql(), "op10_url_filter": OP10_SQL}
+    return {"op1_chat_format": OP1_SQL, "op2_near_duplicates": OP2_SQL, "op7_license_scan": license_sql(), "op10_url_filter": url_sql()}

@@ -201,6 +201,89 @@ def test_learnt_templates_block_by_purity(spark):
     assert url_filter.judge_urls(spark.createDataFrame([], "page_id long, url string"), rules).count() == 0
 
 
+def brute_urls(urls, rules, block_at=0.5, z=1.96, weight=4.0):
+    """Verdicts by a recursive tree in plain Python."""
+    import math
+    import re
+
+    def parse(u):
+        if u is None or "://" not in u:
+            return "", ""
+        rest = u.split("://", 1)[1]
+        host = re.split("[/?#]", rest)[0]
+        return host.lower() if host.isascii() else host, re.split("[?#]", rest[len(host) :])[0]
+
+    def said(host, path):
+        fit = [(len(h + p), v) for v, h, p in rules if (host == h or host.endswith("." + h)) and path.startswith(p)]
+        return max(fit)[1] if fit else None
+
+    def parts(path):
+        path = path.rstrip("/")
+        out = []
+        for x in path.split("/")[1:]:
+            stem, dot, tail = x.partition(".")
+            wild = lambda y: "*" if re.search("[0-9]", y) or re.fullmatch("[0-9a-fA-F]{12,}", y) else y
+            out.append(wild(stem) + dot + tail)
+        return tuple(out)
+
+    rows = [(h, parts(p), said(h, p)) for h, p in map(parse, urls)]
+    known = [s == "block" for _, _, s in rows if s]
+    overall, answer = (sum(known) / len(known) if known else 0.0), {}
+
+    def count(some):
+        labels = [s == "block" for _, _, s in some if s]
+        return len(labels), sum(labels)
+
+    def visit(some, depth, purity):
+        ends = [r for r in some if len(r[1]) == depth]
+        answer.update({r[:2]: purity for r in ends})
+        kids = {}
+        for r in some:
+            if len(r[1]) > depth:
+                kids.setdefault(r[1][depth], []).append(r)
+        total_l, total_b = (sum(x) for x in zip(*map(count, kids.values()))) if kids else (0, 0)
+        groups = {}
+        for name, rs in kids.items():
+            n, b = count(rs)
+            m, c = total_l - n, total_b - b
+            p = total_b / total_l if total_l else 0
+            differs = n and m and abs(b / n - c / m) > z * math.sqrt(max(p * (1 - p), 0.01) * (1 / n + 1 / m))
+            groups.setdefault(name if len(kids) == 1 or differs else "*", []).extend(rs)
+        for rs in groups.values():
+            n, b = count(rs)
+            visit(rs, depth + 1, (b + weight * purity) / (n + weight))
+
+    for host in {r[0] for r in rows}:
+        some = [r for r in rows if r[0] == host]
+        n, b = count(some)
+        visit(some, 0, (b + weight * overall) / (n + weight))
+    return [s or ("block" if answer[h, p] >= block_at else "allow") for h, p, s in rows]
+
+
+def test_tree_against_brute_force(spark):
+    import random
+
+    rnd = random.Random(3)
+    rules = [("block", "a.net", "/u/ann/spam"), ("block", "a.net", "/u/bob/spam"), ("allow", "a.net", "/u/ann/ok"), ("allow", "b.org", "/"), ("block", "b.org", "/x/"), ("block", "c.com", "/en/1")]
+    hosts, names = ["a.net", "www.b.org", "B.org", "c.com", "d.io"], ["ann", "bob", "eve", "ada", "x", "en", "spam", "ok", "p1", "deadbeefcafe", "q.html", "7.html", ""]
+    urls = ["https://" + rnd.choice(hosts) + "/" * rnd.randrange(2) + "/".join(["u"] * rnd.randrange(2) + rnd.choices(names, k=rnd.randrange(4))) for _ in range(1500)] + [None, "x", "://", "a://b?c"]
+    got = {r.page_id: r.verdict for r in url_filter.judge_urls(spark.createDataFrame(list(enumerate(urls)), "page_id long, url string"), rules).collect()}
+    want = dict(enumerate(brute_urls(urls, rules)))
+    assert got == want and 50 < sum(v == "block" for v in want.values()) < 1000
+
+
+def test_names_become_wildcards_and_what_stands_below_is_learnt_for_all(spark):
+    rules = [("block", "a.net", f"/u/n{c}/spam") for c in "abcdefgh"] + [("allow", "a.net", f"/u/n{c}/ok") for c in "abcdefgh"]
+    urls = [f"http://a.net/u/n{c}{d}/{kind}" for c in "abcdefghijklmno" for d in ("", "x", "yy") for kind in ("spam", "ok")]
+    got = url_filter.judge_urls(spark.createDataFrame(list(enumerate(urls)), "page_id long, url string"), rules).collect()
+    assert {r.template for r in got} == {"/u/*/spam", "/u/*/ok"}
+    assert all(r.verdict == ("block" if r.path.endswith("spam") else "allow") for r in got)
+    deep = ["http://h.net/" + "/".join("abcdefghijklmnopqrstuvwxyz"), "http://h.net/" + "/".join("abcdefghijklmnopqrstuvwxyz") + "/2"]
+    assert url_filter.judge_urls(spark.createDataFrame(list(enumerate(deep)), "page_id long, url string"), rules, max_depth=5).count() == 2
+    plan = url_filter.judge_urls(spark.createDataFrame(list(enumerate(urls)), "page_id long, url string"), rules)._jdf.queryExecution().executedPlan().toString()
+    assert "Python" not in plan and "Arrow" not in plan
+
+
 @pytest.mark.parametrize("name", sorted(oracle_sql()))
 def test_queries_against_sql(spark, small, duck, name):
     from conftest import rows_of
