@@ -3,8 +3,8 @@
 Passages are windows of ``window`` words over whole texts. Their TF-IDF vectors use the benchmark's own words, with
 document frequencies counted over all passages of the corpus; words in more than ``max_share`` of them are left out of
 the vectors. A randomised SVD finds the leading right singular subspace: tasks multiply their passages
-with a thin random matrix and back, and stream-summed partial products (terms x rank numbers) are all that reaches the
-driver. Items and overlapping passages are compared by cosine in that subspace. Items that keep too few words there, as
+with a thin random matrix and back; the partial products are added up by blocks of terms, in two levels, and the sum
+(terms x rank numbers) is all that reaches the driver. Items and overlapping passages are compared by cosine in that subspace. Items that keep too few words there, as
 those do that are copied all over the corpus, have a second, exact way to candidates: all passages in whose surroundings
 enough of an item's words stand, common or not. Candidates are then decided on whole words: the longest common subsequence of item and passage surroundings, and whether the item's answer is there too.
 """
@@ -22,7 +22,8 @@ from pyspark.sql import functions as F
 from .shingles import LETTERS_ONLY, blocks, utf8, word_hashes
 from .workspace import text_batches
 
-SUMMERS = 6  # tasks that add up partial products
+BLOCK_TERMS = 64  # terms whose rows of a partial product travel together
+GROUPS = 16  # of tasks whose partial products are added up first
 
 
 def lcs_length(words: list, masks: dict, length: int) -> int:
@@ -168,12 +169,12 @@ def _sparse_times(out: np.ndarray, n_out: int, at: np.ndarray, w: np.ndarray, th
     return result
 
 
-def _each_block(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.Array, np.ndarray, np.ndarray]]:
-    for batch in batches:
-        data, to = utf8(batch.column("text"))
-        for a, b in blocks(to):
-            words, at = word_hashes(data, to[a : b + 1], LETTERS_ONLY)
-            yield batch.column("doc_id").slice(a, b - a), words, at
+def _each_block(batch: pa.RecordBatch) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """The first row of each block of texts, the words of its texts, and where each text's begin."""
+    data, to = utf8(batch.column("text"))
+    for a, b in blocks(to):
+        words, at = word_hashes(data, to[a : b + 1], LETTERS_ONLY)
+        yield a, words, at
 
 
 def passage_frequencies(docs: DataFrame, vocabulary: np.ndarray, window: int) -> tuple[np.ndarray, int]:
@@ -181,7 +182,7 @@ def passage_frequencies(docs: DataFrame, vocabulary: np.ndarray, window: int) ->
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         df, total = np.zeros(len(vocabulary) + 1, np.int64), 0
-        for _, words, at in _each_block(batches):
+        for _, words, at in (x for batch in batches for x in _each_block(batch)):
             _, term, _ = _passages(words, at, vocabulary, window, window)
             df[:-1] += np.bincount(term, minlength=len(vocabulary))
             total += int((-(-np.diff(at) // window)).sum())
@@ -204,24 +205,40 @@ def _gram_times(docs: DataFrame, vocabulary: np.ndarray, idf: np.ndarray, window
     def multiply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         vocabulary, idf, thin = sent.value
         total = np.zeros(shape, np.float32)
-        for _, words, at in _each_block(batches):
+        for _, words, at in (x for batch in batches for x in _each_block(batch)):
             passage, term, n = _passages(words, at, vocabulary, window, window)
             if len(term):
                 start, row, w = _rows(passage, term, n, idf)
                 image = _sparse_times(row, len(start), term, w, thin)
                 order = np.argsort(term, kind="stable")
                 total += _sparse_times(term[order], len(vocabulary), row[order], w[order], image)
-        yield pa.RecordBatch.from_arrays([pa.array([total.tobytes()], pa.binary())], names=["part"])
+        some = [k for k in range(0, shape[0], BLOCK_TERMS) if total[k : k + BLOCK_TERMS].any()]
+        yield from _parts({k // BLOCK_TERMS: total[k : k + BLOCK_TERMS] for k in some})
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros(shape)
+        sums: dict[int, np.ndarray] = {}
         for batch in batches:
-            for part in batch.column("part"):
-                total += np.frombuffer(part.as_buffer(), np.float32).reshape(shape)
-        yield pa.RecordBatch.from_arrays([pa.array([total.astype(np.float32).tobytes()], pa.binary())], names=["part"])
+            for block, part in zip(batch.column("block").to_pylist(), batch.column("part"), strict=True):
+                numbers = np.frombuffer(part.as_buffer(), np.float32)
+                sums[block] = sums[block] + numbers if block in sums else numbers.astype(float)
+        yield from _parts(sums)
 
-    parts = docs.mapInArrow(multiply, "part binary").repartition(SUMMERS).mapInArrow(add, "part binary").collect()
-    return sum((np.frombuffer(r["part"], np.float32).reshape(shape) for r in parts), np.zeros(shape))
+    schema = "block int, part binary"
+    parts = docs.mapInArrow(multiply, schema).withColumn("some", F.pmod(F.spark_partition_id(), F.lit(GROUPS)))
+    level = parts.repartition("block", "some").select("block", "part").mapInArrow(add, schema)
+    total = np.zeros(shape)
+    for r in level.repartition("block").mapInArrow(add, schema).collect():  # terms x rank numbers
+        rows = total[r["block"] * BLOCK_TERMS : (r["block"] + 1) * BLOCK_TERMS]
+        rows += np.frombuffer(r["part"], np.float32).reshape(rows.shape)
+    return total
+
+
+def _parts(sums: dict[int, np.ndarray]) -> Iterator[pa.RecordBatch]:
+    """Blocks of rows as (block, part), a few in a batch."""
+    keys = sorted(sums)
+    for i in range(0, len(keys), 64):
+        some = keys[i : i + 64]
+        yield pa.RecordBatch.from_arrays([pa.array(some, pa.int32()), pa.array([sums[k].astype(np.float32).tobytes() for k in some], pa.binary())], names=["block", "part"])
 
 
 def randomised_svd(docs: DataFrame, vocabulary: np.ndarray, idf: np.ndarray, *, window: int, rank: int, rounds: int = 1, seed: int = 7) -> tuple[np.ndarray, np.ndarray]:
@@ -268,15 +285,34 @@ def find_leaks(
     contaminated: lcs of at least ``sure_lcs``, or of ``min_lcs`` with the answer found. Null or empty texts match
     nothing. Repeated rows give repeated pairs.
     """
-    text_batches(docs.sparkSession)
     schema = "doc_id long, item_id long, cosine double, lcs double, answer_found boolean, contaminated boolean"
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    search = _prepared(docs, items, window, rank, min_cosine, min_lcs, sure_lcs, max_share, max_items, answer)
+    if search is None:
+        return docs.sparkSession.createDataFrame([], schema)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        find = search()
+        for batch in batches:
+            cols = list(zip(*find(batch), strict=True)) or [()] * 6
+            kinds = (pa.int64(), pa.float64(), pa.float64(), pa.bool_(), pa.bool_())
+            yield pa.RecordBatch.from_arrays(
+                [batch.column("doc_id").take(pa.array(cols[0], pa.int64())), *(pa.array(c, k) for c, k in zip(cols[1:], kinds, strict=True))],
+                names=["doc_id", "item_id", "cosine", "lcs", "answer_found", "contaminated"],
+            )
+
+    return docs.mapInArrow(run, schema)
+
+
+def _prepared(docs: DataFrame, items: DataFrame, window: int, rank: int, min_cosine: float, min_lcs: float, sure_lcs: float, max_share: float, max_items: int, answer: str | None) -> Callable | None:
+    """What makes a task's search, from all of ``docs``; None if nothing can be found."""
+    text_batches(docs.sparkSession)
     bench = read_benchmark(items, max_items, answer)
     df, total = passage_frequencies(docs, bench.vocabulary, window) if len(bench.vocabulary) else (np.zeros(0), 0)
     telling = (df > 0) & (df <= max(max_share * total, 20))
     vocabulary, idf = bench.vocabulary[telling], np.log((1 + total) / (1 + df[telling])) + 1
     if not (df > 0).any():
-        return docs.sparkSession.createDataFrame([], schema)
+        return None
     basis = randomised_svd(docs, vocabulary, idf, window=window, rank=rank)[0] if len(vocabulary) else np.zeros((0, 1))
     kept = [int(np.isin(np.array(w, np.uint64), vocabulary).sum()) for w in bench.words]
     weak = [i for i, w in enumerate(bench.words) if kept[i] * (1 - min_cosine**2) < (1 - min_lcs) * len(w)]
@@ -291,41 +327,50 @@ def find_leaks(
     index /= np.maximum(norm, 1e-9)
     floor = min_cosine * np.sqrt(np.minimum(1, np.array([len(w) for w in bench.words]) / window)).astype(np.float32)
     sent = docs.sparkSession.sparkContext.broadcast((bench, vocabulary, idf, basis.astype(np.float32), index, floor, cover))
-    run: Callable = _search(sent, window, min_lcs, sure_lcs)
-    return docs.mapInArrow(run, schema)
+    return _search(sent, window, min_lcs, sure_lcs)
 
 
 def _search(sent, window: int, min_lcs: float, sure_lcs: float) -> Callable:
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Makes, in a task, the function from a batch of texts to (row, item_id, cosine, lcs, answer_found, contaminated)."""
+
+    def prepare() -> Callable[[pa.RecordBatch], list[tuple]]:
         bench, vocabulary, idf, basis, index, floor, cover = sent.value
         masks = [_masks(w) for w in bench.words]
         answers = [_masks(w) for w in bench.answers]
         stride = window // 2
-        sets, longest = [set(w) for w in bench.words], max(map(len, bench.words))
+        sets = [set(w) for w in bench.words]
         spare = np.array([len(w) - len(x) for w, x in zip(bench.words, sets, strict=True)])
-        for ids, words, at in _each_block(batches):
-            passage, term, n = _passages(words, at, vocabulary, window, stride)
-            best: dict[tuple[int, int], list[float]] = {}
-            seen, around = (-1, -1), set()
-
-            def decide(text: int, number: int, i: int, cosine: float) -> None:
-                nonlocal seen, around
-                first, size = number * stride, len(bench.words[i])
-                old = best.get((text, i))
-                if old and old[1] >= 1:
-                    return
-                if (text, number) != seen:
-                    seen, around = (text, number), set(words[at[text] + max(0, first - longest) : min(at[text + 1], at[text] + first + window + longest)].tolist())
-                if len(sets[i] & around) + spare[i] < min_lcs * size:  # no subsequence can be long enough
-                    return
-                a = at[text] + max(0, first - size)
-                b = min(at[text + 1], at[text] + first + window + size)
-                near = words[a:b].tolist()
-                lcs = lcs_length(near, masks[i], size) / size
-                if lcs >= min_lcs and (old is None or lcs > old[1]):
-                    answered = lcs_length(near, answers[i], len(bench.answers[i])) >= 0.6 * len(bench.answers[i])
-                    best[text, i] = [cosine, lcs, answered]
+        terms = [np.searchsorted(bench.vocabulary, np.array(sorted(x), np.uint64)) for x in sets]
+        chosen = np.zeros(len(bench.vocabulary), bool)
+
+        def find_block(words: np.ndarray, at: np.ndarray) -> dict[tuple[int, int], tuple]:
+            best: dict[tuple[int, int], tuple] = {}
+            place = np.searchsorted(bench.vocabulary, words)
+            place[place == len(bench.vocabulary)] = 0
+            known = np.flatnonzero(bench.vocabulary[place] == words)
+            known_terms = place[known]
+
+            def decide(i: int, texts: np.ndarray, numbers: np.ndarray, cosines: np.ndarray) -> None:
+                """Looks at an item's candidates, passages by text and number, whose surroundings have enough of its words."""
+                size, first = len(bench.words[i]), at[texts] + numbers * stride
+                a, b = np.maximum(at[texts], first - size), np.minimum(at[texts + 1], first + window + size)
+                chosen[terms[i]] = True
+                here = known[chosen[known_terms]]
+                chosen[terms[i]] = False
+                enough = np.searchsorted(here, b) - np.searchsorted(here, a) >= min_lcs * size - 1e-9
+                for text, lo, hi, cosine in zip(texts[enough].tolist(), a[enough].tolist(), b[enough].tolist(), cosines[enough].tolist(), strict=True):
+                    old = best.get((text, i))
+                    if old and old[1] >= 1:
+                        continue
+                    near = words[lo:hi].tolist()
+                    if len(sets[i].intersection(near)) + spare[i] < min_lcs * size:  # no subsequence can be long enough
+                        continue
+                    lcs = lcs_length(near, masks[i], size) / size
+                    if lcs >= min_lcs and (old is None or lcs > old[1]):
+                        answered = lcs_length(near, answers[i], len(bench.answers[i])) >= 0.6 * len(bench.answers[i])
+                        best[text, i] = (cosine, lcs, answered, lcs >= sure_lcs or answered)
 
+            passage, term, n = _passages(words, at, vocabulary, window, stride)
             latent, heads = np.zeros((0, index.shape[1]), np.float32), np.zeros(0, np.int64)
             if len(term):
                 start, row, w = _rows(passage, term, n, idf)
@@ -333,27 +378,47 @@ def _search(sent, window: int, min_lcs: float, sure_lcs: float) -> Callable:
                 latent = _sparse_times(row, len(start), term, w, basis)
                 latent /= np.maximum(np.linalg.norm(latent, axis=1, keepdims=True), 1e-9)
                 for lo in range(0, len(latent), 4096):
-                    cosine = latent[lo : lo + 4096] @ index.T
-                    for r, i in zip(*np.nonzero(cosine >= floor), strict=True):
-                        where = int(heads[lo + r])
-                        decide(where >> 32, where & 0xFFFFFFFF, int(i), float(cosine[r, i]))
+                    cosine = index @ latent[lo : lo + 4096].T
+                    item, r = np.nonzero(cosine >= floor[:, None])
+                    where, cut = heads[lo + r], np.searchsorted(item, np.arange(len(index) + 1))
+                    for i in np.unique(item).tolist():
+                        x = slice(cut[i], cut[i + 1])
+                        decide(i, where[x] >> 32, where[x] & 0xFFFFFFFF, cosine[i, r[x]])
             for i, texts, numbers in cover.passages(words, at, window, stride):
                 keys = (texts << 32) | numbers
                 rows = np.searchsorted(heads, keys)
-                for text, number, key, r in zip(texts.tolist(), numbers.tolist(), keys.tolist(), rows.tolist(), strict=True):
-                    decide(text, number, i, float(latent[r] @ index[i]) if r < len(heads) and heads[r] == key else 0.0)
-            out = [(text, bench.ids[i], c, lcs, ok, lcs >= sure_lcs or ok) for (text, i), (c, lcs, ok) in best.items()]
-            cols = list(zip(*out, strict=True)) if out else [()] * 6
-            kinds = (pa.int64(), pa.float64(), pa.float64(), pa.bool_(), pa.bool_())
-            yield pa.RecordBatch.from_arrays(
-                [ids.take(pa.array(cols[0], pa.int64())), *(pa.array(c, k) for c, k in zip(cols[1:], kinds, strict=True))],
-                names=["doc_id", "item_id", "cosine", "lcs", "answer_found", "contaminated"],
-            )
+                has = rows < len(heads)
+                has[has] = heads[rows[has]] == keys[has]
+                cosines = np.zeros(len(keys))
+                cosines[has] = latent[rows[has]] @ index[i]
+                decide(i, texts, numbers, cosines)
+            return best
 
-    return run
+        def find(batch: pa.RecordBatch) -> list[tuple]:
+            out = []
+            for row, words, at in _each_block(batch):
+                out += [(row + text, bench.ids[i], *found) for (text, i), found in find_block(words, at).items()]
+            return out
 
+        return find
+
+    return prepare
+
+
+def drop_contaminated(docs: DataFrame, items: DataFrame, *, window: int = 48, rank: int = 256, min_cosine: float = 0.4, min_lcs: float = 0.6, sure_lcs: float = 0.8, max_share: float = 0.01, max_items: int = 5_000, answer: str | None = None) -> DataFrame:
+    """``docs`` without the rows whose text holds a benchmark item, by the rules of ``find_leaks``; all columns stay.
+
+    Every row is judged by its own text, whatever its doc_id: a null one, or one that other rows have too.
+    """
+    search = _prepared(docs.select(F.lit(0).alias("doc_id"), "text"), items, window, rank, min_cosine, min_lcs, sure_lcs, max_share, max_items, answer)
+    if search is None:
+        return docs
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        find = search()
+        for batch in batches:
+            clean = np.ones(batch.num_rows, bool)
+            clean[[r[0] for r in find(batch) if r[5]]] = False
+            yield batch.filter(pa.array(clean))
 
-def drop_contaminated(docs: DataFrame, items: DataFrame, **parameters) -> DataFrame:
-    """``docs`` without those that hold a benchmark item; all columns stay."""
-    bad = find_leaks(docs, items, **parameters).filter("contaminated").select(F.col("doc_id").alias("_rejected")).distinct()
-    return docs.join(bad, docs["doc_id"] == F.col("_rejected"), "left_anti")
+    return docs.mapInArrow(run, docs.schema)

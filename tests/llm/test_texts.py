@@ -225,12 +225,44 @@ def test_paraphrased_leak(spark):
     changed = [w if k % 6 else f"other{k}" for k, w in enumerate(item)]
     docs = [(1, " ".join(changed)), (2, None), (3, "")] + [(10 + i, " ".join(rnd.choice(words) for _ in range(80))) for i in range(60)]
     items = spark.createDataFrame([(1, " ".join(item)), (2, None), (3, "")], "item_id long, text string")
-    got = find_leaks(spark.createDataFrame(docs, SCHEMA), items, max_share=1.0, rank=64).filter("contaminated").collect()
+    got = find_leaks(spark.createDataFrame(docs, SCHEMA), items).filter("contaminated").collect()  # as registered
     assert [(r.doc_id, r.item_id) for r in got] == [(1, 1)]
     assert find_leaks(spark.createDataFrame(docs, SCHEMA), items.limit(0)).count() == 0
     assert find_leaks(spark.createDataFrame(docs, SCHEMA).limit(0), items).count() == 0
 
 
+def test_leaks_against_all_passages(spark):
+    """Every passage against every item by its longest common subsequence alone."""
+    d = "/root/testdata/sf0.001"
+    docs, bench = spark.read.parquet(f"{d}/documents.parquet"), spark.read.parquet(f"{d}/benchmark.parquet")
+    plain = lambda t: "".join(c if ord(c) >= 128 or c.isalnum() else " " for c in t or "").translate(LOWER).split()
+    items, rnd = {r.item_id: plain(r.text) for r in bench.collect()}, random.Random(6)
+    own = [r.text for r in docs.filter("length(text) between 200 and 800").orderBy("doc_id").limit(40).collect()]
+    changed = [(10_000 + i, f"{own[i % len(own)]} {' '.join(x if rnd.random() > (i % 5) / 10 else f'z{k}' for k, x in enumerate(w))} {own[(i + 7) % len(own)]}") for i, w in items.items()]
+    docs = docs.select("doc_id", "text").union(spark.createDataFrame(changed, SCHEMA))
+    masks, want = {i: _masks(w) for i, w in items.items()}, {}
+    for r in docs.collect():
+        words = plain(r.text)
+        for first in range(0, len(words), 24):
+            for i, w in items.items():
+                near = words[max(0, first - len(w)) : first + 48 + len(w)]
+                if sum(x in masks[i] for x in near) >= 0.6 * len(w):
+                    lcs = lcs_length(near, masks[i], len(w)) / len(w)
+                    if lcs >= 0.6:
+                        want[r.doc_id, i] = max(lcs, want.get((r.doc_id, i), 0))
+    got = {(r.doc_id, r.item_id): r.lcs for r in find_leaks(docs, bench).collect()}
+    assert len(want) > 30 and set(got) <= set(want) and all(got[k] <= want[k] for k in got)
+    assert len(got) >= 0.9 * len(want) and all(k in got for k, v in want.items() if v >= 0.8)
+
+
+def test_leaking_rows_are_dropped_by_their_text(spark):
+    item = " ".join(f"k{i}" for i in range(30))
+    rows = [(None, f"before {item} after", "a"), (1, item, "b"), (1, "clean words only", "c"), (2, None, "d"), (2, "", "e"), (3, "w " * 60000, "f"), (1, item, "g")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, _rejected string")
+    left = drop_contaminated(docs, spark.createDataFrame([(7, item)], "item_id long, text string"))
+    assert left.columns == docs.columns and sorted(r._rejected for r in left.collect()) == ["c", "d", "e", "f"]
+
+
 def test_hot_and_common_items_are_found(spark):
     rnd = random.Random(11)
     words, common = [f"t{i}" for i in range(3000)], [f"c{i}" for i in range(60)]
