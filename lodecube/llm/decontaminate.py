@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shingles import LETTERS_ONLY, blocks, utf8, word_hashes
+from .shingles import LETTERS_ONLY, blocks, ranges, utf8, word_hashes
 from .workspace import text_batches
 
 BLOCK_TERMS = 64  # terms whose rows of a partial product travel together
@@ -340,58 +340,69 @@ def _search(sent, window: int, min_lcs: float, sure_lcs: float) -> Callable:
         stride = window // 2
         sets = [set(w) for w in bench.words]
         spare = np.array([len(w) - len(x) for w, x in zip(bench.words, sets, strict=True)])
-        terms = [np.searchsorted(bench.vocabulary, np.array(sorted(x), np.uint64)) for x in sets]
-        chosen = np.zeros(len(bench.vocabulary), bool)
-
-        def find_block(words: np.ndarray, at: np.ndarray) -> dict[tuple[int, int], tuple]:
-            best: dict[tuple[int, int], tuple] = {}
-            place = np.searchsorted(bench.vocabulary, words)
-            place[place == len(bench.vocabulary)] = 0
+        size, longest, many = np.array([len(w) for w in bench.words]), max(map(len, bench.words)), len(bench.vocabulary)
+        terms = np.full((len(sets), max(map(len, sets))), many)  # an item's words; the rest is a word that no text has
+        for i, x in enumerate(sets):
+            terms[i, : len(x)] = np.searchsorted(bench.vocabulary, np.array(sorted(x), np.uint64))
+
+        def enough_words(text: np.ndarray, number: np.ndarray, item: np.ndarray, words: np.ndarray, at: np.ndarray) -> np.ndarray:
+            """Which candidates, passages by text and number, have so many of an item's words around that a subsequence can be long enough."""
+            key, row = np.unique((text << 32) | number, return_inverse=True)
+            first = at[key >> 32] + (key & 0xFFFFFFFF) * stride
+            place = np.minimum(np.searchsorted(bench.vocabulary, words), many - 1)
             known = np.flatnonzero(bench.vocabulary[place] == words)
             known_terms = place[known]
+            lo = np.searchsorted(known, np.maximum(at[key >> 32], first - longest))
+            length = np.searchsorted(known, np.minimum(at[(key >> 32) + 1], first + window + longest)) - lo
+            order, count, rows = np.argsort(row, kind="stable"), np.zeros(len(row), np.int64), max(64, (1 << 24) // (many + 1))
+            cut = np.searchsorted(row[order], np.arange(0, len(key) + rows, rows))
+            for k, begin in enumerate(range(0, len(key), rows)):
+                here = slice(begin, begin + rows)
+                present = np.zeros((len(key[here]), many + 1), bool)
+                present[np.repeat(np.arange(len(present)), length[here]), known_terms[ranges(lo[here], length[here])]] = True
+                for c in range(cut[k], cut[k + 1], 65_536):
+                    some = order[c : min(c + 65_536, cut[k + 1])]
+                    count[some] = present[(row[some] - begin)[:, None], terms[item[some]]].sum(axis=1)
+            return count + spare[item] >= min_lcs * size[item] - 1e-9
 
-            def decide(i: int, texts: np.ndarray, numbers: np.ndarray, cosines: np.ndarray) -> None:
-                """Looks at an item's candidates, passages by text and number, whose surroundings have enough of its words."""
-                size, first = len(bench.words[i]), at[texts] + numbers * stride
-                a, b = np.maximum(at[texts], first - size), np.minimum(at[texts + 1], first + window + size)
-                chosen[terms[i]] = True
-                here = known[chosen[known_terms]]
-                chosen[terms[i]] = False
-                enough = np.searchsorted(here, b) - np.searchsorted(here, a) >= min_lcs * size - 1e-9
-                for text, lo, hi, cosine in zip(texts[enough].tolist(), a[enough].tolist(), b[enough].tolist(), cosines[enough].tolist(), strict=True):
-                    old = best.get((text, i))
-                    if old and old[1] >= 1:
-                        continue
-                    near = words[lo:hi].tolist()
-                    if len(sets[i].intersection(near)) + spare[i] < min_lcs * size:  # no subsequence can be long enough
-                        continue
-                    lcs = lcs_length(near, masks[i], size) / size
-                    if lcs >= min_lcs and (old is None or lcs > old[1]):
-                        answered = lcs_length(near, answers[i], len(bench.answers[i])) >= 0.6 * len(bench.answers[i])
-                        best[text, i] = (cosine, lcs, answered, lcs >= sure_lcs or answered)
-
+        def find_block(words: np.ndarray, at: np.ndarray) -> dict[tuple[int, int], tuple]:
             passage, term, n = _passages(words, at, vocabulary, window, stride)
             latent, heads = np.zeros((0, index.shape[1]), np.float32), np.zeros(0, np.int64)
+            keys, items, cosines = [], [], []
             if len(term):
                 start, row, w = _rows(passage, term, n, idf)
                 heads = passage[start]
                 latent = _sparse_times(row, len(start), term, w, basis)
                 latent /= np.maximum(np.linalg.norm(latent, axis=1, keepdims=True), 1e-9)
                 for lo in range(0, len(latent), 4096):
-                    cosine = index @ latent[lo : lo + 4096].T
-                    item, r = np.nonzero(cosine >= floor[:, None])
-                    where, cut = heads[lo + r], np.searchsorted(item, np.arange(len(index) + 1))
-                    for i in np.unique(item).tolist():
-                        x = slice(cut[i], cut[i + 1])
-                        decide(i, where[x] >> 32, where[x] & 0xFFFFFFFF, cosine[i, r[x]])
+                    cosine = latent[lo : lo + 4096] @ index.T
+                    r, i = np.nonzero(cosine >= floor)
+                    keys, items, cosines = [*keys, heads[lo + r]], [*items, i], [*cosines, cosine[r, i]]
             for i, texts, numbers in cover.passages(words, at, window, stride):
-                keys = (texts << 32) | numbers
-                rows = np.searchsorted(heads, keys)
-                has = rows < len(heads)
-                has[has] = heads[rows[has]] == keys[has]
-                cosines = np.zeros(len(keys))
-                cosines[has] = latent[rows[has]] @ index[i]
-                decide(i, texts, numbers, cosines)
+                key = (texts << 32) | numbers
+                r = np.searchsorted(heads, key)
+                has = np.flatnonzero(r < len(heads))
+                has = has[heads[r[has]] == key[has]]
+                near = np.zeros(len(key))
+                near[has] = latent[r[has]] @ index[i]
+                keys, items, cosines = [*keys, key], [*items, np.full(len(key), i)], [*cosines, near]
+            best: dict[tuple[int, int], tuple] = {}
+            if not keys:
+                return best
+            key, item, cosine = np.concatenate(keys), np.concatenate(items), np.concatenate(cosines)
+            text, number = key >> 32, key & 0xFFFFFFFF
+            some = np.flatnonzero(enough_words(text, number, item, words, at))
+            text, item, cosine, first = text[some], item[some], cosine[some], at[text[some]] + number[some] * stride
+            a, b = np.maximum(at[text], first - size[item]), np.minimum(at[text + 1], first + window + size[item])
+            for t, i, c, lo, hi in zip(text.tolist(), item.tolist(), cosine.tolist(), a.tolist(), b.tolist(), strict=True):
+                old = best.get((t, i))
+                if old and old[1] >= 1:
+                    continue
+                near = words[lo:hi].tolist()
+                lcs = lcs_length(near, masks[i], len(bench.words[i])) / len(bench.words[i])
+                if lcs >= min_lcs and (old is None or lcs > old[1]):
+                    answered = lcs_length(near, answers[i], len(bench.answers[i])) >= 0.6 * len(bench.answers[i])
+                    best[t, i] = (c, lcs, answered, lcs >= sure_lcs or answered)
             return best
 
         def find(batch: pa.RecordBatch) -> list[tuple]:

@@ -59,6 +59,12 @@ def blocks(at: np.ndarray, limit: int = BLOCK) -> Iterator[tuple[int, int]]:
         begin = end
 
 
+def ranges(start: np.ndarray, length: np.ndarray) -> np.ndarray:
+    """All numbers from each start on, so many as each length says."""
+    end = np.cumsum(length)
+    return np.arange(end[-1] if len(end) else 0) + np.repeat(start - end + length, length)
+
+
 def word_hashes(data: np.ndarray, at: np.ndarray, breaks: np.ndarray = _IS_SPACE) -> tuple[np.ndarray, np.ndarray]:
     """Hashes of all words in order, and offsets: text i has the words ``offsets[i]:offsets[i + 1]``.
 

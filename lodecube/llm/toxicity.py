@@ -24,7 +24,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .shingles import LETTERS_ONLY, blocks, utf8, word_hashes
+from .shingles import LETTERS_ONLY, blocks, ranges, utf8, word_hashes
 from .workspace import materialize, text_batches
 
 BLOCK_ENTRIES = 64
@@ -65,12 +65,6 @@ def term_vectors(column: pa.Array, vocabulary: np.ndarray) -> Iterator[Vector]:
             yield terms[cut[i] : cut[i + 1]], n[cut[i] : cut[i + 1]]
 
 
-def _ranges(start: np.ndarray, length: np.ndarray) -> np.ndarray:
-    """All numbers from each start on, so many as each length says."""
-    end = np.cumsum(length)
-    return np.arange(end[-1] if len(end) else 0) + np.repeat(start - end + length, length)
-
-
 @dataclass
 class BlockMaxIndex:
     """Unit vectors of the entries as postings by term, in runs by block."""
@@ -90,7 +84,7 @@ class BlockMaxIndex:
     def nearest(self, terms: np.ndarray, weights: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
         """Entries and cosines of the k nearest, by falling cosine; all that tie with the k-th. Cosines are above 0."""
         first, last = self.term_at[terms], self.term_at[terms + 1]
-        run, share = _ranges(first, last - first), np.repeat(weights, last - first)
+        run, share = ranges(first, last - first), np.repeat(weights, last - first)
         block = self.run_block[run]
         bound = np.bincount(block, share * self.run_max[run], -(-len(self.size) // BLOCK_ENTRIES))
         falling = np.sort(bound)[::-1]
@@ -108,7 +102,7 @@ class BlockMaxIndex:
                 take = np.flatnonzero(some[block])
                 begin = self.run_at[run[take]]
                 length = self.run_at[run[take] + 1] - begin
-                post = _ranges(begin, length)
+                post = ranges(begin, length)
                 score = self._sum(self.postings[post], np.repeat(share[take], length))
             found = np.flatnonzero(score > max(0.0, floor - ROOM))
             entries, cosines = np.concatenate((entries, found)), np.concatenate((cosines, score[found]))
