@@ -132,7 +132,7 @@ def scan_licenses(docs: DataFrame, *, templates: dict[str, str] = TEMPLATES, min
     ``unit`` is the text of the best unit (ties: the shortest, then the last in order), ``n_units`` how many units reached ``min_dice``. Where
     only runs of words do, ``unit`` is the best run's words in lower case. Wordings that differ in a version or a letter's
     worth of terms are alike, so one notice can reach several templates: the highest ``dice`` tells which it is. Null and
-    empty texts match nothing. Repeated doc_ids are one document.
+    empty texts match nothing. Repeated doc_ids are one document, whose equal units count once.
     """
     spark = docs.sparkSession
     rows = spark.createDataFrame(sorted(templates.items()), "license string, template string")
@@ -144,12 +144,12 @@ def scan_licenses(docs: DataFrame, *, templates: dict[str, str] = TEMPLATES, min
     # short words stand within many others
     whole = [r"(?<![\p{L}\p{N}])(?:" + "|".join(short) + r")(?![\p{L}\p{N}])"] if short else []
     holds = lambda c: reduce(lambda a, b: a | b, [F.contains(F.lower(c), F.lit(w)) for w in long] + [F.lower(c).rlike(w) for w in whole], F.lit(False))
-    docs = docs.select("doc_id", "text").filter(holds(F.col("text")))
+    docs = docs.select("doc_id", "text").filter(holds(F.col("text"))).distinct()  # only texts that can match are dealt out
     text = F.coalesce("text", F.lit(""))
     # a whole text or paragraph of several lines is a unit besides its lines
-    units = docs.select("doc_id", F.explode(F.array_distinct(F.concat(F.split(text, r"\n"), F.split(text, r"\n\s*\n"), F.array(text)))).alias("unit"))
+    units = docs.select("doc_id", F.explode(F.array_distinct(F.concat(F.split(text, r"\n"), F.split(text, r"\n\s*\n"), F.array(text)))).alias("unit")).filter(holds(F.col("unit"))).distinct()
     # no bound by length: only the number of distinct bigrams tells whether a unit is too large, and long units can repeat few
-    unit_words = units.filter(holds(F.col("unit"))).withColumn("w", words(F.col("unit"))).withColumn("u", bigrams(F.col("w"))).withColumn("n", F.size("u")).filter("n > 0")
+    unit_words = units.withColumn("w", words(F.col("unit"))).withColumn("u", bigrams(F.col("w"))).withColumn("n", F.size("u")).filter("n > 0")
     dice = 2 * F.size(F.array_intersect("u", "t")) / (F.col("n") + F.col("tn"))
     found = (
         unit_words.join(F.broadcast(sizes), "n")

@@ -142,7 +142,7 @@ def license_sql() -> str:
     grams = "CASE WHEN len(w) = 1 THEN w ELSE list_distinct(list_transform(range(1, len(w)), lambda i: w[i] || ' ' || w[i + 1])) END"
     return f"""WITH t AS (SELECT license, {grams} AS g FROM (SELECT license, {normal.format('template')} AS w FROM (VALUES {quoted}) v(license, template))),
 unit AS (SELECT DISTINCT doc_id, unnest(list_concat(string_split(text, chr(10)), regexp_split_to_array(text, '\\n\\s*\\n'), [text])) AS unit FROM documents),
-u AS (SELECT doc_id, unit, {grams} AS g FROM (SELECT doc_id, unit, {normal.format('unit')} AS w FROM unit WHERE length(unit) < 2000)),
+u AS (SELECT doc_id, unit, {grams} AS g FROM (SELECT doc_id, unit, {normal.format('unit')} AS w FROM unit)),
 m AS (SELECT doc_id, license, unit, 2 * len(list_intersect(u.g, t.g)) / (len(u.g) + len(t.g)) AS dice FROM u CROSS JOIN t WHERE len(u.g) > 0)
 SELECT doc_id, license, max(dice) AS dice, trim(arg_max(unit, (dice, -length(unit), unit))) AS unit, count(*) AS n_units FROM m WHERE dice >= 0.8 GROUP BY doc_id, license"""
 

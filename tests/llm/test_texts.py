@@ -328,6 +328,11 @@ def test_licences_of_odd_rows(spark, odd):
     assert sorted((r.doc_id, r.license, r.dice) for r in scan_licenses(docs).collect()) == [(1, "MIT", 1.0), (2, "MIT", 1.0)]
 
 
+def test_repeated_rows_count_once(spark):
+    docs = spark.createDataFrame([(1, "x\nReleased under the MIT License")] * 2 + [(1, "y\nReleased under the MIT License")], SCHEMA)
+    assert [(r.license, r.n_units) for r in scan_licenses(docs).collect()] == [("MIT", 3)]  # the line and two texts
+
+
 def test_licence_lines_of_the_tables_are_found(spark):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
     lines = docs.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).filter("line rlike '(?i)licen[cs]ed? under|rights reserved|the MIT License'")
