@@ -17,7 +17,6 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from .components import connected_components
 from .shingles import band_keys, blocks, mix, shingle_sets, super_minhash, utf8
@@ -200,8 +199,8 @@ def near_duplicates(docs: DataFrame, *, width: int = 5, percent: int = 80, bands
         usable.groupBy("d1", "d2", "n_shingles").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands")), "classes"
     )
     members = classes.select("rep", "n_shingles", F.explode("bands").alias("key"))
-    in_bucket = F.count("*").over(Window.partitionBy("key"))
-    buckets = materialize(members.withColumn("size", in_bucket).filter("size > 1"), "buckets")
+    shared = members.groupBy("key").agg(F.count("*").alias("size")).filter("size > 1")  # counted within tasks first, also for a hot key
+    buckets = materialize(members.join(shared, "key").select("rep", "n_shingles", "key", "size"), "buckets")
     company = buckets.groupBy("rep").agg(F.sum("size").alias("company"))
     sets = materialize(
         _in_bitmap(docs, company.select(F.col("rep").alias("doc_id")))
