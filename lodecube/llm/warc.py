@@ -16,6 +16,7 @@ import hashlib
 import struct
 import uuid
 from collections.abc import Iterator
+from itertools import accumulate
 
 import pyarrow as pa
 import pyarrow.fs as pafs
@@ -31,8 +32,9 @@ INDEX = "page_id long, record_id string, bundle string, frame long, frame_at lon
 _SPACE = uuid.UUID("6ba7b811-9dad-11d1-80b4-00c04fd430c8")  # the public namespace for URLs
 
 
-def record_id(page_id: int | None) -> str:
-    return f"<urn:uuid:{uuid.uuid5(_SPACE, f'page:{page_id}')}>"
+def record_id(page_id: int | None, digest: str, alone: bool = True) -> str:
+    """Made from page and payload, so that revisits know it; a new one for null page_ids and rows that repeat both."""
+    return f"<urn:uuid:{uuid.uuid5(_SPACE, f'page:{page_id}:{digest}') if alone and page_id is not None else uuid.uuid4()}>"
 
 
 def digest32(payload: bytes) -> str:
@@ -44,16 +46,17 @@ def _head(fields: list[tuple[str, str]]) -> bytes:
     return ("WARC/1.1\r\n" + "".join(f"{k}: {v}\r\n" for k, v in clean) + "\r\n").encode("utf-8", "surrogatepass")
 
 
-def build_record(page_id: int | None, url: str | None, payload: bytes, digest: str, length: int, refers_to: int | None) -> bytes:
-    """One record: a response with its payload, or a revisit without."""
+def build_record(name: str, page_id: int | None, url: str | None, payload: bytes, digest: str, length: int, refers_to: int | None, refers_alone: bool = True) -> bytes:
+    """One record: a response with its payload, or a revisit without. Of several equal responses none is referred to by name."""
     revisit = refers_to is not None
     http = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: " + str(length).encode() + b"\r\n\r\n"
     block = http if revisit else http + payload
-    fields = [("WARC-Type", "revisit" if revisit else "response"), ("WARC-Record-ID", record_id(page_id)), ("WARC-Date", DATE)]
+    fields = [("WARC-Type", "revisit" if revisit else "response"), ("WARC-Record-ID", name), ("WARC-Date", DATE)]
     fields += [("WARC-Target-URI", url)] if url is not None else []
     fields += [("WARC-Payload-Digest", f"sha1:{digest}"), ("X-Page-ID", "" if page_id is None else str(page_id)), ("X-Payload-Length", str(length))]
     if revisit:
-        fields += [("WARC-Profile", "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"), ("WARC-Refers-To", record_id(refers_to)), ("X-Refers-To-Page", str(refers_to))]
+        fields += [("WARC-Profile", "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"), ("X-Refers-To-Page", str(refers_to))]
+        fields += [("WARC-Refers-To", record_id(refers_to, digest))] if refers_alone else []
     fields += [("Content-Type", "application/http; msgtype=response"), ("Content-Length", str(len(block)))]
     return _head(fields) + block + b"\r\n\r\n"
 
@@ -91,8 +94,8 @@ class BundleWriter:
         self.waiting: list[tuple] = []
         self.rows: list[tuple] = []
 
-    def add(self, page_id: int | None, record: bytes) -> None:
-        self.waiting.append((page_id, record_id(page_id), self.uri, len(self.table), self.size, len(record)))
+    def add(self, page_id: int | None, name: str, record: bytes) -> None:
+        self.waiting.append((page_id, name, self.uri, len(self.table), self.size, len(record)))
         self.buffer.append(record)
         self.size += len(record)
         if self.size >= self.frame_bytes:
@@ -145,12 +148,22 @@ def read_record(uri: str, frame_at: int, frame_bytes: int, offset: int) -> tuple
     return head, payload
 
 
+def _sha1(html: str) -> F.Column:
+    return F.sha1(F.encode(F.coalesce(html, F.lit("")), "UTF-8"))
+
+
 def plan_records(pages: DataFrame, min_bytes: int = 0) -> DataFrame:
-    """``pages(page_id, url, html)`` with digest, payload_bytes and refers_to (null for responses)."""
+    """Of ``pages(page_id, url, html)`` those that aren't plain responses: page_id, sha1, alone, refers_to, refers_alone.
+
+    ``alone``: no other row has its page_id and payload. Payloads that stand once never leave the first aggregate's task.
+    """
     payload = F.encode(F.coalesce("html", F.lit("")), "UTF-8")
-    return pages.select("page_id", F.hex(F.unhex(F.sha1(payload))).alias("sha1"), F.octet_length(payload).cast("long").alias("payload_bytes")).transform(
-        lambda d: d.join(d.groupBy("sha1", "payload_bytes").agg(F.max("page_id").alias("last")), ["sha1", "payload_bytes"])
-    ).select("page_id", "sha1", "payload_bytes", F.when((F.col("payload_bytes") >= min_bytes) & (F.col("page_id") < F.col("last")), F.col("last")).alias("refers_to"))
+    rows = pages.select("page_id", _sha1("html").alias("sha1"), F.octet_length(payload).cast("long").alias("n")).groupBy("sha1", "n", "page_id").agg(F.count("*").alias("rows"))
+    rows = materialize(rows, "payloads")
+    last = rows.groupBy("sha1", "n").agg(F.max("page_id").alias("last"), F.max_by("rows", "page_id").alias("last_rows"), F.sum("rows").alias("all")).filter("all > 1")
+    met = rows.join(last, ["sha1", "n"])
+    revisit = (F.col("n") >= min_bytes) & (F.col("page_id") < F.col("last"))
+    return met.select("page_id", "sha1", (F.col("rows") == 1).alias("alone"), F.when(revisit, F.col("last")).alias("refers_to"), (F.col("last_rows") == 1).alias("refers_alone"))
 
 
 def write_warc(pages: DataFrame, folder: str | None = None, *, min_bytes: int = 0, frame_bytes: int = 1 << 18, bundle_bytes: int = 1 << 28) -> DataFrame:
@@ -164,10 +177,11 @@ def write_warc(pages: DataFrame, folder: str | None = None, *, min_bytes: int =
     text_batches(spark, 256)
     folder = folder or new_path(spark, "warc")
     rows = pages.select("page_id", "url", "html")
-    # of rows with one page_id, equal payloads have equal plans, so the payload's digest joins them safely
-    plan = plan_records(rows, min_bytes).distinct()
-    keyed = rows.withColumn("sha1", F.hex(F.unhex(F.sha1(F.encode(F.coalesce("html", F.lit("")), "UTF-8")))))
-    ready = keyed.join(plan, keyed["page_id"].eqNullSafe(plan["page_id"]) & (keyed["sha1"] == plan["sha1"])).select(keyed["page_id"], "url", keyed["sha1"], "payload_bytes", "refers_to", F.when(F.col("refers_to").isNull(), F.col("html")).alias("html"))
+    plan = plan_records(rows, min_bytes).withColumnsRenamed({"page_id": "_page", "sha1": "_sha1"})
+    keyed = rows.withColumn("sha1", _sha1("html")).withColumn("payload_bytes", F.octet_length(F.encode(F.coalesce("html", F.lit("")), "UTF-8")).cast("long"))
+    ready = keyed.join(plan, F.col("page_id").eqNullSafe(F.col("_page")) & (F.col("sha1") == F.col("_sha1")), "left").select(
+        "page_id", "url", "sha1", "payload_bytes", F.coalesce("alone", F.lit(True)).alias("alone"), "refers_to", F.coalesce("refers_alone", F.lit(True)).alias("refers_alone"), F.when(F.col("refers_to").isNull(), F.col("html")).alias("html")
+    )
 
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bundle = None
@@ -182,7 +196,8 @@ def write_warc(pages: DataFrame, folder: str | None = None, *, min_bytes: int =
                 bundle = bundle or BundleWriter(folder, frame_bytes)
                 digest = base64.b32encode(bytes.fromhex(row["sha1"])).decode()
                 payload = (row["html"] or "").encode("utf-8", "surrogatepass")
-                bundle.add(row["page_id"], build_record(row["page_id"], row["url"], payload, digest, row["payload_bytes"], row["refers_to"]))
+                name = record_id(row["page_id"], digest, row["alone"])
+                bundle.add(row["page_id"], name, build_record(name, row["page_id"], row["url"], payload, digest, row["payload_bytes"], row["refers_to"], row["refers_alone"]))
                 if bundle.at >= bundle_bytes:
                     yield index(bundle)
                     bundle = None
@@ -195,18 +210,20 @@ def write_warc(pages: DataFrame, folder: str | None = None, *, min_bytes: int =
 def read_warc(index: DataFrame) -> DataFrame:
     """Every record of the index's bundles, read from the files: page_id, record_type, digest, bytes, refers_to, payload.
 
-    A task reads one frame at a time. Responses' payloads are digested again; a difference is an error.
+    A bundle is read by one task, its seek table once and one frame at a time. Responses' payloads are digested again; a
+    difference is an error.
     """
-    frames = index.select("bundle", "frame", "frame_at", "frame_bytes").distinct()
+    # a bundle has as many frames as ``bundle_bytes`` and ``frame_bytes`` allow
+    frames = index.select("bundle", "frame", "frame_at", "frame_bytes").distinct().groupBy("bundle").agg(F.sort_array(F.collect_list(F.struct("frame", "frame_at", "frame_bytes"))).alias("frames"))
     schema = "page_id long, record_type string, payload_digest string, payload_bytes long, refers_to long, payload binary"
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tables: dict[str, list[tuple[int, int]]] = {}
-        for batch in batches:
-            for row in batch.to_pylist():
-                uri, n = row["bundle"], row["frame"]
-                table = tables.setdefault(uri, []) or tables.update({uri: seek_table(uri)}) or tables[uri]
-                if table[n][0] != row["frame_bytes"] or sum(c for c, _ in table[:n]) != row["frame_at"]:
+        for uri, frames in ((row["bundle"], row["frames"]) for batch in batches for row in batch.to_pylist()):
+            sizes = [c for c, _ in seek_table(uri)]
+            starts = [0, *accumulate(sizes)]
+            for row in frames:
+                n = row["frame"]
+                if sizes[n] != row["frame_bytes"] or starts[n] != row["frame_at"]:
                     raise ValueError(f"index and seek table of {uri} disagree at frame {n}")
                 out = []
                 for head, payload, _, _ in parse_records(read_frame(uri, row["frame_at"], row["frame_bytes"])):

@@ -95,11 +95,15 @@ def test_archives_round_trip(spark):
         assert r.payload_bytes == len(body) and r.payload_digest == base64.b32encode(hashlib.sha1(body).digest()).decode()
         to = last[html[r.page_id]]
         assert (r.record_type, r.refers_to) == (("revisit", to) if r.page_id is not None and r.page_id != to else ("response", None))
+    names, referred = [], set()
     for r in index.collect():  # random access by the index
         head, payload = warc.read_record(r.bundle, r.frame_at, r.frame_bytes, r.offset)
-        assert head["WARC-Record-ID"] == r.record_id == warc.record_id(r.page_id)
+        assert head["WARC-Record-ID"] == r.record_id
+        names.append(r.record_id)
+        referred |= {head["WARC-Refers-To"]} if "WARC-Refers-To" in head else set()
         assert payload == (html[r.page_id].encode() if head["WARC-Type"] == "response" else b"")
         assert sum(c for c, _ in warc.seek_table(r.bundle)[: r.frame]) == r.frame_at
+    assert len(set(names)) == len(PAGES) and referred and referred <= set(names)  # also of null and repeated page_ids
     assert warc.read_warc(warc.write_warc(pages.limit(0))).count() == 0
     assert warc.read_warc(warc.write_warc(pages, min_bytes=5)).filter("record_type = 'revisit'").filter("payload_bytes < 5").count() == 0
 
