@@ -131,17 +131,14 @@ def test_block_max_search_is_exact(monkeypatch):
             assert set(entries.tolist()) == set(np.flatnonzero((full > kth - 1e-9) & (full > 0)).tolist()) and np.allclose(full[entries], cosines)
 
 
-def test_toxicity_scores_against_all_pairs(spark):
-    """Every document against every example, by plain dictionaries."""
-    d = "/root/testdata/sf0.01"
-    docs, labels = spark.read.parquet(f"{d}/documents.parquet").select("doc_id", "text"), spark.read.parquet(f"{d}/labels.parquet")
-    model = fit_toxicity(docs, labels)
-    text = {r.doc_id: r.text or "" for r in docs.collect()}
+def brute_toxicity(docs, labels, model):
+    """Scores of every document against every example, by plain dictionaries; only the calibration curve is the model's."""
+    text = {r.doc_id: r.text or "" for r in docs.select("doc_id", "text").collect()}
     learnt = {r.doc_id: r.toxic for r in labels.collect() if zlib.crc32(str(r.doc_id).encode()) % 4 != 2 and r.doc_id in text}
     counts = {i: Counter("".join(c if ord(c) >= 128 or c.isalnum() else " " for c in t).translate(LOWER).split()) for i, t in text.items()}
     n, p = Counter(w for i in learnt for w in counts[i]), Counter(w for i, y in learnt.items() if y for w in counts[i])
     rows, toxic = len(learnt), sum(learnt.values())
-    assert len(n) == len(model.vocabulary) and rows == model.index.size.sum() > 200
+    assert len(n) == len(model.vocabulary) and rows == model.index.size.sum() > 40
 
     def weight(w):
         a, b, c, e = p[w], n[w] - p[w], toxic - p[w], rows - toxic - n[w] + p[w]
@@ -158,15 +155,23 @@ def test_toxicity_scores_against_all_pairs(spark):
     kinds: dict = {}
     for i in learnt:
         kinds.setdefault(frozenset(counts[i].items()), []).append(i)
-    got = {r.doc_id: r.toxicity_score for r in score_toxicity(docs, model).collect()}
-    assert len(got) == len(text) == 1000
+    scores = {}
     for i, v in units.items():
         near = sorted(((sum(x * units[g[0]].get(w, 0) for w, x in v.items()), g) for g in kinds.values()), key=lambda x: -x[0])
         near = [(c, g) for c, g in near if c > 0 and c >= near[min(25, len(near)) - 1][0] - 1e-9]
         close = [1 / (1.05 - min(c, 1)) for c, _ in near]
         up, down = sum(c * sum(learnt[j] for j in g) for c, (_, g) in zip(close, near)), sum(c * len(g) for c, (_, g) in zip(close, near))
         raw = (up + model.prior) / (down + 1) if sum(close) >= 1 else model.prior
-        assert got[i] == pytest.approx(float(np.interp(raw, *model.knots)), abs=2e-4)
+        scores[i] = float(np.interp(raw, *model.knots))
+    return scores
+
+
+def test_toxicity_scores_against_all_pairs(spark):
+    d = "/root/testdata/sf0.01"
+    docs, labels = spark.read.parquet(f"{d}/documents.parquet").select("doc_id", "text"), spark.read.parquet(f"{d}/labels.parquet")
+    model = fit_toxicity(docs, labels)
+    got = {r.doc_id: r.toxicity_score for r in score_toxicity(docs, model).collect()}
+    assert len(got) == 1000 and got == pytest.approx(brute_toxicity(docs, labels, model), abs=2e-4)
 
 
 def test_toxicity_on_held_out_rows(spark):
@@ -231,18 +236,11 @@ def test_paraphrased_leak(spark):
     assert find_leaks(spark.createDataFrame(docs, SCHEMA).limit(0), items).count() == 0
 
 
-def test_leaks_against_all_passages(spark):
-    """Every passage against every item by its longest common subsequence alone."""
-    d = "/root/testdata/sf0.001"
-    docs, bench = spark.read.parquet(f"{d}/documents.parquet"), spark.read.parquet(f"{d}/benchmark.parquet")
-    plain = lambda t: "".join(c if ord(c) >= 128 or c.isalnum() else " " for c in t or "").translate(LOWER).split()
-    items, rnd = {r.item_id: plain(r.text) for r in bench.collect()}, random.Random(6)
-    own = [r.text for r in docs.filter("length(text) between 200 and 800").orderBy("doc_id").limit(40).collect()]
-    changed = [(10_000 + i, f"{own[i % len(own)]} {' '.join(x if rnd.random() > (i % 5) / 10 else f'z{k}' for k, x in enumerate(w))} {own[(i + 7) % len(own)]}") for i, w in items.items()]
-    docs = docs.select("doc_id", "text").union(spark.createDataFrame(changed, SCHEMA))
+def brute_leaks(docs, items):
+    """Every passage against every item by its longest common subsequence alone: (doc_id, item_id) to its share."""
     masks, want = {i: _masks(w) for i, w in items.items()}, {}
-    for r in docs.collect():
-        words = plain(r.text)
+    for r in docs.select("doc_id", "text").collect():
+        words = plain_words(r.text)
         for first in range(0, len(words), 24):
             for i, w in items.items():
                 near = words[max(0, first - len(w)) : first + 48 + len(w)]
@@ -250,6 +248,21 @@ def test_leaks_against_all_passages(spark):
                     lcs = lcs_length(near, masks[i], len(w)) / len(w)
                     if lcs >= 0.6:
                         want[r.doc_id, i] = max(lcs, want.get((r.doc_id, i), 0))
+    return want
+
+
+def plain_words(text):
+    return "".join(c if ord(c) >= 128 or c.isalnum() else " " for c in text or "").translate(LOWER).split()
+
+
+def test_leaks_against_all_passages(spark):
+    d = "/root/testdata/sf0.001"
+    docs, bench = spark.read.parquet(f"{d}/documents.parquet"), spark.read.parquet(f"{d}/benchmark.parquet")
+    items, rnd = {r.item_id: plain_words(r.text) for r in bench.collect()}, random.Random(6)
+    own = [r.text for r in docs.filter("length(text) between 200 and 800").orderBy("doc_id").limit(40).collect()]
+    changed = [(10_000 + i, f"{own[i % len(own)]} {' '.join(x if rnd.random() > (i % 5) / 10 else f'z{k}' for k, x in enumerate(w))} {own[(i + 7) % len(own)]}") for i, w in items.items()]
+    docs = docs.select("doc_id", "text").union(spark.createDataFrame(changed, SCHEMA))
+    want = brute_leaks(docs, items)
     got = {(r.doc_id, r.item_id): r.lcs for r in find_leaks(docs, bench).collect()}
     assert len(want) > 30 and set(got) <= set(want) and all(got[k] <= want[k] for k in got)
     assert len(got) >= 0.9 * len(want) and all(k in got for k, v in want.items() if v >= 0.8)
@@ -369,13 +382,45 @@ def test_licences_within_lines_and_over_them(spark):
     assert (4, "GPL") not in got and {i for i, _ in got} == {1, 2, 3, 4, 6}
 
 
-def test_pipeline_stages(spark):
+def test_pipeline_stages_against_brute_force(spark):
     import corpus_pipeline
 
     d = "/root/testdata/sf0.001"
-    docs = spark.read.parquet(f"{d}/documents.parquet")
-    for _, stage in corpus_pipeline.STAGES[:-1]:
-        before, docs = docs, stage(spark, docs, d)
-        assert docs.columns == before.columns and docs.join(before, "doc_id", "left_anti").count() == 0
-    packed = corpus_pipeline.run(spark, d)
-    assert packed.select("doc_id").distinct().count() == docs.count()
+    docs, labels, bench = (spark.read.parquet(f"{d}/{t}.parquet") for t in ("documents", "labels", "benchmark"))
+    text = lambda df: {r.doc_id: r.text for r in df.collect()}
+    stages, before = dict(corpus_pipeline.STAGES), docs
+    assert list(stages) == ["toxicity", "near_dedup", "decontamination", "packing"]
+
+    scores = brute_toxicity(docs, labels, fit_toxicity(docs, labels))
+    after = stages["toxicity"](spark, before, d)
+    assert after.columns == docs.columns and text(after) == {i: t for i, t in text(before).items() if scores[i] < 0.3}
+
+    before = after
+    label, _ = brute_components(list(text(before).items()), 5, 80)
+    after = stages["near_dedup"](spark, before, d)
+    assert after.columns == docs.columns and text(after) == {i: t for i, t in text(before).items() if label[i] == i}
+
+    before = after
+    items = {r.item_id: plain_words(r.text) for r in bench.collect()}
+    bad = {i for (i, _), lcs in brute_leaks(before, items).items() if lcs >= 0.8}
+    after = stages["decontamination"](spark, before, d)
+    assert after.columns == docs.columns and bad and text(after) == {i: t for i, t in text(before).items() if i not in bad}
+
+    from tokenizers import Tokenizer
+
+    left, whole = text(after), Tokenizer.from_file(default_tokenizer())
+    lengths = {i: len(whole.encode(t or "", add_special_tokens=False).ids) + 1 for i, t in left.items()}
+    packed = stages["packing"](spark, after, d).collect()
+    found, fill = {}, {}
+    for r in packed:
+        found[r.doc_id] = found.get(r.doc_id, 0) + r.length
+        fill.setdefault(r.sequence_id, []).append((r.offset, r.length))
+    assert found == lengths
+    for pieces in fill.values():
+        at = 0
+        for offset, length in sorted(pieces):
+            assert offset == at
+            at += length
+        assert at <= 4096
+    assert len(fill) <= 1.02 * sum(lengths.values()) / 4096 + 1
+    assert sorted((r.doc_id, r.piece, r.length) for r in corpus_pipeline.run(spark, d).collect()) == sorted((r.doc_id, r.piece, r.length) for r in packed)
