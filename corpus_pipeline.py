@@ -18,7 +18,7 @@ def reject_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def deduplicate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group linked by five-word shingles at 80 % similarity."""
+    """One document of each group linked by five-word shingles at 80 % similarity, the width and share set for this pipeline."""
     return drop_near_duplicates(docs, width=5, percent=80)
 
 
@@ -34,7 +34,7 @@ def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 STAGES = [("toxicity", reject_toxic), ("near_dedup", deduplicate), ("decontamination", decontaminate), ("packing", pack)]
 
-#: No stage can be put in SQL; tests/llm compares each with a brute-force version.
+#: The stages can't be put in SQL; tests/llm compares the rows that each keeps with those of a brute-force version.
 ORACLE_SQL = None
 
 
