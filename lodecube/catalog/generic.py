@@ -120,7 +120,7 @@ add("limit_offset", lambda o: o.orderBy("o_orderkey").offset(20).limit(30).selec
 add("top_k", lambda o: o.orderBy(F.desc("o_totalprice"), "o_orderkey").limit(15).select("o_orderkey"), "SELECT o_orderkey FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 15", "orders")
 add("top_k_per_group", lambda o: o.withColumn("r", F.row_number().over(Window.partitionBy("o_orderpriority").orderBy(F.desc("o_totalprice"), "o_orderkey"))).filter("r <= 3").select("o_orderpriority", "o_orderkey"), "SELECT o_orderpriority, o_orderkey FROM orders QUALIFY row_number() OVER (PARTITION BY o_orderpriority ORDER BY o_totalprice DESC, o_orderkey) <= 3", "orders")
 for name, fn, sql in (("union", lambda a, b: a.union(b).distinct(), "UNION"), ("union_all", lambda a, b: a.union(b), "UNION ALL"), ("intersect", lambda a, b: a.intersect(b), "INTERSECT"), ("intersect_all", lambda a, b: a.intersectAll(b), "INTERSECT ALL"), ("except", lambda a, b: a.subtract(b), "EXCEPT"), ("except_all", lambda a, b: a.exceptAll(b), "EXCEPT ALL")):
-    add(f"set_{name}", lambda k, s, fn=fn: fn(k.filter("c_custkey <= 60").select(c("c_nationkey").alias("k")), s.select(c("s_nationkey").alias("k"))), f"SELECT c_nationkey AS k FROM customer WHERE c_custkey <= 60 {sql} SELECT s_nationkey FROM supplier", "customer", "supplier")
+    add(f"set_{name}", lambda k, s, fn=fn: fn(k.select(c("c_nationkey").alias("k")), s.select(c("s_nationkey").alias("k"))), f"SELECT c_nationkey AS k FROM customer {sql} SELECT s_nationkey FROM supplier", "customer", "supplier")
 
 # functions
 add("fn_concat_ws", lambda p: p.select("p_partkey", F.concat_ws("-", "p_brand", "p_type").alias("v")), "SELECT p_partkey, concat_ws('-', p_brand, p_type) AS v FROM part", "part")
@@ -138,8 +138,8 @@ add("fn_rounding", lambda l: l.select("l_orderkey", "l_linenumber", F.ceil("l_qu
 add("fn_pmod", lambda o: count_by(o, F.pmod(-c("o_orderkey"), F.lit(7)).alias("r")), "SELECT ((-o_orderkey) % 7 + 7) % 7 AS r, count(*) AS n FROM orders GROUP BY 1", "orders")
 add("fn_log_exp", lambda s: s.select("s_suppkey", F.round(F.ln(F.abs("s_acctbal") + 1), 9).alias("l"), F.round(F.exp(c("s_suppkey") % 5), 9).alias("e")), "SELECT s_suppkey, round(ln(abs(s_acctbal) + 1), 9) AS l, round(exp(s_suppkey % 5), 9) AS e FROM supplier", "supplier")
 add("fn_decimal", lambda o: o.agg(F.sum(c("o_totalprice").cast("decimal(18,2)")).cast("decimal(28,2)").alias("s")), "SELECT CAST(sum(CAST(o_totalprice AS DECIMAL(18,2))) AS DECIMAL(28,2)) AS s FROM orders", "orders")
-vec = lambda: F.transform(F.slice("embedding", 1, 6), lambda x: F.round(x.cast("double") * 1000).cast("bigint"))
-VEC_SQL = "list_transform(embedding[1:6], lambda x: CAST(round(CAST(x AS DOUBLE) * 1000) AS BIGINT))"
+vec = lambda: F.transform("embedding", lambda x: F.round(x.cast("double") * 1000).cast("bigint"))
+VEC_SQL = "list_transform(embedding, lambda x: CAST(round(CAST(x AS DOUBLE) * 1000) AS BIGINT))"
 for name, fn, sql in (
     ("transform", lambda: F.array_join(F.transform(vec(), lambda x: x * 2), ","), f"array_to_string(list_transform({VEC_SQL}, lambda x: x * 2), ',')"),
     ("filter", lambda: F.array_join(F.filter(vec(), lambda x: x > 0), ","), f"array_to_string(list_filter({VEC_SQL}, lambda x: x > 0), ',')"),

@@ -18,6 +18,7 @@ from ..sources.tables import DOC10, DOC_SQL, ROW_ORDER, STAR10, STAR15, doc_prof
 Query = Callable[[SparkSession, str], DataFrame]
 DOC_SHARES = ("55%", "42%", "31%", "19%", "12%", "6%", "3%", "1%", "0.9%", "0.3%", "0.2%")
 STAR_SHARES = ("10%", "6%", "4%", "2%", "1.5%", "1%", "0.5%", "0.25%")
+DOC_PARTS, PART_SHARES = (2, 4, 8, 11), ("55%", "12%", "3%", "0.9%")  # runs by support and number of parts
 HIERARCHIES = [("cn", "cr"), ("sn", "sr")]
 CUBE4 = ["rf", "ls", "os", "cr"]
 PARTS_SQL = f"(row_number() OVER (ORDER BY {', '.join(ROW_ORDER)}) - 1)"
@@ -154,10 +155,20 @@ def table_function(spark, d):
     return spark.sql("SELECT * FROM mine_itemsets(TABLE(orders_to_mine) WITH SINGLE PARTITION, 'os, op, oy', '2%', 3)")
 
 
-def inflated(spark, d):
+def inflated(spark, d, factor: int = 100):
     one = doc_profile(spark, d)
     n = one.count()
-    return measures.relative_support(mine_itemsets(measures.inflate(one, 100), DOC10, "6%"), 100 * n).select("itemset", "size", "support", "rel_support")
+    return measures.relative_support(mine_itemsets(measures.inflate(one, factor), DOC10, "6%"), factor * n).select("itemset", "size", "support", "rel_support")
+
+
+def inflated_parts(spark, d, factor: int = 100, parts: int = 4):
+    """Copies spread over the parts at random, through the by-part method."""
+    many = distributed.split_round_robin(measures.inflate(doc_profile(spark, d), factor), parts, key=[*DOC10, "copy"])
+    return distributed.mine_distributed(many, DOC10, "6%")
+
+
+def doc_parts(share: str, parts: int) -> Query:
+    return lambda spark, d: distributed.mine_distributed(distributed.split_round_robin(doc_profile(spark, d), parts, key=list(DOC10)), DOC10, share)
 
 
 def exact(spark, d):
@@ -165,6 +176,7 @@ def exact(spark, d):
     return measures.exactness(distributed.mine_distributed(parted(spark, d, 4), STAR10, "6%"), mine_itemsets(df, STAR10, "6%", engine="frame"))
 
 
+DEPENDENT = ["cn", "cr", "sn", "sr", "pt"]
 STAR6 = ["rf", "ls", "os", "op", "ms", "cr"]
 DOC6 = itemsets_sql(DOC_SQL, DOC10, "0.06")
 STAR6_3, STAR4_3 = (itemsets_sql(star_sql(STAR15), STAR15, s, 3) for s in ("0.06", "0.04"))
@@ -191,11 +203,13 @@ def queries() -> dict[str, Query]:
         "fi_forbid_item": lambda s, d: mine_itemsets(star10(s, d), STAR10, "6%", forbid=["rf=N", "ls=O"]),
         "fi_star": lambda s, d: star.mine_star(sales_star(s, d), ["rf", "cn", "pt"], "0.5%"),
         "fi_inflated_100": inflated,
+        "fi_inflated_1000": lambda s, d: inflated(s, d, 1000),
+        "dist_inflated_100_P4": inflated_parts,
         "fi_counts_by_size": lambda s, d: measures.count_itemsets(mine_itemsets(star10(s, d), STAR10, "4%")),
         "fi_exactness": exact,
         "fi_table_function": table_function,
         "fi_advice": lambda s, d: star.suggest_parameters(star_view(s, d, ["rf", "os", "ms", "cn", "cr", "pt"]), ["rf", "os", "ms", "cn", "cr", "pt"]),
-        "fi_dependencies": lambda s, d: s.createDataFrame(star.dependencies(star_view(s, d, ["cn", "cr", "sn", "sr", "pt"]), ["cn", "cr", "sn", "sr", "pt"]), "finer string, coarser string"),
+        "fi_dependencies": lambda s, d: s.createDataFrame(star.dependencies(star_view(s, d, DEPENDENT), DEPENDENT), "finer string, coarser string"),
         "part_sizes": lambda s, d: parted(s, d, 11).groupBy("part_id").agg(F.count("*").alias("n")),
         "local_thresholds": lambda s, d: distributed.part_table(parted(s, d, 11), "0.5%"),
         "dist_local_counts": dist_local,
@@ -211,6 +225,7 @@ def queries() -> dict[str, Query]:
         "rules_strict_6pct": rules_of(star_items("6%"), strict=True),
         "rules_strict_4pct": rules_of(star_items("4%"), strict=True),
         "rules_no_hierarchy": lambda s, d: rules.drop_hierarchical(rules_of(star_items("4%"))(s, d), HIERARCHIES),
+        "rules_no_hierarchy_declared": lambda s, d: rules.drop_hierarchical(rules_of(doc_items("12%"))(s, d), [("nl", "len")]),
         "rule_counts": lambda s, d: rules.rule_counts(doc_items("12%")(s, d), "80%"),
         "stats_numeric": lambda s, d: star.describe_numeric(load(s, d, "lineitem"), ["l_quantity", "l_linenumber"]).select("column", "n", F.round("mean", 6).alias("mean"), F.round("stddev", 6).alias("stddev"), "min", "median", "max"),
         "stats_outliers_zscore": lambda s, d: star.outliers_zscore(load(s, d, "events"), "value", 2.0).select("event_id"),
@@ -225,6 +240,7 @@ def queries() -> dict[str, Query]:
     q |= {f"rule_counts_star15_{share_name(s)}": lambda spark, d, s=s: rules.rule_counts(star_items(s, None)(spark, d), "80%") for s in ("6%", "4%")}
     q["rules_star15_no_hierarchy"] = lambda s, d: rules.drop_hierarchical(rules_of(star_items("4%", None))(s, d), HIERARCHIES)
     q |= {f"dist_star15_P11_{share_name(s)}": lambda spark, d, s=s: distributed.mine_distributed(parted(spark, d, 11, STAR15), STAR15, s) for s in STAR_SHARES}
+    q |= {f"dist_docprofile_P{p}_{share_name(s)}": doc_parts(s, p) for p in DOC_PARTS for s in PART_SHARES}
     q |= {f"fi_star10_{share_name(s)}": lambda spark, d, s=s: mine_itemsets(star10(spark, d), STAR10, s) for s in ("10%", "6%", "4%", "1%", "0.5%")}
     q |= {f"dist_final_P{p}": lambda spark, d, p=p: distributed.mine_distributed(parted(spark, d, p), STAR10, "4%") for p in (1, 2, 4, 6, 8, 10, 11, 16)}
     return q
@@ -258,10 +274,16 @@ def oracle_sql() -> dict[str, str]:
         "fi_forbid_item": f"SELECT * FROM ({at('0.06')}) WHERE NOT list_has_any(string_split(itemset, '|'), ['rf=N', 'ls=O'])",
         "fi_star": itemsets_sql(star_sql(["rf", "cn", "pt"]), ["rf", "cn", "pt"], "0.005"),
         "fi_inflated_100": f"SELECT itemset, size, 100 * support AS support, round(support / (SELECT count(*) FROM documents), 9) AS rel_support FROM ({DOC6})",
+        "fi_inflated_1000": f"SELECT itemset, size, 1000 * support AS support, round(support / (SELECT count(*) FROM documents), 9) AS rel_support FROM ({DOC6})",
+        "dist_inflated_100_P4": f"SELECT itemset, size, 100 * support AS support FROM ({DOC6})",
+        "rules_no_hierarchy_declared": f"SELECT * FROM ({rules_sql(itemsets_sql(DOC_SQL, DOC10, '0.12'), '0.8')}) WHERE NOT (antecedent LIKE '%nl=%' AND consequent LIKE '%len=%')",
         "fi_counts_by_size": f"SELECT size, count(*) AS itemsets FROM ({four}) GROUP BY size",
         "fi_exactness": f"SELECT n AS found, n AS true, n AS common, CAST(1 AS DOUBLE) AS precision, CAST(1 AS DOUBLE) AS recall FROM (SELECT count(*) AS n FROM ({at('0.06')}))",
         "fi_table_function": itemsets_sql("SELECT o_orderstatus AS os, o_orderpriority AS op, year(o_orderdate) AS oy FROM orders", ["os", "op", "oy"], "0.02"),
-        "fi_dependencies": "SELECT * FROM (VALUES ('cn', 'cr'), ('sn', 'sr')) t(finer, coarser)",
+        "fi_dependencies": f"WITH base AS MATERIALIZED ({star_sql(DEPENDENT)}) " + " UNION ALL ".join(
+            f"SELECT '{a}' AS finer, '{b}' AS coarser WHERE (SELECT max(k) = 1 AND count(*) BETWEEN 2 AND (SELECT count(*) - 1 FROM base) FROM (SELECT count(DISTINCT {b}) AS k FROM base GROUP BY {a})) AND (SELECT count(DISTINCT {b}) > 1 FROM base)"
+            for a in DEPENDENT for b in DEPENDENT if a != b
+        ),
         "part_sizes": f"SELECT part_id, count(*) AS n FROM ({parted_sql(11)}) GROUP BY part_id",
         "local_thresholds": f"WITH b AS ({parted_sql(11)}), t AS (SELECT CAST(ceil(0.005 * count(*)) AS BIGINT) AS g, count(*) AS n FROM b) SELECT part_id, count(*) AS n, CAST((count(*) * (SELECT g FROM t) + (SELECT n FROM t) - 1) // (SELECT n FROM t) AS BIGINT) AS local_min FROM b GROUP BY part_id",
         "dist_local_counts": local + "SELECT part_id, itemset, size, support FROM local",
@@ -285,5 +307,6 @@ def oracle_sql() -> dict[str, str]:
     o |= {f"fi_docprofile_{share_name(s)}": itemsets_sql(DOC_SQL, DOC10, decimal(s)) for s in DOC_SHARES}
     o |= {f"fi_star15_k3_{share_name(s)}": itemsets_sql(star_sql(STAR15), STAR15, decimal(s), 3) for s in STAR_SHARES}
     o |= {f"fi_star10_{share_name(s)}": at(decimal(s)) for s in ("10%", "6%", "4%", "1%", "0.5%")}
+    o |= {f"dist_docprofile_P{p}_{share_name(s)}": itemsets_sql(DOC_SQL, DOC10, decimal(s)) for p in DOC_PARTS for s in PART_SHARES}
     o |= {f"dist_final_P{p}": four for p in (1, 2, 4, 6, 8, 10, 11, 16)}
     return o

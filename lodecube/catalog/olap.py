@@ -15,12 +15,18 @@ from ..mining.distributed import split_round_robin
 from ..mining.measures import part_bytes
 from ..plans.workspace import new_path
 from ..sources import formats
-from ..sources.tables import ROW_ORDER, STAR_FROM, load
+from ..sources.tables import ROW_ORDER, STAR15, STAR_FROM, load, star_sql
 
 Query = Callable[[SparkSession, str], DataFrame]
 REGION_YEAR = CubeQuery(("cr", "oy"))
 CENTS = "CAST(sum(CAST(round(l_extendedprice * 100) AS BIGINT)) AS BIGINT) AS cents"
 ROWS = "count(*) AS rows"
+#: relation, referring table and column, dimension and its key
+RELATIONS = [
+    ("orders", "lineitem", "l_orderkey", "orders", "o_orderkey"), ("customer", "orders", "o_custkey", "customer", "c_custkey"), ("cnation", "customer", "c_nationkey", "nation", "n_nationkey"),
+    ("cregion", "nation", "n_regionkey", "region", "r_regionkey"), ("supplier", "lineitem", "l_suppkey", "supplier", "s_suppkey"), ("snation", "supplier", "s_nationkey", "nation", "n_nationkey"),
+    ("sregion", "nation", "n_regionkey", "region", "r_regionkey"), ("part", "lineitem", "l_partkey", "part", "p_partkey"),
+]
 CUTOFF = "timestamp '2001-01-01 00:00:00'"
 
 
@@ -70,7 +76,22 @@ def asof_priority(s, d):
 
 def views_answer(s, d):
     model = sales_star(s, d)
-    return views.answer(views.materialize_views(model, [("cr", "oy"), ("cr", "ms", "oy"), ("cn",)]), model, REGION_YEAR)[0]
+    return views.answer(views.materialize_views(model), model, REGION_YEAR)[0]
+
+
+def views_sizes(s, d):
+    """Rows of each of the prebuilt aggregates."""
+    store = views.materialize_views(sales_star(s, d))
+    return s.createDataFrame([(",".join(v), n) for v, (_, n) in store.views.items()], "view string, rows bigint")
+
+
+def result_cache(s, d):
+    """A query's second answer comes from the cache, another query's doesn't."""
+    cache, model = views.ResultCache(1 << 20), sales_star(s, d)
+    cache.get(model, REGION_YEAR, "1")
+    again = cache.get(model, REGION_YEAR, "1")
+    cache.get(model, CubeQuery(("cr",)), "1")
+    return again.withColumns({"hits": F.lit(cache.hits), "misses": F.lit(cache.misses)})
 
 
 def orders_delta(s, d) -> delta.DeltaTable:
@@ -112,10 +133,9 @@ def index_and(s, d, combine=colindex.intersect):
 
 
 def codec_round_trip(s, d):
-    """Lists that differ after coding and decoding: none."""
+    """Every record of every list, after coding and decoding."""
     index = colindex.build_index(numbered(s, d), "source", "row_id", 1 << 12)
-    back = colindex.decompress_index(colindex.compress_index(index))
-    return index.select("value", "chunk", "doc_ids").exceptAll(back)
+    return colindex.decompress_index(colindex.compress_index(index)).select("value", "chunk", F.explode("doc_ids").alias("row_id"))
 
 
 def delta_code_round_trip(s, d):
@@ -195,12 +215,14 @@ def queries() -> dict[str, Query]:
         "olap_asof_priority": asof_priority,
         "olap_parts_merge": star(query.aggregate_by_parts, REGION_YEAR, 4, ["l_orderkey"]),
         "olap_views_answer": views_answer,
+        "olap_views_sizes": views_sizes,
+        "olap_result_cache": result_cache,
         "olap_delta_read": delta_query,
         "olap_delta_compacted": lambda s, d: delta_query(s, d, True),
         "olap_delta_freshness": lambda s, d: orders_delta(s, d).freshness().select("main_version", "latest_version", "main_rows", "delta_rows", F.round("delta_fraction", 9).alias("delta_fraction")),
         "olap_late_decode": late_decode,
         "olap_dictionary": lambda s, d: colindex.build_dictionary(load(s, d, "part"), ["p_brand", "p_type"]),
-        "olap_index": lambda s, d: colindex.build_index(numbered(s, d), "lang", "row_id").select("value", "chunk", "df", F.array_join(F.slice("doc_ids", 1, 20), ",").alias("first_ids")),
+        "olap_index": lambda s, d: colindex.build_index(numbered(s, d), "lang", "row_id").select("value", "chunk", "df", F.explode("doc_ids").alias("row_id")),
         "olap_index_and": index_and,
         "olap_index_or": lambda s, d: index_and(s, d, colindex.unite),
         "olap_golomb_round_trip": codec_round_trip,
@@ -227,6 +249,8 @@ def oracle_sql() -> dict[str, str]:
         "olap_region_year": region_year,
         "olap_parts_merge": region_year,
         "olap_views_answer": region_year,
+        "olap_result_cache": f"SELECT *, 1 AS hits, 2 AS misses FROM ({region_year})",
+        "olap_views_sizes": f"WITH base AS MATERIALIZED ({star_sql(STAR15)}) " + " UNION ALL ".join(f"SELECT '{','.join(v)}' AS view, count(*) AS rows FROM (SELECT DISTINCT {', '.join(v)} FROM base)" for v in views.VIEW_SETS),
         "olap_brand_type": "SELECT p_brand AS pb, p_type AS pt, CAST(sum(CAST(l_quantity AS BIGINT)) AS BIGINT) AS qty FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY 1, 2",
         "olap_slice_segment": f"SELECT o_orderpriority AS op, {CENTS}, {ROWS} FROM {f} WHERE c_mktsegment = 'BUILDING' GROUP BY 1",
         "olap_dice": f"SELECT {cn}, {CENTS}, {ROWS} FROM {f} WHERE l_returnflag IN ('A', 'R') AND l_shipdate >= timestamp '1997-01-01' AND l_shipdate < timestamp '1999-01-01' AND cr.r_name IN ('ASIA', 'EUROPE') GROUP BY 1",
@@ -250,13 +274,13 @@ def oracle_sql() -> dict[str, str]:
         "olap_delta_freshness": f"WITH n AS (SELECT count(*) FILTER (o_orderdate < {CUTOFF}) AS m, count(*) FILTER (o_orderdate >= {CUTOFF}) + count(*) FILTER (o_orderkey % 97 = 0) + count(*) FILTER (o_orderkey % 101 = 0) AS c FROM orders) SELECT 0 AS main_version, 3 AS latest_version, m AS main_rows, c AS delta_rows, round(c / (m + c), 9) AS delta_fraction FROM n",
         "olap_late_decode": "SELECT o_orderpriority, count(*) AS orders FROM orders GROUP BY 1",
         "olap_dictionary": " UNION ALL ".join(f"SELECT '{a}' AS attr, CAST(row_number() OVER (ORDER BY {a}) - 1 AS INT) AS code, {a} AS value, count(*) AS freq FROM part GROUP BY {a}" for a in ("p_brand", "p_type")),
-        "olap_index": "SELECT lang AS value, doc_id // 65536 AS chunk, CAST(count(*) AS INT) AS df, array_to_string((list(doc_id ORDER BY doc_id))[1:20], ',') AS first_ids FROM documents GROUP BY 1, 2",
+        "olap_index": "SELECT lang AS value, doc_id // 65536 AS chunk, CAST(count(*) OVER (PARTITION BY lang, doc_id // 65536) AS INT) AS df, doc_id AS row_id FROM documents",
         "olap_index_and": "SELECT doc_id AS row_id FROM documents WHERE lang = 'en' AND source = 'src0'",
         "olap_index_or": "SELECT doc_id AS row_id FROM documents WHERE lang = 'en' OR source = 'src0'",
-        "olap_golomb_round_trip": "SELECT source AS value, CAST(0 AS BIGINT) AS chunk, [doc_id] AS doc_ids FROM documents WHERE false",
+        "olap_golomb_round_trip": "SELECT source AS value, doc_id // 4096 AS chunk, doc_id AS row_id FROM documents",
         "olap_delta_code_round_trip": "SELECT lang AS value, count(*) AS records FROM documents GROUP BY 1",
         "olap_top_values": "SELECT o_totalprice FROM orders ORDER BY o_totalprice DESC LIMIT 20",
-        "olap_orphans": " UNION ALL ".join(f"SELECT '{n}' AS relation, CAST(0 AS BIGINT) AS orphans" for n in ("orders", "customer", "cnation", "cregion", "supplier", "snation", "sregion", "part")),
+        "olap_orphans": " UNION ALL ".join(f"SELECT '{n}' AS relation, count(*) AS orphans FROM {a} WHERE {x} IS NOT NULL AND {x} NOT IN (SELECT {y} FROM {b})" for n, a, x, b, y in RELATIONS),
         "olap_integrity": "SELECT 'nation' AS failed, CAST(0 AS BIGINT) AS failed_after",
         "olap_column_cache": "SELECT o_orderstatus, count(*) AS orders FROM orders GROUP BY 1",
     }

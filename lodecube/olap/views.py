@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections import OrderedDict
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
@@ -37,6 +38,32 @@ def materialize_views(model: StarModel, sets: list[tuple[str, ...]] = VIEW_SETS,
     return ViewStore(out)
 
 
+class ResultCache:
+    """Whole results of queries, kept as written tables up to a number of rows; any change of the facts' version misses.
+
+    What a row store's result cache does: only the very same query hits. The result used longest ago goes first.
+    """
+
+    def __init__(self, max_rows: int):
+        self.max_rows, self.hits, self.misses = max_rows, 0, 0
+        self.held: OrderedDict[tuple[CubeQuery, str], tuple[DataFrame, int]] = OrderedDict()
+
+    def get(self, model: StarModel, q: CubeQuery, version: str) -> DataFrame:
+        key = (q, version)
+        if key in self.held:
+            self.hits += 1
+            self.held.move_to_end(key)
+            return self.held[key][0]
+        self.misses += 1
+        result = materialize(run(model, q), "result")
+        rows = result.count()
+        while self.held and sum(n for _, n in self.held.values()) + rows > self.max_rows:
+            self.held.popitem(last=False)
+        if rows <= self.max_rows:
+            self.held[key] = (result, rows)
+        return result
+
+
 def answer(store: ViewStore, model: StarModel, q: CubeQuery) -> tuple[DataFrame, tuple[str, ...] | None]:
     """The query's result and the view that gave it; sums of sums, or base rows if no view covers it."""
     view = store.covering(q)

@@ -30,7 +30,7 @@ SELECT {columns} FROM found"""
 def rules_sql(found: str, share: str, consequent: str = "any", strict: bool = False, columns: str = "antecedent, consequent, support, antecedent_support, confidence") -> str:
     """Rules over an itemsets query."""
     masks = "range(1, (1 << len(items)) - 1)" if consequent == "any" else "list_transform(range(0, len(items)), lambda i: (1 << len(items)) - 1 - (1 << i))"
-    return f"""WITH f AS ({found}), s AS (SELECT string_split(itemset, '|') AS items, support FROM f WHERE size >= 2),
+    return f"""WITH f AS MATERIALIZED ({found}), s AS (SELECT string_split(itemset, '|') AS items, support FROM f WHERE size >= 2),
 m AS (SELECT items, support, unnest({masks}) AS mask FROM s),
 r AS (SELECT array_to_string(list_filter(items, lambda x, i: (mask >> (i - 1)) & 1 = 1), '|') AS antecedent,
   array_to_string(list_filter(items, lambda x, i: (mask >> (i - 1)) & 1 = 0), '|') AS consequent, support FROM m),
