@@ -215,6 +215,7 @@ def read_warc(index: DataFrame) -> DataFrame:
     """
     # a bundle has as many frames as ``bundle_bytes`` and ``frame_bytes`` allow
     frames = index.select("bundle", "frame", "frame_at", "frame_bytes").distinct().groupBy("bundle").agg(F.sort_array(F.collect_list(F.struct("frame", "frame_at", "frame_bytes"))).alias("frames"))
+    frames = frames.repartition(max(1, index.select("bundle").distinct().count()))  # a short row stands for a whole bundle
     schema = "page_id long, record_type string, payload_digest string, payload_bytes long, refers_to long, payload binary"
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
