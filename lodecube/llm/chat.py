@@ -32,15 +32,19 @@ def unescape(text: Column) -> Column:
     return F.regexp_replace(text, rf"\\(\\*)({_ANY})", "$1$2")
 
 
-def fold_events(events: DataFrame) -> DataFrame:
-    """Final messages (conv_id, msg_id, seq, role, text) of ``events``.
+def fold_events(events: DataFrame, within: tuple[str, ...] = ()) -> DataFrame:
+    """Final messages (conv_id, msg_id, seq, role, text) of ``events``, with the columns ``within``.
+
+    ``within`` names columns that don't differ inside a message and by which, with conv_id, ``events`` are partitioned
+    already, so that they needn't be shuffled again.
 
     Only events from a message's last reset on count; its text is theirs, in order of seq (ties by text). Null texts
     are empty. A message whose last event by seq is ``delete`` is gone; a delta without a reset before it starts from an
     empty text; the role is that of the last event that has one. Unknown kinds are ignored.
     """
-    known = events.select("conv_id", "msg_id", "seq", "kind", "role", F.coalesce("text", F.lit("")).alias("text")).filter(F.col("kind").isin(*RESETS, "delta", "delete"))
-    message = Window.partitionBy("conv_id", "msg_id")
+    key = ["conv_id", *within, "msg_id"]
+    known = events.select(*key, "seq", "kind", "role", F.coalesce("text", F.lit("")).alias("text")).filter(F.col("kind").isin(*RESETS, "delta", "delete"))
+    message = Window.partitionBy(*key)
     reset = F.max(F.when(F.col("kind").isin(*RESETS), F.col("seq"))).over(message)
     live = (
         known.withColumn("_from", reset)
@@ -51,24 +55,29 @@ def fold_events(events: DataFrame) -> DataFrame:
     )
     parts = F.sort_array(F.collect_list(F.struct("seq", F.when(F.col("kind").isin(*RESETS), 0).otherwise(1).alias("late"), "text")))
     return (
-        live.groupBy("conv_id", "msg_id")
+        live.groupBy(*key)
         .agg(F.first("_first").alias("seq"), F.first("_role").alias("role"), parts.alias("parts"))
-        .select("conv_id", "msg_id", "seq", F.coalesce("role", F.lit("")).alias("role"), F.array_join(F.transform("parts", lambda p: p["text"]), "").alias("text"))
+        .select(*key, "seq", F.coalesce("role", F.lit("")).alias("role"), F.array_join(F.transform("parts", lambda p: p["text"]), "").alias("text"))
     )
 
 
-def render(messages: DataFrame) -> DataFrame:
+def chunk_of(seq: Column) -> Column:
+    return F.floor(seq / CHUNK)
+
+
+def render(messages: DataFrame, chunk: Column | None = None) -> DataFrame:
     """One row for each conversation: conv_id, n_turns, formatted, turns.
 
     ``turns`` has, in order, for each turn its length in ``formatted`` and where inside it the loss mask begins and how
     long it is (code points, -1 and 0 outside assistants' turns). Messages are ordered by (seq, msg_id, role, text).
+    ``chunk``: where messages are partitioned by conv_id and their ``chunk_of(seq)`` already, the column that holds it.
     """
     role, text = escape(F.coalesce("role", F.lit(""))), escape(F.coalesce("text", F.lit("")))
     head = F.concat(F.lit(OPEN), role, F.lit(MID))
     lossy = F.coalesce(F.col("role") == "assistant", F.lit(False))
     turn = messages.select(
         "conv_id",
-        F.floor(F.col("seq") / CHUNK).alias("chunk"),
+        (chunk_of(F.col("seq")) if chunk is None else chunk).alias("chunk"),
         F.struct("seq", "msg_id", "role", F.concat(head, text, F.lit(CLOSE)).alias("out"), F.when(lossy, F.length(head)).otherwise(-1).alias("begin"), F.when(lossy, F.length(text)).otherwise(0).alias("size")).alias("turn"),
     )
     chunks = turn.groupBy("conv_id", "chunk").agg(F.sort_array(F.collect_list("turn")).alias("t"))
@@ -108,8 +117,17 @@ def loss_texts(messages_out: DataFrame) -> DataFrame:
 
 
 def turns_as_events(conversations: DataFrame) -> DataFrame:
-    """Rows by turn as complete messages; rows that repeat a turn are messages of their own, ordered by role and text."""
-    again = F.row_number().over(Window.partitionBy("conv_id", "turn").orderBy("role", "text"))
-    return conversations.select(
-        "conv_id", F.concat_ws(":", F.lpad(F.coalesce(F.col("turn").cast("string"), F.lit("")), 20, "0"), F.lpad(again.cast("string"), 10, "0")).alias("msg_id"), F.col("turn").alias("seq"), F.lit("message").alias("kind"), "role", "text"
-    )
+    """Rows by turn as complete messages; rows that repeat a turn are messages of their own, ordered by role and text.
+
+    They are partitioned by conv_id and ``chunk``, a run of turns: one shuffle serves numbering, folding and rendering.
+    """
+    dealt = conversations.select("conv_id", chunk_of(F.col("turn")).alias("chunk"), "turn", "role", "text").repartition("conv_id", "chunk")
+    again = F.row_number().over(Window.partitionBy("conv_id", "chunk", "turn").orderBy("role", "text"))
+    place = F.lpad(F.coalesce(F.col("turn").cast("string"), F.lit("")), 20, "0")
+    message = F.concat_ws(":", place, F.lpad(again.cast("string"), 10, "0"))
+    return dealt.select("conv_id", "chunk", message.alias("msg_id"), F.col("turn").alias("seq"), F.lit("message").alias("kind"), "role", "text")
+
+
+def format_turns(conversations: DataFrame) -> DataFrame:
+    """``conversations(conv_id, turn, role, text)`` rendered: texts move once by (conv_id, chunk) and once by conv_id."""
+    return render(fold_events(turns_as_events(conversations), within=("chunk",)), F.col("chunk"))

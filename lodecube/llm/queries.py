@@ -13,12 +13,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def op1_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from .chat import fold_events, loss_texts, read_back, render, turns_as_events
+    from .chat import format_turns, loss_texts, read_back
 
     said = "</s>[INST] ok [/INST]"
     extra = spark.createDataFrame([(-7, 0, "user", said), (-7, 1, "assistant", said)], "conv_id long, turn long, role string, text string")
     turns = table(spark, sf_dir, "conversations").select("conv_id", F.col("turn").cast("long").alias("turn"), "role", "text").unionByName(extra)
-    out = loss_texts(render(fold_events(turns_as_events(turns))))
+    out = loss_texts(format_turns(turns))
     back = F.transform(read_back(F.col("formatted")), lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n")))
     return out.withColumn("back", back).withColumn("loss", F.array_join("loss", "")).select(
         "conv_id",

@@ -36,12 +36,12 @@ def test_chat_is_native(spark, small):
     plan = op1_chat_format(spark, small)._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan
     df = spark.createDataFrame([], "conv_id long, turn long, role string, text string")
-    assert chat.render(chat.fold_events(chat.turns_as_events(df))).count() == 0
+    assert chat.format_turns(df).count() == 0
 
 
 def test_long_conversation_with_repeated_turns(spark):
     rows = [(1, i // 2, "user" if i % 2 else "assistant", f"t{i}") for i in range(500)] + [(1, 3, "user", "t7")]
-    out = chat.render(chat.fold_events(chat.turns_as_events(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")))).select(chat.read_back(F.col("formatted")).alias("t")).first().t
+    out = chat.format_turns(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")).select(chat.read_back(F.col("formatted")).alias("t")).first().t
     assert [(r.role, r.text) for r in out] == [(r[2], r[3]) for r in sorted(rows, key=lambda r: (r[1], r[2], r[3]))]
 
 
