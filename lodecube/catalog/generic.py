@@ -89,9 +89,19 @@ add("agg_two_distincts", lambda l: l.groupBy("l_returnflag").agg(F.count_distinc
 add("agg_rollup", lambda l: l.rollup("l_returnflag", "l_linestatus").agg(F.count("*").alias("n"), F.grouping_id().cast("int").alias("g")), "SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(GROUPING(l_returnflag, l_linestatus) AS INT) AS g FROM lineitem GROUP BY ROLLUP (l_returnflag, l_linestatus)", "lineitem")
 add("agg_cube", lambda l: l.cube("l_returnflag", "l_linestatus").agg(F.count("*").alias("n"), F.grouping_id().cast("int").alias("g")), "SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(GROUPING(l_returnflag, l_linestatus) AS INT) AS g FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)", "lineitem")
 add("agg_grouping_sets", lambda l: l.groupingSets([[c("l_returnflag")], [c("l_linestatus")]], c("l_returnflag"), c("l_linestatus")).agg(F.count("*").alias("n")), "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus))", "lineitem")
-add("agg_approx_distinct", lambda l: l.agg((F.abs(F.approx_count_distinct("l_partkey", 0.02) / F.count_distinct("l_partkey") - 1) <= 0.06).alias("within")), "SELECT true AS within", "lineitem")
+add(
+    "agg_approx_distinct",
+    lambda l: l.agg(F.count_distinct("l_partkey").alias("exact"), (F.abs(F.approx_count_distinct("l_partkey", 0.02) / F.count_distinct("l_partkey") - 1) <= 0.06).alias("within")),
+    "SELECT count(DISTINCT l_partkey) AS exact, true AS within FROM lineitem",
+    "lineitem",
+)
 add("agg_percentile", lambda l: l.groupBy("l_returnflag").agg(F.expr("percentile(l_quantity, 0.5)").alias("median"), F.expr("percentile(l_quantity, 0.9)").alias("p90")), "SELECT l_returnflag, quantile_cont(l_quantity, 0.5) AS median, quantile_cont(l_quantity, 0.9) AS p90 FROM lineitem GROUP BY 1", "lineitem")
-add("agg_percentile_approx", lambda l: l.agg((F.abs(F.percentile_approx("l_quantity", 0.5, 10000) - F.expr("percentile(l_quantity, 0.5)")) <= 1).alias("near")), "SELECT true AS near", "lineitem")
+add(
+    "agg_percentile_approx",
+    lambda l: l.groupBy("l_linenumber").agg(F.percentile_approx("l_quantity", F.lit(0.5), F.lit(1_000_000)).alias("middle")),
+    "SELECT l_linenumber, quantile_disc(l_quantity, 0.5) AS middle FROM lineitem GROUP BY 1",
+    "lineitem",
+)
 add("agg_statistics", lambda l: l.agg(F.round(F.corr("l_quantity", "l_extendedprice"), 6).alias("corr"), F.round(F.stddev_samp("l_quantity"), 6).alias("dev"), F.round(F.var_pop("l_quantity"), 5).alias("var")), "SELECT round(corr(l_quantity, l_extendedprice), 6) AS corr, round(stddev_samp(l_quantity), 6) AS dev, round(var_pop(l_quantity), 5) AS var FROM lineitem", "lineitem")
 add("agg_collect", lambda e: e.groupBy("user_id").agg(F.array_join(F.sort_array(F.collect_set("event_type")), ",").alias("kinds"), F.size(F.collect_list("event_id")).alias("n")), "SELECT user_id, array_to_string(list_sort(list(DISTINCT event_type)), ',') AS kinds, CAST(count(*) AS INT) AS n FROM events GROUP BY 1", "events")
 add("agg_max_by", lambda o: o.groupBy("o_custkey").agg(F.max_by("o_orderkey", F.struct("o_totalprice", "o_orderkey")).alias("dearest"), F.min_by("o_orderkey", F.struct("o_totalprice", "o_orderkey")).alias("cheapest")), "SELECT o_custkey, arg_max(o_orderkey, (o_totalprice, o_orderkey)) AS dearest, arg_min(o_orderkey, (o_totalprice, o_orderkey)) AS cheapest FROM orders GROUP BY 1", "orders")
@@ -161,7 +171,14 @@ add("map_entries", lambda e: e.groupBy("user_id").agg(F.map_from_entries(F.sort_
 add("json_path", lambda e: e.select("event_id", F.get_json_object("props", "$.k").cast("int").alias("k")), "SELECT event_id, CAST(json_extract(props, '$.k') AS INT) AS k FROM events", "events")
 add("json_parse", lambda e: e.groupBy("event_type").agg(F.sum(F.from_json("props", "k int")["k"]).alias("k")), "SELECT event_type, CAST(sum(CAST(json_extract(props, '$.k') AS INT)) AS BIGINT) AS k FROM events GROUP BY 1", "events")
 add("json_write", lambda r: r.select(F.to_json(F.struct("r_regionkey", "r_name")).alias("j")), "SELECT '{\"r_regionkey\":' || r_regionkey || ',\"r_name\":\"' || r_name || '\"}' AS j FROM region", "region")
-add("fn_hash_spread", lambda o: o.groupBy(F.pmod(F.xxhash64("o_orderkey"), F.lit(8)).alias("b")).agg(F.count("*").alias("n")).agg((F.max("n") < 2 * F.min("n")).alias("even"), F.count("*").alias("buckets")), "SELECT true AS even, CAST(8 AS BIGINT) AS buckets", "orders")
+add(
+    "fn_hash_spread",
+    lambda o: o.groupBy(F.pmod(F.xxhash64("o_orderkey"), F.lit(8)).alias("b"))
+    .agg(F.count("*").alias("n"), F.count_distinct("o_orderkey").alias("k"), F.count_distinct(F.xxhash64("o_orderkey")).alias("h"))
+    .agg((F.max("n") < 2 * F.min("n")).alias("even"), F.count("*").alias("buckets"), F.sum("n").alias("rows"), F.sum("k").alias("keys"), F.sum("h").alias("hashes")),
+    "SELECT true AS even, CAST(8 AS BIGINT) AS buckets, count(*) AS rows, count(DISTINCT o_orderkey) AS keys, count(DISTINCT o_orderkey) AS hashes FROM orders",
+    "orders",
+)
 add("fn_bits", lambda o: o.select("o_orderkey", F.shiftleft("o_orderkey", 3).alias("l"), F.bit_count("o_orderkey").alias("b"), c("o_orderkey").bitwiseAND(F.lit(255)).alias("a")), "SELECT o_orderkey, o_orderkey << 3 AS l, CAST(bit_count(o_orderkey) AS INT) AS b, o_orderkey & 255 AS a FROM orders", "orders")
 add("fn_sequence", lambda r: r.select("r_regionkey", F.explode(F.sequence(F.lit(0), c("r_regionkey"))).alias("k")), "SELECT r_regionkey, CAST(unnest(range(0, r_regionkey + 1)) AS INT) AS k FROM region", "region")
 
@@ -234,8 +251,21 @@ add("stream_tumbling", lambda s, d: jobs.finish(jobs.tumbling(jobs.event_stream(
 add("stream_sliding", lambda s, d: jobs.finish(jobs.sliding(jobs.event_stream(s, d)), "complete").withColumn("start", c("start").cast("timestamp_ntz")), "SELECT date_trunc('day', ts) - to_days(CAST(k AS INT)) AS start, event_type, count(*) AS n FROM events, range(2) r(k) GROUP BY 1, 2")
 add("stream_sessions", lambda s, d: jobs.finish(jobs.sessions(jobs.event_stream(s, d)), "complete").withColumn("start", c("start").cast("timestamp_ntz")),
     "SELECT min(ts) AS start, user_id, count(*) AS n FROM (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS k FROM (SELECT *, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL '6 hours' THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, k")
-add("stream_append", lambda s, d: jobs.finish(jobs.tumbling(jobs.event_stream(s, d))))
-add("stream_late_rows", lambda s, d: jobs.finish(jobs.tumbling(jobs.by_day(s, d, shuffled=True))).agg(F.coalesce(F.sum("n"), F.lit(0)).alias("counted")))
+# windows that end by the last watermark, an hour before the latest event, are closed and given out
+add(
+    "stream_append",
+    lambda s, d: jobs.finish(jobs.tumbling(jobs.event_stream(s, d))).withColumn("start", c("start").cast("timestamp_ntz")),
+    "SELECT time_bucket(INTERVAL '1 day', ts) AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2 HAVING start + INTERVAL '1 day' <= (SELECT max(ts) FROM events) - INTERVAL '1 hour'",
+)
+# deliveries: days from 21, 1 to 10, 11 to 20. Rows are late against the watermark with which the trigger before theirs
+# closed windows, so the second delivery is still in time, and the third is measured by the first one's latest event
+add(
+    "stream_late_rows",
+    lambda s, d: jobs.finish(jobs.tumbling(jobs.by_day(s, d, shuffled=True))).agg(F.coalesce(F.sum("n"), F.lit(0)).alias("counted")),
+    """WITH e AS (SELECT ts, time_bucket(INTERVAL '1 day', ts) + INTERVAL '1 day' AS closes, least((day(ts) - 1) // 10, 2) AS third FROM events),
+w AS (SELECT max(ts) FILTER (third = 2) - INTERVAL '1 hour' AS first, max(ts) - INTERVAL '1 hour' AS last FROM e)
+SELECT count(*) AS counted FROM e, w WHERE closes <= last AND (third <> 1 OR closes > first)""",
+)
 add("stream_deduplicate", lambda s, d: jobs.finish(jobs.deduplicated(jobs.event_stream(s, d, repeat=2))), "SELECT event_id, event_type FROM events")
 add("stream_static_join", lambda s, d: jobs.finish(jobs.event_stream(s, d).join(F.broadcast(s.createDataFrame([("click", 1), ("purchase", 2)], "event_type string, weight int")), "event_type").select("event_id", "weight")), "SELECT event_id, CASE event_type WHEN 'click' THEN 1 ELSE 2 END AS weight FROM events WHERE event_type IN ('click', 'purchase')")
 add("stream_stream_join", lambda s, d: jobs.finish(jobs.clicks_to_purchases(jobs.event_stream(s, d), jobs.event_stream(s, d))), "SELECT a.event_id AS click_id, b.event_id AS purchase_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL '1 hour'")

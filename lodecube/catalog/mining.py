@@ -74,16 +74,45 @@ def local_sql(share: str, parts: int) -> str:
 part AS (SELECT part_id AS pid, count(*) AS np, greatest(1, (count(*) * (SELECT g FROM total) + (SELECT n FROM total) - 1) // (SELECT n FROM total)) AS m FROM base GROUP BY part_id),
 sets AS (SELECT part_id, concat_ws('|', {key}) AS itemset, CAST({size} AS INT) AS size, count(*) AS support FROM base
   GROUP BY part_id, CUBE ({', '.join(STAR10)}) HAVING {size} BETWEEN 1 AND {n}),
-local AS (SELECT part_id, itemset, size, support FROM sets JOIN part ON part_id = pid WHERE support >= m),
+local AS MATERIALIZED (SELECT part_id, itemset, size, support FROM sets JOIN part ON part_id = pid WHERE support >= m),
 cand AS (SELECT itemset, CAST(sum(support) AS BIGINT) AS known_support, CAST(count(*) AS INT) AS parts_seen,
   CAST(sum(support) + (SELECT sum(least(m - 1, np)) FROM part) - sum(least(m - 1, np)) AS BIGINT) AS upper_bound FROM local JOIN part ON part_id = pid GROUP BY itemset),
-outcomes AS (SELECT *, CASE WHEN parts_seen = (SELECT count(*) FROM part) THEN 'complete' WHEN known_support >= (SELECT g FROM total) THEN 'frequent_inexact'
+outcomes AS MATERIALIZED (SELECT *, CASE WHEN parts_seen = (SELECT count(*) FROM part) THEN 'complete' WHEN known_support >= (SELECT g FROM total) THEN 'frequent_inexact'
   WHEN upper_bound >= (SELECT g FROM total) THEN 'reachable' ELSE 'unreachable' END AS outcome FROM cand),
-missing AS (SELECT pid AS part_id, itemset FROM outcomes CROSS JOIN part WHERE outcome IN ('frequent_inexact', 'reachable')
+missing AS MATERIALIZED (SELECT pid AS part_id, itemset FROM outcomes CROSS JOIN part WHERE outcome IN ('frequent_inexact', 'reachable')
   EXCEPT SELECT part_id, itemset FROM local)
 """
 
 
+def cells_sql() -> str:
+    """order_cells in SQL: rows of frequent itemsets that are expanded, times the attributes behind their last one."""
+    n = len(ADVERSE)
+    items = " UNION ALL ".join(f"SELECT '{a}' AS attr, {i} AS seat, count(*) AS support FROM base WHERE {a} IS NOT NULL GROUP BY {a}" for i, a in enumerate(ADVERSE))
+    return f"""WITH base AS MATERIALIZED ({ADVERSE_SQL}), item AS (SELECT *, support >= 0.01 * (SELECT count(*) FROM base) AS frequent FROM ({items})),
+stat AS (SELECT attr, seat, count(*) AS k, round(CAST(sum(support * support) AS DOUBLE) / (CAST(sum(support) AS DOUBLE) * CAST(sum(support) AS DOUBLE)), 12) AS skew, coalesce(sum(support) FILTER (frequent), 0) AS rows FROM item GROUP BY attr, seat),
+fixed AS (SELECT 'given' AS attribute_order, 0 AS turn, attr, rows, seat AS place FROM stat
+  UNION ALL SELECT 'cardinality', 1, attr, rows, row_number() OVER (ORDER BY k DESC, seat) - 1 FROM stat
+  UNION ALL SELECT 'ascending', 2, attr, rows, row_number() OVER (ORDER BY k, seat) - 1 FROM stat
+  UNION ALL SELECT 'skew', 3, attr, rows, row_number() OVER (ORDER BY skew, seat) - 1 FROM stat),
+best AS (SELECT attribute_order FROM fixed GROUP BY attribute_order, turn ORDER BY sum(rows * ({n - 1} - place)), turn LIMIT 1),
+placed AS (SELECT attribute_order, attr, place FROM fixed UNION ALL SELECT 'auto', attr, place FROM fixed JOIN best USING (attribute_order)),
+found AS MATERIALIZED (SELECT * FROM ({itemsets_sql(ADVERSE_SQL, ADVERSE, '0.01')}) WHERE size < {n}),
+word AS (SELECT itemset, support, unnest(list_transform(string_split(itemset, '|'), lambda x: string_split(x, '=')[1])) AS attr FROM found),
+read AS (SELECT attribute_order, itemset, any_value(support) AS support, max(place) AS place FROM word JOIN placed USING (attr) GROUP BY attribute_order, itemset)
+SELECT attribute_order, CAST((SELECT count(*) FROM base) + sum(support) AS BIGINT) AS rows, CAST({n} * (SELECT count(*) FROM base) + sum(support * ({n - 1} - place)) AS BIGINT) AS cells
+FROM read GROUP BY attribute_order"""
+
+
+def advice_sql() -> str:
+    """fi_advice in SQL, with the attributes that the dependencies leave."""
+    found = itemsets_sql(star_sql(ADVISED), ADVISED, "0.02")
+    shares = ", ".join(f"('{s}', {decimal(s)})" for s in ("20%", "10%", "5%", "2%"))
+    return f"""WITH found AS MATERIALIZED ({found}), n AS (SELECT count(*) AS n FROM lineitem),
+k AS (SELECT share, (SELECT count(*) FROM found, n WHERE support >= f * n) AS k FROM (VALUES {shares}) v(share, f))
+SELECT '{', '.join(ADVISED)}' AS attributes, share AS support, k AS predicted_itemsets, '80%' AS confidence,
+  CASE WHEN k < 50 THEN 'too few' WHEN k > 5000 THEN 'too many' ELSE 'advised' END AS note FROM k"""
+
+
 def _readable(p: distributed.Phases, df: DataFrame, *keep: str) -> DataFrame:
     return distributed.readable(p.table, df, keep)
 
@@ -108,10 +137,13 @@ def dist_recounts(spark, d, **options):
     return _readable(p, p.recounts, "part_id").select("part_id", "itemset", "support")
 
 
+REPORTED = (("4%", 2), ("4%", 8), ("2%", 4))
+
+
 def dist_report(spark, d):
     """Effort counters for several shares and numbers of parts."""
     rows = []
-    for share, parts in (("4%", 2), ("4%", 8), ("2%", 4)):
+    for share, parts in REPORTED:
         r = phases(spark, d, share, parts).report
         rows.append((share, parts, *(int(r.get(k, 0)) for k in ("candidates", "local_sets", "complete", "frequent_inexact", "reachable", "unreachable", "missing_pairs", "trie_nodes", "items_in_missing", "final"))))
     return spark.createDataFrame(rows, "share string, parts int, candidates bigint, local_sets bigint, complete bigint, frequent_inexact bigint, reachable bigint, unreachable bigint, missing_pairs bigint, trie_nodes bigint, items_in_missing bigint, final bigint")
@@ -177,6 +209,7 @@ def exact(spark, d):
 
 
 DEPENDENT = ["cn", "cr", "sn", "sr", "pt"]
+ADVISED = ["rf", "os", "ms", "cn", "pt"]
 STAR6 = ["rf", "ls", "os", "op", "ms", "cr"]
 DOC6 = itemsets_sql(DOC_SQL, DOC10, "0.06")
 STAR6_3, STAR4_3 = (itemsets_sql(star_sql(STAR15), STAR15, s, 3) for s in ("0.06", "0.04"))
@@ -303,6 +336,7 @@ def oracle_sql() -> dict[str, str]:
         "stats_outliers_iqr": iqr,
         "stats_series": "SELECT bucket, n, total, total - lag(total) OVER (ORDER BY bucket) AS change FROM (SELECT date_trunc('month', o_orderdate) AS bucket, count(*) AS n, CAST(sum(CAST(round(o_totalprice * 100) AS BIGINT)) AS BIGINT) AS total FROM orders GROUP BY 1)",
     }
+    o |= {"order_cells": cells_sql(), "fi_advice": advice_sql()}
     o["dist_recounts_unbundled"] = o["dist_recounts"]
     o |= {f"fi_docprofile_{share_name(s)}": itemsets_sql(DOC_SQL, DOC10, decimal(s)) for s in DOC_SHARES}
     o |= {f"fi_star15_k3_{share_name(s)}": itemsets_sql(star_sql(STAR15), STAR15, decimal(s), 3) for s in STAR_SHARES}

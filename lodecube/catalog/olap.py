@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -144,12 +145,30 @@ def delta_code_round_trip(s, d):
     return gaps.filter(F.forall(F.slice("gaps", 2, 1 << 20), lambda g: g > 0) & (colindex.delta_decode(F.col("gaps")) == F.col("doc_ids"))).groupBy("value").agg(F.sum("df").alias("records"))
 
 
+#: Table, attribute and record id of every string column that has values in common.
+LISTED = (
+    ("documents", "lang", "doc_id"), ("documents", "source", "doc_id"), ("lineitem", "l_returnflag", "l_orderkey"), ("lineitem", "l_linestatus", "l_orderkey"),
+    ("orders", "o_orderpriority", "o_orderkey"), ("orders", "o_orderstatus", "o_orderkey"),
+)
+
+
 def compression(s, d):
-    out = None
-    for name, attr, key in (("documents", "lang", "doc_id"), ("documents", "source", "doc_id"), ("orders", "o_orderpriority", "o_orderkey"), ("orders", "o_orderstatus", "o_orderkey")):
-        one = colindex.compression_report(load(s, d, name), attr, key).select(F.lit(name).alias("table_name"), F.lit(attr).alias("attribute"), "records", "raw_bytes", "list_bytes", "coded_bytes")
-        out = one if out is None else out.unionByName(one)
-    return out
+    """Bytes of columns as text, as record lists and as coded lists; a line item's record is its order."""
+    reports = [colindex.compression_report(load(s, d, t).select(a, k).distinct(), a, k).select(F.lit(t).alias("table_name"), F.lit(a).alias("attribute"), "records", "raw_bytes", "list_bytes", "coded_bytes") for t, a, k in LISTED]
+    return reduce(DataFrame.unionByName, reports)
+
+
+def compression_sql() -> str:
+    """Sizes of the Golomb codes by their definition: quotient in unary, remainder in truncated binary, whole bytes a list."""
+    ids = " UNION ALL ".join(f"SELECT DISTINCT '{t}' AS table_name, '{a}' AS attribute, {a} AS v, {k} AS i FROM {t} WHERE {a} IS NOT NULL" for t, a, k in LISTED)
+    return f"""WITH ids AS MATERIALIZED ({ids}),
+g AS (SELECT table_name, attribute, v, i // 65536 AS c, i - coalesce(lag(i) OVER (PARTITION BY table_name, attribute, v, i // 65536 ORDER BY i) + 1, 0) AS g FROM ids),
+m AS (SELECT *, greatest(1, CAST(round_even(CAST(0.69 AS DOUBLE) * avg(g) OVER (PARTITION BY table_name, attribute, v, c), 0) AS BIGINT)) AS m FROM g),
+w AS (SELECT *, CASE WHEN m = 1 THEN 0 ELSE length(bin(m - 1)) END AS w FROM m),
+b AS (SELECT table_name, attribute, v, c, (CAST(sum(g // m + 1 + w - CASE WHEN g % m < (1 << w) - m THEN 1 ELSE 0 END) AS BIGINT) + 7) // 8 AS bytes FROM w GROUP BY ALL),
+coded AS (SELECT table_name, attribute, CAST(sum(bytes) AS BIGINT) AS coded_bytes FROM b GROUP BY ALL)
+SELECT table_name, attribute, count(*) AS records, CAST(sum(strlen(v)) AS BIGINT) AS raw_bytes, CAST(8 * count(*) AS BIGINT) AS list_bytes, any_value(coded_bytes) AS coded_bytes
+FROM ids JOIN coded USING (table_name, attribute) GROUP BY table_name, attribute"""
 
 
 def dictionaries(s, d):
@@ -179,17 +198,19 @@ def cached(s, d):
 
 
 def row_store_bytes(s, d):
-    """What a row store reads for two columns (all of them), against a column store (just those)."""
+    """What a row store reads for two columns (all of them), against a column store (just those): plain bytes, and of files."""
     orders = load(s, d, "orders")
-    rows, columns = formats.written_bytes(orders, "json"), formats.written_bytes(orders.select("o_orderstatus", "o_orderpriority"), "parquet")
-    return s.createDataFrame([(rows > 10 * columns,)], "ten_times_less boolean")
+    two = orders.select("o_orderstatus", "o_orderpriority")
+    less = formats.written_bytes(orders, "json") > 10 * formats.written_bytes(two, "parquet")
+    return orders.agg(formats.plain_bytes(orders).alias("row_bytes"), formats.plain_bytes(two).alias("column_bytes"), F.lit(less).alias("ten_times_less"))
 
 
 def part_sizes_in_bytes(s, d):
-    """Every part of a table in 11 parts has files of nearly the same size."""
+    """Rows of each part of a table in 11 parts, and whether all parts' files are of nearly the same size."""
     path = new_path(s, "parts")
     split_round_robin(load(s, d, "lineitem"), 11, order_by=ROW_ORDER).write.partitionBy("part_id").parquet(path)
-    return part_bytes(path, s).agg(F.count("*").alias("parts"), (F.max("bytes") < 1.5 * F.min("bytes")).alias("even"))
+    even = part_bytes(path, s).agg((F.max("bytes") < 1.5 * F.min("bytes")).alias("even"))  # one row
+    return s.read.parquet(path).groupBy("part_id").agg(F.count("*").alias("rows")).join(F.broadcast(even))
 
 
 def queries() -> dict[str, Query]:
@@ -244,8 +265,9 @@ def oracle_sql() -> dict[str, str]:
     region_year = f"SELECT {cr}, {oy}, {CENTS}, {ROWS} FROM {f} GROUP BY 1, 2"
     region = f"SELECT {cr}, {CENTS}, {ROWS} FROM {f} GROUP BY 1"
     o = {
-        "olap_row_store_bytes": "SELECT true AS ten_times_less",
-        "part_bytes": "SELECT CAST(11 AS BIGINT) AS parts, true AS even",
+        "olap_row_store_bytes": "SELECT CAST(8 * (count(o_orderkey) + count(o_custkey) + count(o_totalprice) + count(o_orderdate)) + sum(strlen(o_orderstatus)) + sum(strlen(o_orderpriority)) AS BIGINT) AS row_bytes, CAST(sum(strlen(o_orderstatus)) + sum(strlen(o_orderpriority)) AS BIGINT) AS column_bytes, true AS ten_times_less FROM orders",
+        "part_bytes": f"SELECT part_id, count(*) AS rows, true AS even FROM (SELECT CAST((row_number() OVER (ORDER BY {', '.join(ROW_ORDER)}) - 1) % 11 AS INT) AS part_id FROM lineitem) GROUP BY 1",
+        "olap_compression": compression_sql(),
         "olap_region_year": region_year,
         "olap_parts_merge": region_year,
         "olap_views_answer": region_year,

@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
 
 from ..plans.workspace import new_path
 
@@ -49,3 +50,13 @@ def written_bytes(df: DataFrame, fmt: str) -> int:
     df.write.format(fmt).save(path)
     files = df.sparkSession.read.format(fmt).schema(df.schema).load(path).select("_metadata.file_path", "_metadata.file_size").distinct()
     return files.agg({"file_size": "sum"}).first()[0] or 0
+
+
+#: Bytes of a number or time in a plain row.
+WIDTHS = {"tinyint": 1, "boolean": 1, "smallint": 2, "int": 4, "float": 4, "date": 4, "bigint": 8, "double": 8, "timestamp": 8, "timestamp_ntz": 8}
+
+
+def plain_bytes(df: DataFrame) -> Column:
+    """An aggregate: bytes of all values of ``df``, numbers and times by their width and others as text; nulls have none."""
+    sizes = [F.count(f.name) * WIDTHS[kind] if (kind := f.dataType.simpleString()) in WIDTHS else F.coalesce(F.sum(F.octet_length(F.col(f.name).cast("string"))), F.lit(0)) for f in df.schema.fields]
+    return sum(sizes, F.lit(0)).cast("bigint")
