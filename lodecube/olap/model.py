@@ -7,8 +7,12 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..plans.workspace import materialize, spread
+
 #: Dimensions up to this many rows are broadcast; larger ones are left to the optimiser's own statistics.
 BROADCAST_ROWS = 2_000_000
+#: Up to this many combinations of a table's attributes are numbered, and joins then carry the number.
+COMBINATIONS = 500_000
 
 
 @dataclass(frozen=True)
@@ -58,6 +62,66 @@ class StarModel:
         df = self.joined(list(attrs))
         return df.select(*[self.attributes[a][1].alias(a) for a in attrs], *[self.measures[m].alias(m) for m in measures], *keep)
 
+    def coded_frame(self, attrs: list[str], keep: list[str] = ()) -> DataFrame:
+        """The rows of ``frame``, for large facts: dimensions are joined with each other first, and each table that
+        brings attributes goes into a join as a number for their combination, which is read back behind the last join.
+
+        Dimensions up to ``BROADCAST_ROWS`` numbered rows are broadcast, so the fact is shuffled once for each larger one.
+        """
+        unknown = [a for a in attrs if a not in self.attributes]
+        if unknown:
+            raise ValueError(f"no such attribute: {unknown}")
+        return self._coded(None, self.fact, list(attrs), list(keep)).select(*attrs, *keep)
+
+    def _coded(self, node: str | None, table: DataFrame, attrs: list[str], keep: list[str]) -> DataFrame:
+        """``table`` with the attributes that it and the dimensions behind it bring, and its columns ``keep``."""
+        own = [a for a in attrs if self.attributes[a][0] == node]
+        behind: dict[str, list[str]] = {}
+        for a in attrs:
+            path = self.path(self.attributes[a][0])
+            if a not in own:
+                behind.setdefault(path[path.index(node) + 1 if node else 0], []).append(a)
+        keys = list(dict.fromkeys(self.edges[n].left for n in behind))
+        df = table.select(*keep, *[c for c in keys if c not in keep], *[self.attributes[a][1].alias(a) for a in own])
+        df, back = (df, None) if node else _numbered(spread(df), own, "fact")
+        restored, large = [back], []
+        for name, theirs in behind.items():
+            e = self.edges[name]
+            dim, back = self._coded(name, e.table, theirs, [e.right]), None
+            if e.rows is None:
+                dim, back = _numbered(dim, theirs, name)
+            restored.append(back)
+            key = f"_{name}_key"
+            dim = dim.withColumnRenamed(e.right, key)
+            if (e.rows if e.rows is not None else e.table.count()) <= BROADCAST_ROWS and (e.rows is not None or back is not None):
+                df = df.join(F.broadcast(dim), df[e.left] == dim[key]).drop(key)
+            else:
+                large.append((e.left, key, dim))
+        for left, key, dim in large:
+            df = df.join(dim, df[left] == dim[key]).drop(key)
+        for back in restored:
+            if back is not None:
+                df = df.join(F.broadcast(back), back.columns[0]).drop(back.columns[0])
+        return df
+
+
+def _numbered(df: DataFrame, attrs: list[str], name: str) -> tuple[DataFrame, DataFrame | None]:
+    """``df`` with a number instead of ``attrs``, and the table (number, attrs) that reads it back.
+
+    As it is, and None, without attributes, with more than ``COMBINATIONS`` of their values, or with floats, of which
+    equal ones may be written differently.
+    """
+    kinds = dict(df.dtypes)
+    if not attrs or any(kinds[a] in ("float", "double") for a in attrs):
+        return df, None
+    code, seen = f"_{name}_code", [f"_{name}_{a}" for a in attrs]
+    found = materialize(df.select(*attrs).distinct().withColumn(code, F.monotonically_increasing_id()), "combinations")
+    if found.count() > COMBINATIONS:
+        return df, None
+    by = F.broadcast(found.select(code, *[F.col(a).alias(x) for a, x in zip(attrs, seen, strict=True)]))
+    same = [F.col(a).eqNullSafe(F.col(x)) for a, x in zip(attrs, seen, strict=True)]
+    return df.join(by, same).drop(*attrs, *seen), found.select(code, *attrs)
+
 
 def sales_star(spark: SparkSession, sf_dir: str) -> StarModel:
     """The model of the given tables: fact lineitem; nation and region twice, for customers and for suppliers."""

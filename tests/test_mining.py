@@ -197,3 +197,28 @@ def test_rules_of_many_items(spark):
     assert rules.generate_rules(wide.filter("size = 40").union(wide.filter("size = 39")), "80%", consequent="single").filter("size(split(antecedent, '[|]')) = 39").count() == 40
     with pytest.raises(Exception, match="too many splits"):
         rules.generate_rules(wide, "80%").count()
+
+
+def test_looking_at_partitions_runs_no_shuffle(spark, small):
+    from lodecube.plans.workspace import spread
+    from lodecube.sources.tables import load
+
+    joined = load(spark, small, "lineitem").hint("merge").join(load(spark, small, "orders"), catalog.F.expr("l_orderkey = o_orderkey"))
+    spark.sparkContext.setJobGroup("spread", "spread")
+    try:
+        spread(joined)
+    finally:
+        spark.sparkContext.setJobGroup("tests", "tests")
+    assert not list(spark.sparkContext.statusTracker().getJobIdsForGroup("spread"))
+
+
+@pytest.mark.parametrize("most", [10, 2_000_000])
+def test_coded_star_has_the_rows_of_the_plain_one(spark, small, monkeypatch, most):
+    from lodecube.olap import model
+    from lodecube.sources.tables import STAR15
+
+    monkeypatch.setattr(model, "BROADCAST_ROWS", most)
+    star = model.sales_star(spark, small)
+    star.fact = star.fact.withColumn("l_returnflag", catalog.F.expr("nullif(l_returnflag, 'A')"))
+    coded, plain = star.coded_frame(STAR15, keep=["l_orderkey"]), star.frame(STAR15, keep=["l_orderkey"])
+    assert coded.dtypes == plain.dtypes and not coded.exceptAll(plain).count() and not plain.exceptAll(coded).count()
