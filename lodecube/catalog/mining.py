@@ -45,10 +45,12 @@ def star15(spark: SparkSession, d: str) -> DataFrame:
 
 def parted(spark: SparkSession, d: str, parts: int, attrs: list[str] = STAR10) -> DataFrame:
     """The star in equal parts by the facts' order."""
-    fact = distributed.split_round_robin(load(spark, d, "lineitem"), parts, order_by=ROW_ORDER)
     model = sales_star(spark, d)
-    model.fact = fact
-    return model.frame(attrs, keep=["part_id"])
+    own = {a: x for a, (table, x) in model.attributes.items() if a in attrs and table is None}
+    keys = [e.left for e in model.edges.values() if e.after is None]
+    model.fact = distributed.split_round_robin(load(spark, d, "lineitem").select(*ROW_ORDER, *[x.alias(a) for a, x in own.items()]), parts, order_by=ROW_ORDER, keep=[*keys, *own])
+    model.attributes |= {a: (None, F.col(a)) for a in own}
+    return model.coded_frame(attrs, keep=["part_id"])
 
 
 def parted_sql(parts: int, attrs: list[str] = STAR10) -> str:

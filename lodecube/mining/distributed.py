@@ -23,15 +23,17 @@ from .items import item_counts, order_attributes, order_statistics
 from .spec import MiningSpec, local_threshold, threshold
 
 
-def split_round_robin(df: DataFrame, parts: int, order_by: list[str] | None = None, key: list[str] | None = None) -> DataFrame:
+def split_round_robin(df: DataFrame, parts: int, order_by: list[str] | None = None, key: list[str] | None = None, keep: list[str] | None = None) -> DataFrame:
     """``df`` with ``part_id``: exactly equal parts by position in ``order_by``, or nearly equal ones by a hash of ``key``.
 
+    ``keep``: the columns that are used later; the others that only order rows aren't written.
+
     Positions need one global order: rows are range-partitioned and sorted, partitions are counted (a few rows reach
     the driver), and a row's position is its partition's start plus its place. The hash needs no shuffle at all.
     """
     if key:
         return df.withColumn("part_id", F.pmod(F.xxhash64(*key), F.lit(parts)).cast("int"))
-    ordered = materialize(df.repartitionByRange(*order_by).sortWithinPartitions(*order_by).withColumn("_at", F.monotonically_increasing_id()), "ordered")
+    ordered = materialize(df.repartitionByRange(*order_by).sortWithinPartitions(*order_by).select(*(keep or df.columns), F.monotonically_increasing_id().alias("_at")), "ordered")
     block = F.shiftright("_at", 33)
     sizes = sorted(ordered.groupBy(block.alias("b")).count().collect())
     starts, total = {}, 0

@@ -222,3 +222,8 @@ def test_coded_star_has_the_rows_of_the_plain_one(spark, small, monkeypatch, mos
     star.fact = star.fact.withColumn("l_returnflag", catalog.F.expr("nullif(l_returnflag, 'A')"))
     coded, plain = star.coded_frame(STAR15, keep=["l_orderkey"]), star.frame(STAR15, keep=["l_orderkey"])
     assert coded.dtypes == plain.dtypes and not coded.exceptAll(plain).count() and not plain.exceptAll(coded).count()
+
+
+def test_search_sums_weights_beyond_doubles():
+    codes, weight = np.array([[1, 1], [1, 2], [0, 1]], np.int32), np.array([1 << 53, 1, 1])
+    assert dict((tuple(i), s) for i, s in search(codes, weight, 1, 2)) == {((0, 1),): (1 << 53) + 1, ((1, 1),): (1 << 53) + 1, ((1, 2),): 1, ((0, 1), (1, 1)): 1 << 53, ((0, 1), (1, 2)): 1}
