@@ -112,3 +112,14 @@ def test_a_writer_that_fails_leaves_nothing_behind(spark, monkeypatch):
     one = t.read().filter("k = 4").collect()
     t.upsert(twice.orderBy("v"))
     assert t.read().filter("k = 4").collect() == one and len(one) == 1
+
+
+@pytest.mark.parametrize(("name", "node"), [("src_memory", "InMemoryTableScan"), ("src_range", "Range (5, ")])
+def test_sources_read_a_given_table(spark, small, duck, name, node):
+    import __spark_entry__ as entry
+    from conftest import rows_of
+
+    found = entry.queries()[name](spark, small)
+    plan = found._jdf.queryExecution().executedPlan().toString()
+    assert node in plan and "FileScan parquet" in plan and "/orders.parquet" in plan
+    assert rows_of(found) == rows_of(duck.execute(entry.oracle_sql()[name]).df())
