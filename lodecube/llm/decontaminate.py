@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .shingles import LETTERS_ONLY, blocks, ranges, utf8, word_hashes
-from .workspace import text_batches
+from .workspace import text_batches, tidy
 
 BLOCK_TERMS = 64  # terms whose rows of a partial product travel together
 GROUPS = 16  # of tasks whose partial products are added up first
@@ -190,7 +190,7 @@ def passage_frequencies(docs: DataFrame, vocabulary: np.ndarray, window: int) ->
         some = np.flatnonzero(df)
         yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(df[some])], names=["term", "n"])
 
-    found = docs.mapInArrow(run, "term long, n long").groupBy("term").agg(F.sum("n").alias("n")).collect()  # the vocabulary at most
+    found = docs.mapInArrow(tidy("decontamination", run), "term long, n long").groupBy("term").agg(F.sum("n").alias("n")).collect()  # the vocabulary at most
     df = np.zeros(len(vocabulary) + 1, np.int64)
     for r in found:
         df[r["term"]] = r["n"]
@@ -224,10 +224,10 @@ def _gram_times(docs: DataFrame, vocabulary: np.ndarray, idf: np.ndarray, window
         yield from _parts(sums)
 
     schema = "block int, part binary"
-    parts = docs.mapInArrow(multiply, schema).withColumn("some", F.pmod(F.spark_partition_id(), F.lit(GROUPS)))
-    level = parts.repartition("block", "some").select("block", "part").mapInArrow(add, schema)
+    parts = docs.mapInArrow(tidy("decontamination", multiply), schema).withColumn("some", F.pmod(F.spark_partition_id(), F.lit(GROUPS)))
+    level = parts.repartition("block", "some").select("block", "part").mapInArrow(tidy("decontamination", add), schema)
     total = np.zeros(shape)
-    for r in level.repartition("block").mapInArrow(add, schema).collect():  # terms x rank numbers
+    for r in level.repartition("block").mapInArrow(tidy("decontamination", add), schema).collect():  # terms x rank numbers
         rows = total[r["block"] * BLOCK_TERMS : (r["block"] + 1) * BLOCK_TERMS]
         rows += np.frombuffer(r["part"], np.float32).reshape(rows.shape)
     return total
@@ -301,7 +301,7 @@ def find_leaks(
                 names=["doc_id", "item_id", "cosine", "lcs", "answer_found", "contaminated"],
             )
 
-    return docs.mapInArrow(run, schema)
+    return docs.mapInArrow(tidy("decontamination", run), schema)
 
 
 def _prepared(docs: DataFrame, items: DataFrame, window: int, rank: int, min_cosine: float, min_lcs: float, sure_lcs: float, max_share: float, max_items: int, answer: str | None) -> Callable | None:
@@ -432,4 +432,4 @@ def drop_contaminated(docs: DataFrame, items: DataFrame, *, window: int = 48, ra
             clean[[r[0] for r in find(batch) if r[5]]] = False
             yield batch.filter(pa.array(clean))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(tidy("decontamination", run), docs.schema)

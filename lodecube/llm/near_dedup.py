@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 
 from .components import connected_components
 from .shingles import band_keys, blocks, mix, shingle_sets, super_minhash, utf8
-from .workspace import materialize, text_batches
+from .workspace import materialize, text_batches, tidy
 
 BITMAP = 1 << 26  # bits of the fixed-size prefilter: 8 MB; when it fills up, it only passes more rows on
 
@@ -46,7 +46,7 @@ def _features(width: int, bands: int, rows: int):
                     names=["doc_id", "n_shingles", "d1", "d2", "bands"],
                 )
 
-    return run
+    return tidy("near_dedup", run)
 
 
 def _sets(width: int):
@@ -60,7 +60,7 @@ def _sets(width: int):
                     names=["doc_id", "shingles"],
                 )
 
-    return run
+    return tidy("near_dedup", run)
 
 
 def _in_bitmap(docs: DataFrame, ids: DataFrame) -> DataFrame:
@@ -146,7 +146,7 @@ def _block_links(percent: int):
                     b.append(rep2[y[some]])
             yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c) if c else [], pa.int64()) for c in (a, b)], names=["a", "b"])
 
-    return run
+    return tidy("near_dedup", run)
 
 
 def _confirm_blocks(open_: DataFrame, sets: DataFrame, percent: int) -> DataFrame:

@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
-from .workspace import materialize, text_batches
+from .workspace import keeping, materialize, text_batches, tidy
 
 SALTS = 32
 WORDS_KEPT = 600_000  # words of a generation whose ids a worker remembers
@@ -117,6 +117,7 @@ def encoder(path: str) -> Callable[[list[str]], list[bytes]]:
             return [b"".join(f if None not in f else [new[w] if b is None else b for w, b in zip(ws, f, strict=True)]) for ws, f in zip(split, found, strict=True)]
 
         _encoders[path] = encode
+        keeping("packing", _encoders.clear)
     return _encoders[path]
 
 
@@ -149,7 +150,7 @@ def token_pieces(docs: DataFrame, *, tokenizer: str, capacity: int = 4096, end_i
                 yield pa.RecordBatch.from_arrays([pa.array(v, kinds.get(k, pa.int64())) for k, v in out.items()], names=list(out))
 
     schema = "doc_id long, piece int, start long, length long, ids_crc32 long" + ", ids array<int>" * with_ids
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, schema)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(tidy("packing", run), schema)
 
 
 class _Bins:
@@ -269,7 +270,7 @@ def pack_pieces(pieces: DataFrame, capacity: int = 4096) -> DataFrame:
 
     ranked = salted.withColumn("_n", F.row_number().over(Window.partitionBy("length", "_salt").orderBy("doc_id", "piece")))
     schema = T.StructType([*pieces.schema.fields, T.StructField("sequence_id", T.LongType()), T.StructField("offset", T.LongType())])
-    return ranked.mapInArrow(place, schema)
+    return ranked.mapInArrow(tidy("packing", place), schema)
 
 
 def sequences(packed: DataFrame) -> DataFrame:

@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .shingles import LETTERS_ONLY, blocks, ranges, utf8, word_hashes
-from .workspace import materialize, text_batches
+from .workspace import materialize, text_batches, tidy
 
 BLOCK_ENTRIES = 64
 FIRST_BLOCKS = 8  # read before the first look at the k-th cosine
@@ -235,7 +235,7 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, *, max_examples: int = 5_00
             found = [(h.tobytes(), n.astype("<u4").tobytes()) for h, n in word_vectors(batch.column("text"))]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("toxic"), *(pa.array([f[i] for f in found], pa.binary()) for i in (0, 1))], names=["doc_id", "toxic", "words", "counts"])
 
-    counted = sample.select(F.col("doc_id").cast("long").alias("doc_id"), "toxic", "text").mapInArrow(count, "doc_id long, toxic int, words binary, counts binary")
+    counted = sample.select(F.col("doc_id").cast("long").alias("doc_id"), "toxic", "text").mapInArrow(tidy("toxicity", count), "doc_id long, toxic int, words binary, counts binary")
     rows = sorted(materialize(counted, "examples").collect(), key=lambda r: (r["doc_id"], r["words"], r["counts"]))
     words = [(np.frombuffer(r["words"], "<u8").astype(np.uint64), np.frombuffer(r["counts"], "<u4").astype(np.int64)) for r in rows]
     toxic, ids = np.array([int(r["toxic"] > 0) for r in rows], float), np.array([r["doc_id"] for r in rows], np.int64)
@@ -278,4 +278,4 @@ def score_toxicity(docs: DataFrame, model: ToxicityModel, *, threshold: float =
             )
 
     schema = T.StructType([*docs.schema.fields, *(T.StructField(c, k) for c, k in zip(made, (T.DoubleType(), T.IntegerType(), T.ArrayType(T.StringType())), strict=True))])
-    return docs.mapInArrow(run, schema)
+    return docs.mapInArrow(tidy("toxicity", run), schema)

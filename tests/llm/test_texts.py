@@ -9,11 +9,11 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from lodecube.llm import shingles, toxicity
+from lodecube.llm import packing, shingles, toxicity
 from lodecube.llm.components import connected_components
 from lodecube.llm.decontaminate import drop_contaminated, find_leaks, lcs_length, _masks
 from lodecube.llm.licenses import TEMPLATES, scan_licenses
-from lodecube.llm.near_dedup import drop_near_duplicates, near_duplicates
+from lodecube.llm.near_dedup import _features, _sets, drop_near_duplicates, near_duplicates
 from lodecube.llm.packing import default_tokenizer, encoder, pack_documents, pack_pieces, packing_plan, sequences, token_pieces
 from lodecube.llm.toxicity import build_index, fit_toxicity, held_out, score_toxicity
 
@@ -293,6 +293,16 @@ def test_hot_and_common_items_are_found(spark):
     assert len(want) >= 104 and got == want
 
 
+@pytest.mark.parametrize("task", [_features(5, 32, 4), _sets(5)])
+def test_a_worker_forgets_what_another_operator_kept(task):
+    encoder(default_tokenizer())(["some words"])
+    assert packing._encoders
+    batch = pa.RecordBatch.from_pydict({"doc_id": pa.array([1], pa.int64()), "text": ["one two three four five six"]})
+    assert sum(b.num_rows for b in task(iter([batch]))) == 1
+    assert not packing._encoders
+    assert encoder(default_tokenizer())(["some words"]) == encoder(default_tokenizer())(["some words"])
+
+
 def test_tokens_equal_the_tokenizer():
     from tokenizers import Tokenizer
 
