@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -84,7 +85,7 @@ class StarModel:
         keys = list(dict.fromkeys(self.edges[n].left for n in behind))
         df = table.select(*keep, *[c for c in keys if c not in keep], *[self.attributes[a][1].alias(a) for a in own])
         df, back = (df, None) if node else _numbered(spread(df), own, "fact")
-        restored, large = [back], []
+        restored, large, here = [back], [], [back]
         for name, theirs in behind.items():
             e = self.edges[name]
             dim, back = self._coded(name, e.table, theirs, [e.right]), None
@@ -95,10 +96,15 @@ class StarModel:
             dim = dim.withColumnRenamed(e.right, key)
             if (e.rows if e.rows is not None else e.table.count()) <= BROADCAST_ROWS and (e.rows is not None or back is not None):
                 df = df.join(F.broadcast(dim), df[e.left] == dim[key]).drop(key)
+                here.append(back)
             else:
                 large.append((e.left, key, dim))
+        unpacked = None
+        if large:  # what is shuffled is as narrow as can be
+            df, unpacked = _packed(df, [b for b in here if b is not None])
         for left, key, dim in large:
             df = df.join(dim, df[left] == dim[key]).drop(key)
+        df = unpacked(df) if unpacked else df
         for back in restored:
             if back is not None:
                 df = df.join(F.broadcast(back), back.columns[0]).drop(back.columns[0])
@@ -115,14 +121,30 @@ def _numbered(df: DataFrame, attrs: list[str], name: str) -> tuple[DataFrame, Da
     if not attrs or any(kinds[a] in ("float", "double") for a in attrs):
         return df, None
     code, seen = f"_{name}_code", [f"_{name}_{a}" for a in attrs]
-    found = materialize(df.select(*attrs).distinct().withColumn(code, F.monotonically_increasing_id()), "combinations")
+    found = materialize(df.select(*attrs).distinct(), "combinations")
     if found.count() > COMBINATIONS:
         return df, None
+    # numbers of one partition have no gaps, so several of them fit one number
+    found = materialize(found.coalesce(1).withColumn(code, F.monotonically_increasing_id()), "numbers")
     by = F.broadcast(found.select(code, *[F.col(a).alias(x) for a, x in zip(attrs, seen, strict=True)]))
     same = [F.col(a).eqNullSafe(F.col(x)) for a, x in zip(attrs, seen, strict=True)]
     return df.join(by, same).drop(*attrs, *seen), found.select(code, *attrs)
 
 
+def _packed(df: DataFrame, backs: list[DataFrame]) -> tuple[DataFrame, Callable[[DataFrame], DataFrame] | None]:
+    """``df`` with one number instead of the numbers of ``backs``, and what undoes it; as it is where they don't fit 62 bits."""
+    widths = {b.columns[0]: max(1, (b.count() - 1).bit_length()) for b in backs}
+    if len(widths) < 2 or sum(widths.values()) > 62:
+        return df, None
+    packed, at, parts = F.lit(0).cast("bigint"), 0, {}
+    for code, width in widths.items():
+        packed = packed.bitwiseOR(F.shiftleft(code, at))
+        parts[code] = F.shiftright("_codes", at).bitwiseAND(F.lit((1 << width) - 1))
+        at += width
+    narrow = df.select(*[c for c in df.columns if c not in widths], packed.alias("_codes"))
+    return narrow, lambda joined: joined.select(*[c for c in joined.columns if c != "_codes"], *[x.alias(code) for code, x in parts.items()])
+
+
 def sales_star(spark: SparkSession, sf_dir: str) -> StarModel:
     """The model of the given tables: fact lineitem; nation and region twice, for customers and for suppliers."""
     from ..sources.tables import load

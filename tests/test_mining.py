@@ -227,3 +227,18 @@ def test_coded_star_has_the_rows_of_the_plain_one(spark, small, monkeypatch, mos
 def test_search_sums_weights_beyond_doubles():
     codes, weight = np.array([[1, 1], [1, 2], [0, 1]], np.int32), np.array([1 << 53, 1, 1])
     assert dict((tuple(i), s) for i, s in search(codes, weight, 1, 2)) == {((0, 1),): (1 << 53) + 1, ((1, 1),): (1 << 53) + 1, ((1, 2),): 1, ((0, 1), (1, 1)): 1 << 53, ((0, 1), (1, 2)): 1}
+
+
+def test_a_large_join_carries_one_number_for_all_attributes(spark, small, monkeypatch):
+    import re
+
+    from lodecube.olap import model
+    from lodecube.sources.tables import STAR15
+
+    monkeypatch.setattr(model, "BROADCAST_ROWS", 250)  # only orders are more
+    star = model.sales_star(spark, small)
+    coded, plain = star.coded_frame(STAR15, keep=["l_linenumber"]), star.frame(STAR15, keep=["l_linenumber"])
+    assert coded.dtypes == plain.dtypes and not coded.exceptAll(plain).count() and not plain.exceptAll(coded).count()
+    # the fact's side of the join has its key, what is kept, and one number
+    narrow = star.coded_frame(STAR15)._jdf.queryExecution().optimizedPlan().toString()
+    assert re.search(r"Project \[l_orderkey#\d+L?, .* AS _codes#\d+L?\]", narrow)
