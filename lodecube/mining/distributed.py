@@ -14,7 +14,7 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.workspace import materialize, spread
+from ..plans.workspace import materialize, spread, written
 from . import buc_local
 from .buc_frame import mine_frame
 from .buc_local import mine_by_first_item, mine_packed, mine_parts
@@ -84,7 +84,8 @@ def prepare_parts(df: DataFrame, spec: MiningSpec, parts: list[int] | None = Non
 
     The attributes are written once, so whatever joins brought them are run once; the scan of items also counts the parts.
     """
-    df = materialize(spread(df.select("part_id", *spec.attrs)), "attributes")
+    df = df.select("part_id", *spec.attrs)
+    df = df if written(df) else materialize(spread(df), "attributes")
     counts = materialize(item_counts(df, spec, "part_id"), "items")
     table = _thresholds(counts.filter("attr = -1").select("part_id", F.col("support").alias("n")), spec.min_support, parts)
     sizes = table.collect()

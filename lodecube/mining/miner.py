@@ -8,7 +8,7 @@ from fractions import Fraction
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.workspace import materialize, spread
+from ..plans.workspace import materialize, spread, written
 from .buc_frame import mine_frame
 from .buc_local import TASK_ROWS, mine_by_first_item, mine_packed, mine_parts
 from .encode import decode_itemsets, encode_items, number_items, pack_widths, unpack
@@ -40,7 +40,8 @@ class Prepared:
 
 def prepare(df: DataFrame, spec: MiningSpec, require: list[str] = (), forbid: list[str] = ()) -> Prepared:
     """First scan, threshold, order, dictionary of frequent items, coded and combined rows."""
-    df = materialize(spread(df.select(*spec.attrs)), "attributes")  # joins that bring attributes are run once
+    df = df.select(*spec.attrs)
+    df = df if written(df) else materialize(spread(df), "attributes")  # joins that bring attributes are run once
     counts = materialize(item_counts(df, spec), "items")
     total = counts.filter("attr = -1").first()
     n_rows = total["support"] if total else 0

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass, field
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -14,6 +15,8 @@ from ..plans.workspace import materialize, spread
 BROADCAST_ROWS = 2_000_000
 #: Up to this many combinations of a table's attributes are numbered, and joins then carry the number.
 COMBINATIONS = 500_000
+#: A join that shuffles more rows than this is run by parts of its keys, one after the other; each part reads the tables again, so they are few.
+SHUFFLED_ROWS, JOIN_PARTS = 8_000_000, 4
 
 
 @dataclass(frozen=True)
@@ -67,7 +70,8 @@ class StarModel:
         """The rows of ``frame``, for large facts: dimensions are joined with each other first, and each table that
         brings attributes goes into a join as a number for their combination, which is read back behind the last join.
 
-        Dimensions up to ``BROADCAST_ROWS`` numbered rows are broadcast, so the fact is shuffled once for each larger one.
+        Dimensions up to ``BROADCAST_ROWS`` numbered rows are broadcast, so the fact is shuffled once for each larger one;
+        beyond ``SHUFFLED_ROWS`` by parts of the keys, of which the numbers are written.
         """
         unknown = [a for a in attrs if a not in self.attributes]
         if unknown:
@@ -101,14 +105,14 @@ class StarModel:
                 large.append((e.left, key, dim))
         unpacked = None
         if large:  # what is shuffled is as narrow as can be
-            df, unpacked = _packed(df, [b for b in here if b is not None])
-        for left, key, dim in large:
-            df = df.join(dim, df[left] == dim[key]).drop(key)
-        df = unpacked(df) if unpacked else df
+            df, unpacked = _packed(df.drop(*[k for k in keys if k not in keep and k not in [x[0] for x in large]]), [b for b in here if b is not None])
+        for i, (left, key, dim) in enumerate(large):
+            spent = [key] if left in keep or left in [x[0] for x in large[i + 1 :]] else [key, left]
+            df = _joined(df, dim, left, key, table, lambda j, u=unpacked if i + 1 == len(large) else None, spent=spent: (u(j) if u else j).drop(*spent))
         for back in restored:
             if back is not None:
                 df = df.join(F.broadcast(back), back.columns[0]).drop(back.columns[0])
-        return df
+        return df.drop(*[k for k in keys if k not in keep])
 
 
 def _numbered(df: DataFrame, attrs: list[str], name: str) -> tuple[DataFrame, DataFrame | None]:
@@ -131,6 +135,22 @@ def _numbered(df: DataFrame, attrs: list[str], name: str) -> tuple[DataFrame, Da
     return df.join(by, same).drop(*attrs, *seen), found.select(code, *attrs)
 
 
+def _joined(df: DataFrame, dim: DataFrame, left: str, key: str, table: DataFrame, finish: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """``finish`` of the join of ``df``, which has as many rows as ``table``, with ``dim``.
+
+    Shuffle files stay until their query has ended. Many rows are therefore joined by parts of the keys, each written
+    before the next is begun, so that only one part's files are there at a time.
+    """
+    kinds = dict(df.dtypes)[left], dict(dim.dtypes)[key]
+    alike = kinds[0] == kinds[1] and kinds[0] in ("int", "bigint", "string")  # equal keys then have equal hashes
+    parts = min(JOIN_PARTS, -(-table.count() // SHUFFLED_ROWS)) if alike else 1
+    if parts < 2:
+        return finish(df.join(dim, df[left] == dim[key]))
+    part = lambda t, c, p: t.filter(F.pmod(F.xxhash64(c), F.lit(parts)) == p)
+    done = [materialize(finish(part(df, left, p).join(part(dim, key, p), F.col(left) == F.col(key))), "joined") for p in range(parts)]
+    return reduce(DataFrame.unionByName, done)
+
+
 def _packed(df: DataFrame, backs: list[DataFrame]) -> tuple[DataFrame, Callable[[DataFrame], DataFrame] | None]:
     """``df`` with one number instead of the numbers of ``backs``, and what undoes it; as it is where they don't fit 62 bits."""
     widths = {b.columns[0]: max(1, (b.count() - 1).bit_length()) for b in backs}

@@ -242,3 +242,25 @@ def test_a_large_join_carries_one_number_for_all_attributes(spark, small, monkey
     # the fact's side of the join has its key, what is kept, and one number
     narrow = star.coded_frame(STAR15)._jdf.queryExecution().optimizedPlan().toString()
     assert re.search(r"Project \[l_orderkey#\d+L?, .* AS _codes#\d+L?\]", narrow)
+
+
+@pytest.mark.parametrize("most", [10, 250])
+def test_a_large_join_is_run_by_parts_and_its_numbers_are_written_once(spark, small, monkeypatch, most):
+    from lodecube.mining import miner
+    from lodecube.olap import model
+    from lodecube.plans import workspace
+    from lodecube.sources.tables import STAR15
+
+    monkeypatch.setattr(model, "BROADCAST_ROWS", most)
+    monkeypatch.setattr(model, "SHUFFLED_ROWS", 2_500)  # of 6 000 facts and 1 500 orders
+    star = model.sales_star(spark, small)
+    coded, plain = star.coded_frame(STAR15, keep=["l_orderkey"]), star.frame(STAR15, keep=["l_orderkey"])
+    assert coded.dtypes == plain.dtypes and not coded.exceptAll(plain).count() and not plain.exceptAll(coded).count()
+    before, real, names = len(workspace._made), model.materialize, []
+    monkeypatch.setattr(model, "materialize", lambda df, name, *a: names.append((name, df.columns)) or real(df, name, *a))
+    monkeypatch.setattr(miner, "materialize", lambda df, name, *a: names.append((name, df.columns)) or real(df, name, *a))
+    got = as_dict(mine_itemsets(star.coded_frame(STAR15), STAR15, "4%", max_size=2))
+    joined = [columns for name, columns in names if name == "joined"]
+    assert len(joined) % 3 == 0 and joined and "attributes" not in [name for name, _ in names] and len(workspace._made) > before
+    assert "l_orderkey" not in joined[-1] and all(c.endswith("_code") for c in joined[-1])
+    assert got == as_dict(mine_itemsets(plain.select(*STAR15), STAR15, "4%", max_size=2))
