@@ -264,3 +264,27 @@ def test_a_large_join_is_run_by_parts_and_its_numbers_are_written_once(spark, sm
     assert len(joined) % 3 == 0 and joined and "attributes" not in [name for name, _ in names] and len(workspace._made) > before
     assert "l_orderkey" not in joined[-1] and all(c.endswith("_code") for c in joined[-1])
     assert got == as_dict(mine_itemsets(plain.select(*STAR15), STAR15, "4%", max_size=2))
+
+
+@settings(max_examples=30, deadline=None)
+@given(st.lists(st.tuples(*[st.integers(0, 3)] * 4), min_size=1, max_size=40), st.integers(1, 6), st.integers(1, 4), st.sampled_from([1, 1 << 50]))
+def test_pattern_growth_against_enumeration(rows, g, deepest, times):
+    names = "abcd"
+    got = {"|".join(f"{names[a]}={c}" for a, c in sorted(items)): s for items, s in baselines.grow(np.array(rows, np.int16), np.full(len(rows), times, np.int64), g * times, deepest)}
+    assert got == {k: v * times for k, v in brute([tuple(v or None for v in r) for r in rows], names, g, deepest).items()}
+
+
+def test_pattern_growth_searches_equal_rows_once(spark, hand, monkeypatch):
+    searched, real = [], baselines.mine_packed
+    monkeypatch.setattr(baselines, "mine_packed", lambda rows, *a: searched.append(rows.count()) or real(rows, *a))
+    for times in (1, 1000):
+        got = as_dict(baselines.mine_fpgrowth(measures.inflate(hand, times), ABCD, "25%"))
+        assert got == {k: times * v for k, v in brute(ROWS, ABCD, 2).items()}
+    assert searched[0] == searched[1] <= len(ROWS)
+    assert as_dict(baselines.mine_fpgrowth(hand, ABCD, 2, 2)) == brute(ROWS, ABCD, 2, 2)
+    assert baselines.mine_fpgrowth(hand.limit(0), ABCD, "10%").count() == 0
+    monkeypatch.setattr(baselines.buc_local, "TASK_ROWS", 2)  # level by level
+    assert as_dict(baselines.mine_fpgrowth(hand, ABCD, 2)) == brute(ROWS, ABCD, 2)
+    names = [f"a{i:02d}" for i in range(70)]  # more bits than a packed row has
+    wide = as_dict(baselines.mine_fpgrowth(spark.range(2).selectExpr(*[f"'v' AS {n}" for n in names]), names, "100%", 2))
+    assert len(wide) == 70 + 70 * 69 // 2 and set(wide.values()) == {2}
