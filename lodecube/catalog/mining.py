@@ -11,9 +11,9 @@ from ..mining import baselines, distributed, measures, rules, star
 from ..mining.items import item_counts, order_statistics
 from ..mining.miner import mine_itemsets
 from ..mining.spec import MiningSpec
-from ..olap.model import sales_star
+from ..olap.model import WEIGHT, sales_star
 from ..plans.oracle import itemsets_sql, rules_sql
-from ..sources.tables import DOC10, DOC_SQL, ROW_ORDER, STAR10, STAR15, doc_profile, load, star_sql, star_view
+from ..sources.tables import DOC10, DOC_SQL, ROW_ORDER, STAR10, STAR15, doc_profile, load, star_counts, star_sql, star_view
 
 Query = Callable[[SparkSession, str], DataFrame]
 DOC_SHARES = ("55%", "42%", "31%", "19%", "12%", "6%", "3%", "1%", "0.9%", "0.3%", "0.2%")
@@ -40,7 +40,8 @@ def star10(spark: SparkSession, d: str) -> DataFrame:
 
 
 def star15(spark: SparkSession, d: str) -> DataFrame:
-    return star_view(spark, d, STAR15)
+    """The star's rows, equal ones put together: ``WEIGHT`` is their number."""
+    return star_counts(spark, d, STAR15)
 
 
 def parted(spark: SparkSession, d: str, parts: int, attrs: list[str] = STAR10) -> DataFrame:
@@ -161,7 +162,12 @@ def doc_items(share: str) -> Query:
 
 def star_items(share: str, size: int | None = 3) -> Query:
     """Itemsets of the 15 attributes: those of at most ``size`` items, which SQL can check, or with None all."""
-    return lambda spark, d: mine_itemsets(star15(spark, d), STAR15, share, max_size=size)
+
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        df = star15(spark, d)
+        return mine_itemsets(df, STAR15, share, max_size=size, weight=WEIGHT if WEIGHT in df.columns else None)
+
+    return run
 
 
 def adverse(spark: SparkSession, d: str) -> DataFrame:

@@ -46,22 +46,24 @@ def number_items(items: DataFrame, order: list[int]) -> DataFrame:
     return items.select("attr", "value", (F.shiftleft(F.element_at(place, F.col("attr")).cast("long"), SHIFT) + code).alias("item"))
 
 
-def encode_items(df: DataFrame, spec: MiningSpec, order: list[int], dictionary: DataFrame, dictionary_rows: int, part_col: str | None = None, widths: list[int] | None = None) -> DataFrame:
+def encode_items(df: DataFrame, spec: MiningSpec, order: list[int], dictionary: DataFrame, dictionary_rows: int, part_col: str | None = None, widths: list[int] | None = None, weight: str | None = None) -> DataFrame:
     """(part_id, items, w): each row's frequent items in mining order; equal rows are one row of weight w.
 
     Items that aren't in the dictionary are dropped from rows, which can't change any frequent itemset. With ``widths``
-    (bits for each place of the mining order) a row is (part_id, packed, w): all codes in one number, 0 for no item.
+    (bits for each place of the mining order) a row is (part_id, packed, w): all codes in one number, 0 for no item. A row
+    of ``df`` counts once, or as often as its column ``weight`` says.
     """
     part = F.col(part_col) if part_col else F.lit(0)
-    coded = df.select(part.cast("int").alias("part_id"), *[value_text(a, spec.null_as_item).alias(f"v{i}") for i, a in enumerate(spec.attrs)])
+    one_row = F.col(weight).cast("bigint") if weight else F.lit(1).cast("bigint")
+    coded = df.select(part.cast("int").alias("part_id"), one_row.alias("w"), *[value_text(a, spec.null_as_item).alias(f"v{i}") for i, a in enumerate(spec.attrs)])
     for i in range(len(spec.attrs)):
         one = dictionary.filter(F.col("attr") == i).select(F.col("value").alias(f"v{i}"), F.col("item").alias(f"i{i}"))
         coded = coded.join(small(one, dictionary_rows), f"v{i}", "left").drop(f"v{i}")
     if widths:
         code = [F.coalesce(F.col(f"i{i}").bitwiseAND(F.lit((1 << SHIFT) - 1)), F.lit(0)) for i in order]
         packed = reduce(lambda a, b: a.bitwiseOR(b), [F.shiftleft(c, s) for c, s in zip(code, shifts(widths), strict=True)])
-        return coded.select("part_id", packed.alias("packed")).groupBy("part_id", "packed").agg(F.count("*").alias("w"))
-    return coded.select("part_id", F.array_compact(F.array(*[f"i{i}" for i in order])).alias("items")).groupBy("part_id", "items").agg(F.count("*").alias("w"))
+        return coded.select("part_id", packed.alias("packed"), "w").groupBy("part_id", "packed").agg(F.sum("w").alias("w"))
+    return coded.select("part_id", F.array_compact(F.array(*[f"i{i}" for i in order])).alias("items"), "w").groupBy("part_id", "items").agg(F.sum("w").alias("w"))
 
 
 def decode_itemsets(found: DataFrame, spec: MiningSpec, dictionary: DataFrame, dictionary_rows: int, keep: tuple[str, ...] = ()) -> DataFrame:

@@ -21,15 +21,18 @@ def escape(text: Column) -> Column:
     return F.when(text == NULL_ITEM, F.lit("\\N")).otherwise(F.regexp_replace(text, r"([\\|=])", r"\\$1"))
 
 
-def item_counts(df: DataFrame, spec: MiningSpec, part_col: str | None = None) -> DataFrame:
+def item_counts(df: DataFrame, spec: MiningSpec, part_col: str | None = None, weight: str | None = None) -> DataFrame:
     """(part_id,) attr, value, support of every item of every attribute, and one row with attr -1 for all rows.
 
-    One scan of the attributes; rows fan out to n + 1 items, which are counted before the shuffle.
+    One scan of the attributes; rows fan out to n + 1 items, which are counted before the shuffle. A row counts once, or
+    as often as its column ``weight`` says.
     """
     keys = [part_col] if part_col else []
     items = [F.struct(F.lit(i).alias("attr"), value_text(a, spec.null_as_item).alias("value")) for i, a in enumerate(spec.attrs)]
     every = F.struct(F.lit(-1).alias("attr"), F.lit("").alias("value"))
-    return df.select(*keys, F.explode(F.array(every, *items)).alias("item")).filter("item.value is not null").groupBy(*keys, "item.attr", "item.value").agg(F.count("*").alias("support"))
+    rows = [F.col(weight).alias("_weight")] if weight else []
+    support = F.sum("_weight") if weight else F.count("*")
+    return df.select(*keys, *rows, F.explode(F.array(every, *items)).alias("item")).filter("item.value is not null").groupBy(*keys, "item.attr", "item.value").agg(support.alias("support"))
 
 
 def order_statistics(counts: DataFrame) -> DataFrame:

@@ -38,11 +38,13 @@ class Prepared:
         return unpack(self.rows, self.widths) if self.widths else self.rows
 
 
-def prepare(df: DataFrame, spec: MiningSpec, require: list[str] = (), forbid: list[str] = ()) -> Prepared:
+def prepare(df: DataFrame, spec: MiningSpec, require: list[str] = (), forbid: list[str] = (), weight: str | None = None) -> Prepared:
     """First scan, threshold, order, dictionary of frequent items, coded and combined rows."""
-    df = df.select(*spec.attrs)
+    if weight in spec.attrs:
+        raise ValueError(f"{weight} is an attribute and can't be the weight too")
+    df = df.select(*spec.attrs, *([weight] if weight else []))
     df = df if written(df) else materialize(spread(df), "attributes")  # joins that bring attributes are run once
-    counts = materialize(item_counts(df, spec), "items")
+    counts = materialize(item_counts(df, spec, weight=weight), "items")
     total = counts.filter("attr = -1").first()
     n_rows = total["support"] if total else 0
     minimum = threshold(spec.min_support, n_rows)
@@ -54,7 +56,7 @@ def prepare(df: DataFrame, spec: MiningSpec, require: list[str] = (), forbid: li
     dictionary = materialize(number_items(frequent.select("attr", "value"), order), "dictionary")
     n_items = dictionary.count()
     widths = pack_widths(dictionary, order)
-    rows = materialize(encode_items(df, spec, order, dictionary, n_items, widths=widths), "rows")
+    rows = materialize(encode_items(df, spec, order, dictionary, n_items, widths=widths, weight=weight), "rows")
     return Prepared(spec, n_rows, minimum, order, dictionary, n_items, rows, rows.count(), widths)
 
 
@@ -92,15 +94,17 @@ def mine_itemsets(
     require: list[str] = (),
     forbid: list[str] = (),
     null_as_item: bool = False,
+    weight: str | None = None,
 ) -> DataFrame:
     """All itemsets (itemset, size, support) of ``attrs`` that at least ``min_support`` of the rows have.
 
     ``min_support`` is an exact share as text (``'6%'``, ``'0.06'``) or a row count; 1 gives the whole cube. ``where``
     restricts rows, and support is then relative to those. ``require`` keeps itemsets with these items (``attr=value``),
     ``forbid`` drops items before the search. Nulls are no items unless ``null_as_item``. An empty table has no itemsets.
+    ``weight`` names a column of whole numbers from 1: a row stands for so many equal rows.
     """
     spec = MiningSpec(tuple(attrs), min_support, max_size, order, null_as_item)
-    p = prepare(df.filter(where) if where is not None else df, spec, require, forbid)
+    p = prepare(df.filter(where) if where is not None else df, spec, require, forbid, weight)
     found = decode_itemsets(search(p, engine).drop("part_id"), spec, p.dictionary, p.dictionary_rows)
     for item in require:
         found = found.filter(F.array_contains(F.split("itemset", r"(?<!\\)\|"), item))

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from collections.abc import Callable
 from dataclasses import dataclass, field
 from functools import reduce
@@ -17,6 +18,10 @@ BROADCAST_ROWS = 2_000_000
 COMBINATIONS = 500_000
 #: A join that shuffles more rows than this is run by parts of its keys, one after the other; each part reads the tables again, so they are few.
 SHUFFLED_ROWS, JOIN_PARTS = 8_000_000, 4
+#: The same where rows are counted behind the join: the count shuffles them once more, and little is written or read after it.
+COUNTED_ROWS, COUNTED_PARTS = 6_000_000, 6
+#: The column of ``counted_frame`` that says how many rows a row stands for.
+WEIGHT = "_rows"
 
 
 @dataclass(frozen=True)
@@ -78,7 +83,18 @@ class StarModel:
             raise ValueError(f"no such attribute: {unknown}")
         return self._coded(None, self.fact, list(attrs), list(keep)).select(*attrs, *keep)
 
-    def _coded(self, node: str | None, table: DataFrame, attrs: list[str], keep: list[str]) -> DataFrame:
+    def counted_frame(self, attrs: list[str]) -> DataFrame:
+        """``coded_frame`` with equal rows put together: ``WEIGHT`` is their number.
+
+        They are counted by their numbers behind the last join, before these are written. Parts of the keys are counted
+        each by itself, so a row can come once from each of them.
+        """
+        unknown = [a for a in attrs if a not in self.attributes]
+        if unknown:
+            raise ValueError(f"no such attribute: {unknown}")
+        return self._coded(None, self.fact, list(attrs), [], counted=True).select(*attrs, WEIGHT)
+
+    def _coded(self, node: str | None, table: DataFrame, attrs: list[str], keep: list[str], counted: bool = False) -> DataFrame:
         """``table`` with the attributes that it and the dimensions behind it bring, and its columns ``keep``."""
         own = [a for a in attrs if self.attributes[a][0] == node]
         behind: dict[str, list[str]] = {}
@@ -108,7 +124,16 @@ class StarModel:
             df, unpacked = _packed(df.drop(*[k for k in keys if k not in keep and k not in [x[0] for x in large]]), [b for b in here if b is not None])
         for i, (left, key, dim) in enumerate(large):
             spent = [key] if left in keep or left in [x[0] for x in large[i + 1 :]] else [key, left]
-            df = _joined(df, dim, left, key, table, lambda j, u=unpacked if i + 1 == len(large) else None, spent=spent: (u(j) if u else j).drop(*spent))
+            last = i + 1 == len(large)
+
+            def finish(j: DataFrame, last: bool = last, spent: list[str] = spent) -> DataFrame:
+                j = j.drop(*spent)
+                j = _counted(j) if last and counted else j
+                return unpacked(j) if last and unpacked else j
+
+            df = _joined(df, dim, left, key, table, finish, counted=last and counted)
+        if counted and not large:
+            df = _counted(df.drop(*keys))
         for back in restored:
             if back is not None:
                 df = df.join(F.broadcast(back), back.columns[0]).drop(back.columns[0])
@@ -135,7 +160,14 @@ def _numbered(df: DataFrame, attrs: list[str], name: str) -> tuple[DataFrame, Da
     return df.join(by, same).drop(*attrs, *seen), found.select(code, *attrs)
 
 
-def _joined(df: DataFrame, dim: DataFrame, left: str, key: str, table: DataFrame, finish: Callable[[DataFrame], DataFrame]) -> DataFrame:
+def _counted(df: DataFrame) -> DataFrame:
+    """Equal rows of ``df`` as one, and their number; each by itself where values that are equal may be written differently."""
+    if any(re.search("float|double|collate|map|variant", kind) for _, kind in df.dtypes):
+        return df.withColumn(WEIGHT, F.lit(1).cast("bigint"))
+    return df.groupBy(*df.columns).agg(F.count("*").alias(WEIGHT))
+
+
+def _joined(df: DataFrame, dim: DataFrame, left: str, key: str, table: DataFrame, finish: Callable[[DataFrame], DataFrame], counted: bool = False) -> DataFrame:
     """``finish`` of the join of ``df``, which has as many rows as ``table``, with ``dim``.
 
     Shuffle files stay until their query has ended. Many rows are therefore joined by parts of the keys, each written
@@ -143,7 +175,8 @@ def _joined(df: DataFrame, dim: DataFrame, left: str, key: str, table: DataFrame
     """
     kinds = dict(df.dtypes)[left], dict(dim.dtypes)[key]
     alike = kinds[0] == kinds[1] and kinds[0] in ("int", "bigint", "string")  # equal keys then have equal hashes
-    parts = min(JOIN_PARTS, -(-table.count() // SHUFFLED_ROWS)) if alike else 1
+    rows, most = (COUNTED_ROWS, COUNTED_PARTS) if counted else (SHUFFLED_ROWS, JOIN_PARTS)
+    parts = min(most, -(-table.count() // rows)) if alike else 1
     if parts < 2:
         return finish(df.join(dim, df[left] == dim[key]))
     part = lambda t, c, p: t.filter(F.pmod(F.xxhash64(c), F.lit(parts)) == p)

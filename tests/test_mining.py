@@ -266,6 +266,71 @@ def test_a_large_join_is_run_by_parts_and_its_numbers_are_written_once(spark, sm
     assert got == as_dict(mine_itemsets(plain.select(*STAR15), STAR15, "4%", max_size=2))
 
 
+@pytest.mark.parametrize("most, attrs", [(10, ["rf", "os", "sr"]), (250, ["rf", "quantity", "oy"]), (250, ["rf", "ls", "cr", "pb"]), (2_000_000, ["rf", "os"]), (250, ["rf"])])
+def test_counted_star_has_the_rows_of_the_plain_one(spark, small, monkeypatch, most, attrs):
+    from collections import Counter
+
+    from lodecube.olap import model
+
+    monkeypatch.setattr(model, "BROADCAST_ROWS", most)
+    monkeypatch.setattr(model, "COUNTED_ROWS", 6_500)  # of 12 000 facts
+    star = model.sales_star(spark, small)
+    star.fact = star.fact.withColumn("l_returnflag", catalog.F.expr("nullif(l_returnflag, 'A')"))
+    star.fact = star.fact.unionByName(star.fact)
+    found, counted = star.counted_frame(attrs), Counter()
+    assert found.columns == [*attrs, model.WEIGHT]
+    rows = found.collect()
+    for *values, n in rows:
+        counted[tuple(values)] += n
+    assert counted == Counter(tuple(r) for r in star.frame(attrs).collect())
+    assert len(rows) == 12_000 if "quantity" in attrs else len(rows) <= 2 * len(counted)
+    with pytest.raises(ValueError):
+        star.counted_frame(["none"])
+
+
+@pytest.mark.parametrize("query, share", [("fi_star15_k3_1pct", "1%"), ("fi_star15_k3_0_5pct", "0.5%")])
+def test_large_star_writes_equal_rows_once(spark, small, monkeypatch, tmp_path, query, share):
+    from pathlib import Path
+
+    from lodecube.olap import model
+    from lodecube.sources.tables import STAR15, load
+
+    for table in Path(small).glob("*.parquet"):
+        if table.stem != "lineitem":
+            (tmp_path / table.name).symlink_to(table)
+    fact, times = load(spark, small, "lineitem"), 5
+    fact.withColumn("copy", catalog.F.explode(catalog.F.sequence(catalog.F.lit(1), catalog.F.lit(times)))).drop("copy").write.parquet(str(tmp_path / "lineitem.parquet"))
+    once = as_dict(mine_itemsets(model.sales_star(spark, small).coded_frame(STAR15), STAR15, share, max_size=3))
+    monkeypatch.setattr(model, "BROADCAST_ROWS", 250)  # only orders are more
+    for name in ("SHUFFLED_ROWS", "COUNTED_ROWS"):
+        monkeypatch.setattr(model, name, 10_000, raising=False)
+    real, written = model.materialize, []
+
+    def kept(df, name, *a):
+        out = real(df, name, *a)
+        written.append((name, out))
+        return out
+
+    monkeypatch.setattr(model, "materialize", kept)
+    assert as_dict(catalog.queries()[query](spark, str(tmp_path))) == {k: times * n for k, n in once.items()}
+    joined = [out.count() for name, out in written if name == "joined"]
+    assert len(joined) == 3 and sum(joined) <= fact.count()  # not all their copies
+
+
+def test_mining_weighted_rows(spark):
+    rows = [("x", "p", 3), ("x", "q", 1), (None, "q", 2), ("y", "q", 1 << 40), ("x", "p", 1)]
+    df = spark.createDataFrame(rows, "a string, b string, n bigint")
+    n = sum(r[2] for r in rows)
+    for engine in ("by_first_item", "local"):
+        got = as_dict(mine_itemsets(df, ["a", "b"], 4, engine=engine, weight="n"))
+        assert got == {"a=x": 5, "a=y": 1 << 40, "b=p": 4, "b=q": (1 << 40) + 3, "a=x|b=p": 4, "a=y|b=q": 1 << 40}
+    assert as_dict(mine_itemsets(df.filter("n < 9"), ["a", "b"], "50%", weight="n")) == {"a=x": 5, "b=p": 4, "a=x|b=p": 4}
+    assert set(as_dict(mine_itemsets(df, ["a", "b"], "99%", weight="n"))) == {"a=y", "b=q", "a=y|b=q"} and n > 1 << 40
+    assert not as_dict(mine_itemsets(df.limit(0), ["a", "b"], "1%", weight="n"))
+    with pytest.raises(ValueError):
+        mine_itemsets(df, ["a", "n"], 1, weight="n")
+
+
 @settings(max_examples=30, deadline=None)
 @given(st.lists(st.tuples(*[st.integers(0, 3)] * 4), min_size=1, max_size=40), st.integers(1, 6), st.integers(1, 4), st.sampled_from([1, 1 << 50]))
 def test_pattern_growth_against_enumeration(rows, g, deepest, times):
