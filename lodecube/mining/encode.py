@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -39,6 +39,13 @@ def unpack(rows: DataFrame, widths: list[int]) -> DataFrame:
     return rows.select("part_id", F.array_compact(items).alias("items"), "w")
 
 
+def packed_prefix(prefix: Column, widths: list[int]) -> Column:
+    """An itemset's number: its items' codes in their places, as in a packed row that has no others."""
+    at = F.array(*[F.lit(s) for s in shifts(widths)])
+    code = lambda item: item.bitwiseAND(F.lit((1 << SHIFT) - 1))
+    return F.aggregate(prefix, F.lit(0).cast("bigint"), lambda sum_, item: sum_ + F.call_function("shiftleft", code(item), F.element_at(at, (F.shiftright(item, SHIFT) + 1).cast("int"))))
+
+
 def number_items(items: DataFrame, order: list[int]) -> DataFrame:
     """``items(attr, value)`` with ``item``: the attribute's place in mining order, then the value's number in it."""
     place = F.create_map(*[c for k, a in enumerate(order) for c in (F.lit(a), F.lit(k))])
@@ -46,12 +53,13 @@ def number_items(items: DataFrame, order: list[int]) -> DataFrame:
     return items.select("attr", "value", (F.shiftleft(F.element_at(place, F.col("attr")).cast("long"), SHIFT) + code).alias("item"))
 
 
-def encode_items(df: DataFrame, spec: MiningSpec, order: list[int], dictionary: DataFrame, dictionary_rows: int, part_col: str | None = None, widths: list[int] | None = None, weight: str | None = None) -> DataFrame:
+def encode_items(df: DataFrame, spec: MiningSpec, order: list[int], dictionary: DataFrame, dictionary_rows: int, part_col: str | None = None, widths: list[int] | None = None, weight: str | None = None, combine: bool = True) -> DataFrame:
     """(part_id, items, w): each row's frequent items in mining order; equal rows are one row of weight w.
 
     Items that aren't in the dictionary are dropped from rows, which can't change any frequent itemset. With ``widths``
     (bits for each place of the mining order) a row is (part_id, packed, w): all codes in one number, 0 for no item. A row
-    of ``df`` counts once, or as often as its column ``weight`` says.
+    of ``df`` counts once, or as often as its column ``weight`` says. Without ``combine`` packed rows stay as many as
+    they are, so nothing is shuffled.
     """
     part = F.col(part_col) if part_col else F.lit(0)
     one_row = F.col(weight).cast("bigint") if weight else F.lit(1).cast("bigint")
@@ -62,7 +70,8 @@ def encode_items(df: DataFrame, spec: MiningSpec, order: list[int], dictionary:
     if widths:
         code = [F.coalesce(F.col(f"i{i}").bitwiseAND(F.lit((1 << SHIFT) - 1)), F.lit(0)) for i in order]
         packed = reduce(lambda a, b: a.bitwiseOR(b), [F.shiftleft(c, s) for c, s in zip(code, shifts(widths), strict=True)])
-        return coded.select("part_id", packed.alias("packed"), "w").groupBy("part_id", "packed").agg(F.sum("w").alias("w"))
+        rows = coded.select("part_id", packed.alias("packed"), "w")
+        return rows.groupBy("part_id", "packed").agg(F.sum("w").alias("w")) if combine else rows
     return coded.select("part_id", F.array_compact(F.array(*[f"i{i}" for i in order])).alias("items"), "w").groupBy("part_id", "items").agg(F.sum("w").alias("w"))
 
 

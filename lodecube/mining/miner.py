@@ -9,13 +9,14 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.workspace import materialize, spread, written
+from . import buc_local
 from .buc_frame import mine_frame
-from .buc_local import TASK_ROWS, mine_by_first_item, mine_packed, mine_parts
+from .buc_local import mine_blocks, mine_by_first_item, mine_packed, mine_parts
 from .encode import decode_itemsets, encode_items, number_items, pack_widths, unpack
 from .items import escape, item_counts, order_attributes, order_statistics
 from .spec import MiningSpec, threshold
 
-ENGINES = ("auto", "frame", "local", "by_first_item")
+ENGINES = ("auto", "frame", "local", "by_first_item", "by_block")
 
 
 @dataclass
@@ -38,8 +39,11 @@ class Prepared:
         return unpack(self.rows, self.widths) if self.widths else self.rows
 
 
-def prepare(df: DataFrame, spec: MiningSpec, require: list[str] = (), forbid: list[str] = (), weight: str | None = None) -> Prepared:
-    """First scan, threshold, order, dictionary of frequent items, coded and combined rows."""
+def prepare(df: DataFrame, spec: MiningSpec, require: list[str] = (), forbid: list[str] = (), weight: str | None = None, whole: bool = False) -> Prepared:
+    """First scan, threshold, order, dictionary of frequent items, coded and combined rows.
+
+    ``whole``: more rows than a task takes are left as they are if they can be packed, and are coded when they are read.
+    """
     if weight in spec.attrs:
         raise ValueError(f"{weight} is an attribute and can't be the weight too")
     df = df.select(*spec.attrs, *([weight] if weight else []))
@@ -56,6 +60,9 @@ def prepare(df: DataFrame, spec: MiningSpec, require: list[str] = (), forbid: li
     dictionary = materialize(number_items(frequent.select("attr", "value"), order), "dictionary")
     n_items = dictionary.count()
     widths = pack_widths(dictionary, order)
+    if whole and widths and n_rows > buc_local.TASK_ROWS and (many := df.count()) > buc_local.TASK_ROWS:
+        rows = encode_items(df, spec, order, dictionary, n_items, widths=widths, weight=weight, combine=False)
+        return Prepared(spec, n_rows, minimum, order, dictionary, n_items, rows, many, widths)
     rows = materialize(encode_items(df, spec, order, dictionary, n_items, widths=widths, weight=weight), "rows")
     return Prepared(spec, n_rows, minimum, order, dictionary, n_items, rows, rows.count(), widths)
 
@@ -69,8 +76,10 @@ def search(p: Prepared, engine: str = "auto") -> DataFrame:
     if engine not in ENGINES:
         raise ValueError(f"no such engine: {engine}")
     if engine == "auto":  # inside tasks while a group of rows surely fits one
-        engine = "by_first_item" if p.row_count <= TASK_ROWS else "frame"
+        engine = "by_first_item" if p.row_count <= buc_local.TASK_ROWS else "by_block" if p.widths else "frame"
     columns, deepest = len(p.spec.attrs), p.spec.deepest
+    if engine == "by_block" and p.widths:
+        return mine_blocks(p.rows, p.minimum, p.n_rows, p.widths, deepest)
     if engine == "by_first_item" and p.widths:
         return mine_packed(p.rows, {0: p.minimum}, p.widths, deepest)
     if engine == "by_first_item":
@@ -104,7 +113,7 @@ def mine_itemsets(
     ``weight`` names a column of whole numbers from 1: a row stands for so many equal rows.
     """
     spec = MiningSpec(tuple(attrs), min_support, max_size, order, null_as_item)
-    p = prepare(df.filter(where) if where is not None else df, spec, require, forbid, weight)
+    p = prepare(df.filter(where) if where is not None else df, spec, require, forbid, weight, whole=engine in ("auto", "by_block"))
     found = decode_itemsets(search(p, engine).drop("part_id"), spec, p.dictionary, p.dictionary_rows)
     for item in require:
         found = found.filter(F.array_contains(F.split("itemset", r"(?<!\\)\|"), item))

@@ -353,3 +353,43 @@ def test_pattern_growth_searches_equal_rows_once(spark, hand, monkeypatch):
     names = [f"a{i:02d}" for i in range(70)]  # more bits than a packed row has
     wide = as_dict(baselines.mine_fpgrowth(spark.range(2).selectExpr(*[f"'v' AS {n}" for n in names]), names, "100%", 2))
     assert len(wide) == 70 + 70 * 69 // 2 and set(wide.values()) == {2}
+
+
+@settings(max_examples=40, deadline=None)
+@given(st.lists(st.tuples(*[st.integers(0, 3)] * 4), max_size=40), st.lists(st.tuples(*[st.integers(0, 4)] * 4), max_size=20), st.sampled_from([1, 1 << 60]))
+def test_task_counts_against_enumeration(rows, wanted, times):
+    from lodecube.mining.buc_local import count
+
+    codes, asked = np.array(rows, np.int16).reshape(-1, 4), np.array(sorted(set(wanted)), np.int16).reshape(-1, 4)
+    truth = [sum(times for r in rows if all(not v or v == x for v, x in zip(w, r))) for w in asked.tolist()]
+    if times * len(rows) < 1 << 63:
+        assert count(codes, np.full(len(rows), times), asked).tolist() == truth
+
+
+@pytest.mark.parametrize("support, deepest", [(1, None), (2, 2), (4, None), (7, 3)])
+def test_search_by_blocks_against_brute_force(spark, hand, monkeypatch, support, deepest):
+    from lodecube.mining import buc_local
+
+    for rows in (2, 16, 24):  # each partition has blocks, has less than one, or they differ
+        monkeypatch.setattr(buc_local, "BLOCK_ROWS", rows)
+        assert as_dict(mine_itemsets(hand, ABCD, support, engine="by_block", max_size=deepest)) == brute(ROWS, ABCD, support, deepest or 9)
+    assert not as_dict(mine_itemsets(hand.limit(0), ABCD, support, engine="by_block"))
+    assert not as_dict(mine_itemsets(hand, ABCD, 9, engine="by_block"))
+
+
+@pytest.mark.parametrize("query, plain, share", [("fi_star15_k3_0_5pct", 3, "0.5%"), ("fi_star15_2pct", None, "2%")])
+def test_many_different_rows_are_searched_where_they_lie(spark, small, monkeypatch, query, plain, share):
+    from lodecube.mining import buc_local, miner
+    from lodecube.olap import model
+
+    truth = as_dict(mine_itemsets(model.sales_star(spark, small).coded_frame(catalog.STAR15), catalog.STAR15, share, max_size=plain))
+    names = []
+    for module in (buc_local, miner):
+        real = module.materialize
+        monkeypatch.setattr(module, "materialize", lambda df, name, *a, real=real: names.append(name) or real(df, name, *a))
+    monkeypatch.setattr(buc_local, "TASK_ROWS", 1_000)  # of 6 000, nearly all different
+    monkeypatch.setattr(buc_local, "BLOCK_ROWS", 2_000)
+    monkeypatch.setattr(buc_local, "COUNTED_AT_ONCE", 1_000)
+    monkeypatch.setattr(miner, "TASK_ROWS", 1_000, raising=False)  # where it was before
+    assert as_dict(catalog.queries()[query](spark, small)) == truth
+    assert "blocks" in names and "rows" not in names  # rows are neither shuffled nor written again
