@@ -17,8 +17,8 @@ from pyspark.sql import functions as F
 from ..plans.workspace import materialize, spread, written
 from . import buc_local
 from .buc_frame import mine_frame
-from .buc_local import mine_by_first_item, mine_packed, mine_parts
-from .encode import decode_itemsets, encode_items, number_items, pack_widths, unpack
+from .buc_local import count_packed, mine_by_first_item, mine_packed, mine_parts
+from .encode import decode_itemsets, encode_items, number_items, pack_widths, packed_prefix, unpack
 from .items import item_counts, order_attributes, order_statistics
 from .spec import MiningSpec, local_threshold, threshold
 
@@ -162,15 +162,17 @@ def missing_pairs(classified: DataFrame, parts: DataFrame, local: DataFrame) ->
     return open_.join(F.broadcast(parts.select("part_id"))).join(local.select("part_id", "prefix"), ["part_id", "prefix"], "left_anti")
 
 
-def recount(rows: DataFrame, missing: DataFrame, deepest: int, *, bundle: bool = True, restrict: bool = True, report: dict | None = None) -> DataFrame:
+def recount(rows: DataFrame, missing: DataFrame, deepest: int, *, bundle: bool = True, restrict: bool = True, report: dict | None = None, widths: list[int] | None = None) -> DataFrame:
     """(part_id, prefix, support) of every missing pair, 0 where no row has it.
 
     ``bundle``: pairs of a part share the rows of their common beginnings, so each node of the trie of missing itemsets
     is expanded once; without it each pair is counted on its own. ``restrict``: rows keep only items that occur in some
-    missing itemset of their part.
+    missing itemset of their part. ``widths``: rows are packed, and with ``bundle`` tasks count in those that they read.
     """
     wanted = materialize(missing, "missing")
-    if restrict:
+    if widths and not bundle:
+        rows = unpack(rows, widths)
+    if restrict and not (widths and bundle):
         needed = wanted.select("part_id", F.explode("prefix").alias("item")).groupBy("part_id").agg(F.collect_set("item").alias("needed"))
         rows = rows.join(needed, "part_id").select("part_id", F.array_intersect("items", "needed").alias("items"), "w").groupBy("part_id", "items").agg(F.sum("w").alias("w"))
     if not bundle:
@@ -181,6 +183,9 @@ def recount(rows: DataFrame, missing: DataFrame, deepest: int, *, bundle: bool =
     if report is not None:
         report["trie_nodes"] = nodes.count()
         report["items_in_missing"] = wanted.agg(F.coalesce(F.sum(F.size("prefix")), F.lit(0))).first()[0]
+    if widths:
+        counts = count_packed(rows, wanted.select("part_id", packed_prefix(F.col("prefix"), widths).alias("packed")), widths, restrict)
+        return unpack(counts.withColumnRenamed("support", "w"), widths).select("part_id", F.col("items").alias("prefix"), F.col("w").alias("support"))
     state = rows.select("part_id", F.array().cast("array<bigint>").alias("prefix"), F.col("items").alias("suffix"), "w")
     counted = []
     for level in range(1, deepest + 1):
@@ -223,7 +228,7 @@ def run_phases(df: DataFrame, attrs: list[str], min_support: str | int, *, max_s
     missing = materialize(missing_pairs(candidates, t.parts, local), "missing")
     report = {"local_sets": local.count(), "candidates": candidates.count(), "missing_pairs": missing.count()}
     report |= {r["outcome"]: r["count"] for r in candidates.groupBy("outcome").count().collect()}
-    recounts = materialize(recount(t.item_rows(), missing, spec.deepest, bundle=bundle, restrict=restrict, report=report), "recounts")
+    recounts = materialize(recount(t.rows, missing, spec.deepest, bundle=bundle, restrict=restrict, report=report, widths=t.widths), "recounts")
     known = local.join(candidates.filter("outcome != 'unreachable'").select("prefix"), "prefix", "left_semi").select("prefix", "support")
     final = known.unionByName(recounts.select("prefix", "support")).groupBy("prefix").agg(F.sum("support").alias("support")).filter(F.col("support") >= t.minimum)
     final = materialize(final, "final")

@@ -393,3 +393,21 @@ def test_many_different_rows_are_searched_where_they_lie(spark, small, monkeypat
     monkeypatch.setattr(miner, "TASK_ROWS", 1_000, raising=False)  # where it was before
     assert as_dict(catalog.queries()[query](spark, small)) == truth
     assert "blocks" in names and "rows" not in names  # rows are neither shuffled nor written again
+
+
+def test_missing_pairs_are_counted_in_rows_as_numbers(spark, small, monkeypatch):
+    from conftest import rows_of
+
+    from lodecube.mining import buc_local
+
+    t = distributed.prepare_parts(parted(spark, small, 3), catalog.MiningSpec(tuple(STAR10), "4%"))
+    local = distributed.mine_local(t)
+    missing = distributed.materialize(distributed.missing_pairs(distributed.classify(distributed.consolidate(local, t.parts), t.parts, t.minimum), t.parts, local), "missing")
+    reports, names = ({}, {}), []
+    truth = rows_of(distributed.recount(t.item_rows(), missing, 10, report=reports[0]))
+    real = distributed.materialize
+    monkeypatch.setattr(distributed, "materialize", lambda df, name, *a: names.append(name) or real(df, name, *a))
+    monkeypatch.setattr(buc_local, "COUNTED_AT_ONCE", 300)
+    assert rows_of(distributed.recount(t.rows, missing, 10, report=reports[1], widths=t.widths)) == truth
+    assert len(truth) > 21 and reports[0] == reports[1]
+    assert "recount" not in names  # no level of rows is written
